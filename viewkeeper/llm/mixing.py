@@ -129,8 +129,8 @@ def mixed(docs: DataFrame, **options) -> DataFrame:
     joined = docs.join(plan, docs["doc_id"].eqNullSafe(plan["__id"])).drop("__id")
     whole = joined.where("__passes > 0").select(*docs.columns, F.explode(F.sequence(F.lit(1).cast("long"), F.col("__passes"))).alias("__pass")).drop("__pass")
     part = joined.where("size(__parts) > 0").withColumn("__spans", F.to_json("__parts")).select(*docs.columns, "__spans")
-    at = docs.columns.index("text")
-    length = docs.columns.index("n_chars") if "n_chars" in docs.columns else None
+    names = list(docs.columns)
+    at, length = names.index("text"), names.index("n_chars") if "n_chars" in names else None
 
     def run(batches: Iterator) -> Iterator:
         import json
@@ -155,6 +155,6 @@ def mixed(docs: DataFrame, **options) -> DataFrame:
             columns[at] = pa.array(texts, pa.string())
             if length is not None:
                 columns[length] = pa.array(list(map(len, texts)), columns[length].type)
-            yield pa.RecordBatch.from_arrays(columns, docs.columns)
+            yield pa.RecordBatch.from_arrays(columns, names)
 
     return whole.unionByName(part.mapInArrow(run, docs.schema))
