@@ -58,28 +58,96 @@ def choose_pivots(vectors: DataFrame, count: int = PIVOTS, sample: int = SAMPLE)
 
 
 def pivot_table(vectors: DataFrame, pivots) -> DataFrame:
-    """vec_id, v, square (|v|^2), away (distance to each pivot)."""
+    """vec_id, v (the numbers' bytes), square (|v|^2), away (bytes of the distance to each pivot)."""
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
         for batch in batches:
-            square, away = [], []
-            for v in batch.column(1).to_pylist():
-                v = np.array(v, float)
-                width = max(len(v), pivots.shape[1])
-                p, w = np.zeros((len(pivots), width)), np.zeros(width)
-                p[:, : pivots.shape[1]], w[: len(v)] = pivots, v
-                square.append(float(w @ w))
-                away.append(np.sqrt(np.square(p - w).sum(1)).tolist())
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(square, pa.float64()), pa.array(away, pa.list_(pa.float64()))], ["vec_id", "v", "square", "away"])
+            v = matrix(batch.column(1))
+            width = max(v.shape[1], pivots.shape[1])
+            wide = lambda a: np.pad(a, ((0, 0), (0, width - a.shape[1])))  # noqa: B023, E731
+            away = np.sqrt(np.square(wide(v)[:, None, :] - wide(pivots)[None, :, :]).sum(2)) if len(pivots) else np.zeros((len(v), 0))
+            square = np.square(v).sum(1)
+            lengths = [len(x) for x in batch.column(1)]
+            columns = [batch.column(0), pa.array([row[:n].tobytes() for row, n in zip(v, lengths, strict=True)], pa.binary()), pa.array(square, pa.float64()), pa.array([r.tobytes() for r in away], pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, ["vec_id", "v", "square", "away"])
 
-    return vectors.mapInArrow(run, "vec_id long, v array<double>, square double, away array<double>")
+    return vectors.mapInArrow(run, "vec_id long, v binary, square double, away binary")
 
 
-def search_block(q, c, k: int = K):
-    """Exact top k of candidates c for queries q within a shelf: lists of (query's place, vec_id, score). q and c are dicts of arrays."""
+def matrix(lists):
+    """An Arrow array of lists of numbers as rows padded with zeros."""
+    import numpy as np
+    import pyarrow.compute as pc
+
+    lengths, flat = pc.list_value_length(lists).to_numpy(zero_copy_only=False), lists.flatten().to_numpy(zero_copy_only=False)
+    out = np.zeros((len(lengths), int(lengths.max(initial=0))))
+    out[np.arange(out.shape[1]) < lengths[:, None]] = flat
+    return out
+
+
+def unpacked(cells):
+    """The same from an Arrow array of bytes of doubles."""
+    import numpy as np
+    import pyarrow.compute as pc
+
+    lengths = pc.binary_length(cells).to_numpy(zero_copy_only=False) // 8
+    flat = np.frombuffer(b"".join(cells.to_pylist()))
+    out = np.zeros((len(lengths), int(lengths.max(initial=0))))
+    out[np.arange(out.shape[1]) < lengths[:, None]] = flat
+    return out
+
+
+#: Candidates whose bounds are computed at a time, so that they stay in a core's cache.
+TILE = 1024
+
+
+def upper_bounds(q, c):
+    """For each query and candidate a number that their inner product does not exceed; -inf for a query's own id.
+
+    In single precision, with more slack than its rounding errors."""
+    import numpy as np
+
+    f = np.float32
+    qa, ca = q["away"].T.astype(f), c["away"].T.astype(f)
+    out = np.empty((len(q["id"]), len(c["id"])), f)
+    for at in range(0, out.shape[1], TILE):
+        some = slice(at, min(at + TILE, out.shape[1]))
+        apart = np.zeros((out.shape[0], some.stop - at), f)
+        step = np.empty_like(apart)
+        for a, b in zip(qa, ca, strict=True):
+            np.subtract(a[:, None], b[None, some], out=step)
+            np.abs(step, out=step)
+            np.maximum(apart, step, out=apart)
+        both = (q["square"][:, None] + c["square"][None, some]).astype(f)
+        out[:, some] = (both - np.square(apart)) / 2 + 1e-5 * both + 1
+    out[q["id"][:, None] == c["id"][None, :]] = -np.inf
+    return out
+
+
+def best_of(scores, ids, k: int):
+    """Places of the k best columns of each row, ties to the smaller id."""
+    import numpy as np
+
+    if scores.dtype == object:
+        return [sorted(range(len(ids)), key=lambda j: (-row[j], ids[j]))[:k] for row in scores]
+    if scores.shape[1] <= k:
+        return [np.lexsort((ids, -row)) for row in scores]
+    edge = -np.partition(-scores, k - 1, axis=1)[:, k - 1]
+    out = []
+    for row, least in zip(scores, edge, strict=True):
+        near = np.flatnonzero(row >= least)
+        out.append(near[np.lexsort((ids[near], -row[near]))[:k]])
+    return out
+
+
+def search_block(q, c, k: int = K, first: int = 256):
+    """Exact top k of candidates c for queries q: (query's place, vec_id, score), and how many pairs were evaluated. q and c are dicts of arrays.
+
+    The candidates with the highest bounds are evaluated first. Then a query needs only those whose bound reaches its
+    k-th score: in order of bound, stopping as that score rises; or all together where they are most of the shelf."""
     import numpy as np
 
     width = max(q["v"].shape[1], c["v"].shape[1])
@@ -87,37 +155,41 @@ def search_block(q, c, k: int = K):
     # Whole numbers are exact as doubles up to 2**53; beyond that they are multiplied as Python's numbers.
     safe = max(np.abs(q["v"]).max(initial=0), 1) * max(np.abs(c["v"]).max(initial=0), 1) * max(width, 1) < 2**53
     qv, cv = (wide(q["v"]), wide(c["v"])) if safe else (wide(q["v"]).astype(int).astype(object), wide(c["v"]).astype(int).astype(object))
-    apart = np.zeros((len(qv), len(cv)))
-    for i in range(q["away"].shape[1]):
-        np.maximum(apart, np.abs(q["away"][:, i, None] - c["away"][None, :, i]), out=apart)
-    bound = (q["square"][:, None] + c["square"][None, :] - np.square(apart)) / 2
-    slack = 1e-9 * (q["square"][:, None] + c["square"][None, :]) + 1e-6  # more than the error of the doubles
-    bound = np.where(q["id"][:, None] == c["id"][None, :], -np.inf, bound + slack)
-    order = np.argsort(-bound, axis=1, kind="stable")
-    best: list[list[tuple]] = [[] for _ in qv]
-    active, at, step = np.arange(len(qv)), 0, 4 * k
-    evaluated = 0
-    while len(active) and at < len(cv):
-        some = order[active, at : at + step]
-        scores = np.einsum("qd,qcd->qc", qv[active], cv[some]) if safe and some.shape[1] * 8 < len(cv) else np.take_along_axis(qv[active] @ cv.T, some, 1)
-        evaluated += some.size
-        going = []
-        at += some.shape[1]
-        for row, qi in enumerate(active):
-            live = bound[qi, some[row]] > -np.inf
-            found = best[qi] + [(int(s), int(i)) for s, i in zip(scores[row][live], c["id"][some[row]][live], strict=True)] if live.sum() <= 4 * k else _merged(best[qi], scores[row][live], c["id"][some[row]][live], k)
-            best[qi] = sorted(found, key=lambda x: (-x[0], x[1]))[:k]
-            if at < len(cv) and bound[qi, order[qi, at]] > -np.inf and (len(best[qi]) < k or bound[qi, order[qi, at]] >= best[qi][-1][0]):
-                going.append(qi)
-        active, step = np.array(going, int), 2 * step
-    return [(i, vec, score) for i, rows in enumerate(best) for score, vec in rows], evaluated
-
-
-def _merged(best, scores, ids, k):
-    import numpy as np
-
-    first = np.lexsort((ids, -scores.astype(float)))[:k] if scores.dtype != object else sorted(range(len(ids)), key=lambda i: (-scores[i], ids[i]))[:k]
-    return best + [(int(scores[i]), int(ids[i])) for i in first]
+    if safe and max(np.abs(qv).max(initial=0), 1) * max(np.abs(cv).max(initial=0), 1) * max(width, 1) < 2**24:
+        qv, cv = qv.astype(np.float32), cv.astype(np.float32)  # as exact, and twice as fast
+    bound, ids, evaluated, found = upper_bounds(q, c), c["id"], 0, []
+    first = min(max(first, 4 * k), len(cv))
+    head = np.argpartition(-bound, first - 1, axis=1)[:, :first] if first < len(cv) else np.broadcast_to(np.arange(len(cv)), bound.shape)
+    dense = []
+    for i in range(len(qv)):
+        near = head[i][bound[i, head[i]] > -np.inf]
+        scores = cv[near] @ qv[i]
+        evaluated += len(near)
+        top = near[best_of(scores[None], ids[near], k)[0]]
+        own = {int(j): cv[j] @ qv[i] for j in top}
+        least = min(own.values()) if len(own) == k else -np.inf
+        rest = np.flatnonzero(bound[i] >= max(least, np.finfo(np.float32).min))
+        rest = rest[~np.isin(rest, head[i])] if first < len(cv) else rest[:0]
+        if len(rest) > len(cv) // 16:
+            dense.append(i)
+            continue
+        rest = rest[np.argsort(-bound[i, rest], kind="stable")]
+        for at in range(0, len(rest), first):
+            some = rest[at : at + first]
+            if len(own) == k and bound[i, some[0]] < min(own.values()):
+                break
+            own |= {int(j): s for j, s in zip(some, cv[some] @ qv[i], strict=True)}
+            evaluated += len(some)
+            own = dict(sorted(own.items(), key=lambda x: (-x[1], ids[x[0]]))[:k])
+        found += [(i, int(ids[j]), int(s)) for j, s in own.items()]
+    if dense:
+        scores = qv[dense] @ cv.T
+        evaluated += scores.size
+        if scores.dtype != object:
+            scores[bound[dense] == -np.inf] = -np.inf
+        for i, row, top in zip(dense, scores, best_of(scores, ids, k + (scores.dtype == object) * len(ids)), strict=True):
+            found += [(i, int(ids[j]), int(row[j])) for j in top if bound[i, j] > -np.inf][:k]
+    return found, evaluated
 
 
 def top_k(rows: DataFrame, is_query: Column, k: int = K, scale: int = SCALE, pivots: int = PIVOTS, shelf: int = SHELF, block: int = BLOCK) -> DataFrame:
@@ -128,44 +200,27 @@ def top_k(rows: DataFrame, is_query: Column, k: int = K, scale: int = SCALE, piv
     total = table.count()
     shelves = max(1, -(-total // shelf))
     spread = F.pmod(F.xxhash64("vec_id", "v"), F.lit(shelves))
-    packed = F.collect_list(F.struct("vec_id", "v", "square", "away")).alias("rows")
-    on_shelf = table.groupBy(spread.alias("shelf")).agg(packed)
+    packed = F.collect_list(F.struct("vec_id", "v", "square", "away"))
+    on_shelf = table.groupBy(spread.alias("shelf")).agg(packed.alias("rows"))
     asking = table.where(is_query).dropDuplicates(["vec_id", "v"])
     blocks = max(1, -(-asking.count() // block))
     asked = asking.groupBy(F.pmod(F.xxhash64("v", "vec_id"), F.lit(blocks)).alias("block")).agg(packed.alias("asked"))
     visits = asked.select("block", "asked", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shelves - 1).cast("long"))).alias("shelf")).join(on_shelf, "shelf")
 
     def run(batches: Iterator) -> Iterator:
-        import numpy as np
         import pyarrow as pa
-        import pyarrow.compute as pc
-
-        def matrix(lists):
-            lengths, flat = pc.list_value_length(lists).to_numpy(zero_copy_only=False), lists.flatten().to_numpy(zero_copy_only=False)
-            width = int(lengths.max(initial=0))
-            out = np.zeros((len(lengths), width))
-            out[np.arange(width) < lengths[:, None]] = flat
-            return out
 
         def arrays(column, i: int) -> dict:
             ids, v, square, away = column.slice(i, 1).flatten().flatten()
-            return {"id": ids.to_numpy(zero_copy_only=False), "v": matrix(v), "square": square.to_numpy(zero_copy_only=False), "away": matrix(away)}
+            return {"id": ids.to_numpy(zero_copy_only=False), "v": unpacked(v), "square": square.to_numpy(zero_copy_only=False), "away": unpacked(away)}
 
         for batch in batches:
             for i in range(batch.num_rows):
                 q, c = arrays(batch.column(0), i), arrays(batch.column(1), i)
                 found, evaluated = search_block(q, c, k)
-                ids = q["id"]
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array([int(ids[p]) for p, _, _ in found], pa.int64()),
-                        pa.array([hash_row(q["v"][p]) for p, _, _ in found], pa.int64()),
-                        pa.array([v for _, v, _ in found], pa.int64()),
-                        pa.array([s for _, _, s in found], pa.int64()),
-                        pa.array([evaluated] * len(found), pa.int64()),
-                    ],
-                    ["query_id", "query_key", "vec_id", "score", "evaluated"],
-                )
+                keys = [hash_row(row) for row in q["v"]]
+                columns = [[int(q["id"][p]) for p, _, _ in found], [keys[p] for p, _, _ in found], [v for _, v, _ in found], [s for _, _, s in found], [evaluated] * len(found)]
+                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], ["query_id", "query_key", "vec_id", "score", "evaluated"])
 
     won = visits.select("asked", "rows").mapInArrow(run, "query_id long, query_key long, vec_id long, score long, evaluated long")
     # A query's winners are at most k for each shelf.
