@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -157,8 +158,6 @@ def _hash_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _udf_length(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A vectorised function of the user's own."""
-    import pandas as pd
-
     @F.pandas_udf("long")
     def vowels(s: pd.Series) -> pd.Series:
         return s.str.count("[aeiou]").astype("int64")
@@ -167,8 +166,6 @@ def _udf_length(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _udaf_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
-    import pandas as pd
-
     @F.pandas_udf("long")
     def spread(v: pd.Series) -> int:
         return int(v.max() - v.min())

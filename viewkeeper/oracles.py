@@ -96,7 +96,7 @@ _BOTH = f"""{changed()}, ogone AS ({_OGONE}), oafter AS (SELECT * FROM orders EX
 was AS (SELECT {_LO2}, count(*) AS n FROM l JOIN orders ON l_orderkey = o_orderkey GROUP BY ALL),
 now AS (SELECT {_LO2}, count(*) AS n FROM after JOIN oafter ON l_orderkey = o_orderkey GROUP BY ALL)"""
 
-_MANY = f"""{changed()} SELECT l_partkey, sum(l_quantity)::DECIMAL(38,4) AS quantity, round(sum(l_discount)::DOUBLE / count(*), 6) AS discount,
+_MANY = f"""{changed()} SELECT l_partkey, sum(l_quantity)::DECIMAL(38,4) AS quantity, sum(l_discount)::DOUBLE / count(*)::DOUBLE AS discount,
 count(nullif(l_tax, 0)) AS n_taxed, sum(nullif(l_tax, 0))::DECIMAL(38,4) AS tax, count(*) AS n_lines FROM after GROUP BY 1"""
 
 _EXTREMA = "SELECT l_partkey, min(l_quantity) AS least, max(l_quantity) AS most, count(*) AS n_lines FROM {f} GROUP BY 1"
@@ -116,8 +116,8 @@ _NET = f"""{changed("update")}, mixed AS (SELECT * FROM come WHERE l_linenumber
 SELECT 'delete' AS side, {_SHOWN} FROM (SELECT * FROM gone EXCEPT ALL SELECT * FROM mixed) UNION ALL
 SELECT 'insert', {_SHOWN} FROM (SELECT * FROM mixed EXCEPT ALL SELECT * FROM gone)"""
 
-_COSTS = """WITH c(form, side, ms) AS (VALUES ('dup', 'delete', 1.94), ('dup', 'insert', 0.57), ('cnt', 'delete', 2.49), ('cnt', 'insert', 4.48)), m(at) AS (VALUES (1), (2), (3), (5))
-SELECT 'cost' AS measure, form, side, at::DOUBLE AS at, round((CASE form WHEN 'dup' THEN ms ELSE ms / at END)::DOUBLE, 4) AS value FROM c, m
+_COSTS = """WITH c(form, side, ms) AS (VALUES ('dup', 'delete', 1.94), ('dup', 'insert', 0.57), ('cnt', 'delete', 2.49), ('cnt', 'insert', 4.48)), m(setting) AS (VALUES (1), (2), (3), (5))
+SELECT 'cost' AS measure, form, side, setting::DOUBLE AS setting, round((CASE form WHEN 'dup' THEN ms ELSE ms / setting END)::DOUBLE, 4) AS value FROM c, m
 UNION ALL VALUES ('break_even', '', 'delete', 1.0::DOUBLE, 1.28::DOUBLE), ('break_even', '', 'insert', 0.0, 7.86), ('break_even', '', 'mix', 0.5, 2.78)"""
 
 

@@ -76,7 +76,9 @@ def _missing(held: DataFrame, asked: DataFrame, on: list[str], like: DataFrame)
     """No row with the columns of `like`, or an error if more is asked for than held."""
     a, h = asked.alias("a"), held.alias("h")
     told = F.raise_error(F.lit("a deletion is not in the view")).cast("boolean")
-    short = a.join(h, _equal(on, "a", "h"), "left").where(F.col(f"a.{DUP}") > F.coalesce(f"h.{DUP}", F.lit(0))).where(told)
+    # One expression, as filters may change places.
+    lacking = F.col(f"a.{DUP}") > F.coalesce(f"h.{DUP}", F.lit(0))
+    short = a.join(h, _equal(on, "a", "h"), "left").where(F.when(lacking, told).otherwise(F.lit(False)))
     return short.select(*[F.col(f"a.`{c}`") if c in on else F.lit(None).cast(like.schema[c].dataType).alias(c) for c in like.columns])
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Mapping, Sequence
 from dataclasses import dataclass, field, replace
 
@@ -9,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.matching import DUP, N, NN, SGN, SUM_OF
+from ..functions.matching import DUP, HIDDEN, N, NN, SGN, SUM_OF
 from ..operators.bag import union_all
 
 ADDITIVE = ("sum", "count", "avg")
@@ -71,6 +72,11 @@ class ViewSpec:
         return list(dict.fromkeys(name for b in self.branches for name, _ in b.inputs))
 
 
+def unquoted(text: str) -> str:
+    """The text without what stands in quotes."""
+    return re.sub(r"'[^']*'|\"[^\"]*\"|`[^`]*`", "''", text)
+
+
 def validate(spec: ViewSpec) -> ViewSpec:
     """The spec, if it is a view this package can keep; else SpecError says why."""
     if not spec.branches:
@@ -83,7 +89,7 @@ def validate(spec: ViewSpec) -> ViewSpec:
         if len({alias for _, alias in b.inputs}) < len(b.inputs):
             raise SpecError(f"{spec.name}: the aliases of a branch's inputs must differ")
         for text in (*b.select, *b.on, b.where or ""):
-            if "select " in text.lower() and "(" in text:
+            if re.search(r"\(\s*select\b", unquoted(text), re.I):
                 raise SpecError(f"{spec.name}: subqueries in a definition cannot be maintained: {text}")
     for a in spec.aggs:
         if a.fn not in (*ADDITIVE, *EXTREMA, "count_distinct"):
@@ -108,7 +114,11 @@ def run_branch(branch: Branch, frames: Sequence[DataFrame], weight: str | None =
         out = out.join(df.alias(alias), F.expr(on), "inner")
     if branch.where:
         out = out.where(branch.where)
-    columns = [F.expr(s) for s in branch.select]
+    columns = []
+    for s in branch.select:
+        whole = s[:-2] if s.endswith(".*") else None
+        df = next((f for (_, alias), f in zip(branch.inputs, frames, strict=True) if alias == whole), None)
+        columns += [F.expr(s)] if df is None else [F.col(f"{whole}.`{c}`") for c in df.columns if c not in HIDDEN]
     if weight:
         own = [F.col(f"{alias}.{weight}") for (_, alias), df in zip(branch.inputs, frames, strict=True) if weight in df.columns]
         total = F.lit(1).cast("long")

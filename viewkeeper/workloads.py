@@ -301,7 +301,7 @@ MANY = ViewSpec(
 
 def many_aggregates(spark: SparkSession, sf_dir: str) -> DataFrame:
     base = t.lines_raw(spark, sf_dir)
-    return kept(MANY, base, make(base, PERCENT, "mixed"), "batch").withColumn("discount", F.round("discount", 6))
+    return kept(MANY, base, make(base, PERCENT, "mixed"), "batch")
 
 
 EXTREMA = ViewSpec(
@@ -427,7 +427,7 @@ def cost_constants(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Published cost per copy by form, side and multiplicity, and the break-even multiplicity of three mixes."""
     rows = [("cost", form, side, float(m), round(cost.per_tuple_ms(form, side, m), 4)) for form in ("dup", "cnt") for side in ("delete", "insert") for m in (1, 2, 3, 5)]
     rows += [("break_even", "", mix, share, round(cost.break_even(share), 2)) for mix, share in (("delete", 1.0), ("insert", 0.0), ("mix", 0.5))]
-    return spark.createDataFrame(rows, "measure string, form string, side string, at double, value double")
+    return spark.createDataFrame(rows, "measure string, form string, side string, setting double, value double")
 
 
 def queries() -> dict[str, Query]:
