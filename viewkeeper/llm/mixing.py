@@ -158,3 +158,32 @@ def mixed(docs: DataFrame, **options) -> DataFrame:
             yield pa.RecordBatch.from_arrays(columns, names)
 
     return whole.unionByName(part.mapInArrow(run, docs.schema))
+
+
+def _md5(*parts: str) -> str:
+    return f"('0x' || md5({' || chr(58) || '.join(parts)})[1:8])::BIGINT"
+
+
+#: The same in SQL, with the seats given one by one and the words of the blocks counted one block at a time.
+ORACLE = f"""WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^ \\x09-\\x0D]+'))::BIGINT AS size FROM documents),
+o AS (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) - 1 AS n FROM (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source)),
+w AS (SELECT *, {list(WEIGHTS)}[n % {len(WEIGHTS)} + 1]::DOUBLE AS weight, ({MOST} * source_size)::DOUBLE AS cap FROM o),
+l AS (SELECT *, cap / weight AS fills_at, ({SHARE}::DOUBLE * (SELECT sum(source_size) FROM o) - coalesce(sum(cap) OVER (ORDER BY cap / weight, n ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))
+  / sum(weight) OVER (ORDER BY cap / weight, n ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS level FROM w),
+t AS (SELECT *, least(cap, coalesce((SELECT min_by(level, (fills_at, n)) FROM l WHERE level <= fills_at) * weight, cap)) AS target FROM l),
+q AS (SELECT n, count(*) AS blocks FROM (
+  SELECT n, row_number() OVER (ORDER BY target / (2 * range + 1) DESC, n) AS turn FROM t, range((SELECT (sum(source_size) * {MOST} // {BLOCK})::BIGINT + 1 FROM o)) WHERE target > 0)
+  WHERE turn <= (SELECT round(sum(target) / {BLOCK}) FROM t) GROUP BY n),
+p AS (SELECT d.*, t.n, t.source_size, t.target, coalesce(q.blocks, 0) AS blocks, {_md5(f"'{SEED}'", "d.doc_id")} AS mark,
+  mark % least({MOST_SHARDS}, greatest(1, ceil(t.source_size / {SHARD_WORDS})))::BIGINT AS shard FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source LEFT JOIN q USING (n)),
+e AS (SELECT *, (sum(size) OVER (PARTITION BY n, shard ORDER BY mark, doc_id, size ROWS UNBOUNDED PRECEDING))::BIGINT AS stop, stop - size AS start FROM p),
+h AS (SELECT n, shard, sum(size)::BIGINT AS words, max(blocks) AS blocks, greatest(1, round(sum(size) / {BLOCK}))::BIGINT AS cut FROM e GROUP BY ALL),
+s AS (SELECT n, shard, count(*) AS quota FROM (
+  SELECT n, shard, blocks, row_number() OVER (PARTITION BY n ORDER BY words / (2 * k + 1) DESC, shard) AS turn FROM (SELECT *, unnest(range(blocks)) AS k FROM h WHERE words > 0))
+  WHERE turn <= blocks GROUP BY ALL),
+g AS (SELECT h.*, least(coalesce(quota, 0), {MOST} * cut) // cut AS passes, least(coalesce(quota, 0), {MOST} * cut) % cut AS rest,
+  {list(STEPS)}[{_md5(f"'{SEED}'", "n", "shard")} % {len(STEPS)} + 1] AS step, {_md5(f"'{SEED}'", "'from'", "n", "shard")} AS first FROM h LEFT JOIN s USING (n, shard)),
+b AS (SELECT *, (j * words) // cut AS lo, ((j + 1) * words) // cut AS hi FROM (SELECT *, unnest(range(cut)) AS j FROM g WHERE words > 0) WHERE (j * step + first) % cut < rest)
+SELECT e.doc_id, e.size, e.source_size, e.target,
+  (any_value(g.passes) * e.size + coalesce(sum(least(b.hi, e.stop) - greatest(b.lo, e.start)) FILTER (b.j IS NOT NULL), 0))::BIGINT AS taken
+FROM e JOIN g USING (n, shard) LEFT JOIN b ON b.n = e.n AND b.shard = e.shard AND b.hi > e.start AND b.lo < e.stop GROUP BY e.doc_id, e.size, e.source_size, e.target, e.start"""

@@ -45,6 +45,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     """Only where DuckDB can say the same; the others are tested against brute force."""
     return {
+        "op5_mixing": mixing.ORACLE,
+        "op6_secrets": secrets.ORACLE,
         "op7_topk": topk.ORACLE,
         "op8_chat": chat.ORACLE,
         "op9_exact_dedup": exactdedup.ORACLE,

@@ -142,3 +142,25 @@ def find_secrets(docs: DataFrame, ledger_path: str | None = None, rules=RULES) -
 
     schema = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, blob string"
     return rows.select("blob", "doc_id", "found").mapInArrow(run, schema)
+
+
+def _oracle() -> str:
+    """The same in SQL: a rule's matches and the pieces between them give the places of its spans."""
+    parts = []
+    for i, r in enumerate(RULES):
+        pattern = r.pattern.replace("(?ai:", "(?i:").replace("}+", "}").replace("'", "''").replace("\\x20", " ")
+        parts.append(
+            f"SELECT doc_id, '{r.name}' AS rule, {i} AS place, {r.least} AS least, regexp_extract_all(t, '{pattern}', 0) AS whole, "
+            f"regexp_extract_all(t, '{pattern}', {r.group}) AS own, string_split_regex(t, '{pattern}') AS gaps FROM d"
+        )
+    counts = ", ".join(f"count(*) FILTER (rule = '{k}') AS n_{k}" for k in BASE)
+    return f"""WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), m AS ({" UNION ALL ".join(parts)}),
+u AS (SELECT *, unnest(generate_series(1, len(whole))) AS i FROM m WHERE len(whole) > 0),
+s AS (SELECT doc_id, rule, place, (list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(whole[1:i - 1], lambda x: length(x))), 0))::BIGINT AS a, length(whole[i]) AS n
+  FROM u WHERE length(own[i]) >= least),
+l AS (SELECT *, rule || ':' || a || ':' || (a + n) AS line FROM s)
+SELECT d.doc_id, {counts}, sha256(coalesce(string_agg(line, ',' ORDER BY a, place) FILTER (place < {len(BASE)}), '')) AS base_sha256,
+coalesce(string_agg(line, ',' ORDER BY a, place), '') AS spans, sha256(any_value(t)) AS blob FROM d LEFT JOIN l USING (doc_id) GROUP BY d.doc_id"""
+
+
+ORACLE = _oracle()
