@@ -208,3 +208,16 @@ def test_pages_edges(spark):
     df = spark.createDataFrame([(1, "u", None), (2, None, ""), (3, "u", "<p>x"), (3, "u", "<p>x")], "page_id long, url string, html string")
     assert sorted((r["page_id"], r["text"]) for r in htmltext.main_texts(df).collect()) == [(1, ""), (2, ""), (3, "x"), (3, "x")]
     assert htmltext.main_texts(df.limit(0)).collect() == []
+
+
+@pytest.mark.parametrize("page", ['<a "' * 200_000, "<b " * 200_000, "<div>" * 50_000 + "</p>" * 50_000, "<b>" * 20_000 + "<p>x" * 20_000, "<a href='" * 100_000 + ">", "a < b <3 " * 50_000])
+def test_pages_take_time_in_proportion(page):
+    import time
+
+    began = time.perf_counter()
+    htmltext.extract(page)
+    assert time.perf_counter() - began < 10
+
+
+def test_text_with_stray_signs():
+    assert htmltext.extract("<p>a < b <3 c > d &lt;p&gt; <b") == "a < b <3 c > d <p>"

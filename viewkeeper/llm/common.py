@@ -42,3 +42,12 @@ def stored(df: DataFrame, label: str) -> DataFrame:
 def text_of(name: str = "text") -> Column:
     """The text column, null as the empty text."""
     return F.coalesce(F.col(name), F.lit(""))
+
+
+def first_by_hash(rows: DataFrame, h: str, n: int, *ties: str) -> DataFrame:
+    """The n rows with the lowest h, a hash. What cannot be among them is left out first, so that few tasks send more than they must."""
+    total = rows.count()
+    if total > 8 * n:
+        near = rows.where(F.col(h) < -(2**63) + 2**64 * 4 * n // total)
+        rows = near if near.count() >= n else rows
+    return rows.orderBy(h, *ties).limit(n)

@@ -22,6 +22,7 @@ from __future__ import annotations
 import html as entities
 import math
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame
@@ -49,9 +50,11 @@ NOT_TEXT = frozenset("nav footer aside form script style noscript template ifram
 NOT_ARTICLE = frozenset(
     "ad ads advert advertisement adverts banner sponsor sponsored promo promotion cookie cookies consent notice notices gdpr menu nav navbar navigation breadcrumb breadcrumbs sidebar aside widget footer comment comments disqus respond replies reader social share sharing related recommended newsletter subscribe signup popup modal overlay toolbar pagination pager masthead".split()
 )
+#: A block ends an open paragraph, unless one of the second kind stands between.
+P_ENDED = ({"p"}, frozenset({"article", "main", "td", "th", "table", "button", "div", "section"}))
 HEADERS = frozenset({"header"})
 HOLDERS = frozenset({"article", "main"})
-_TAG = re.compile(r"<!--(?:.*?-->|.*\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>|<[!?/][^>]*>", re.S)
+_TAG = re.compile(r"<!--(?:.*?-->|.*\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:=\s*\"[^\"]*\"|=\s*'[^']*'|[^>])*+)>|<[!?/][^>]*>", re.S)
 _NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _LETTERS = re.compile(r"[a-z]+")
 
@@ -70,24 +73,35 @@ class Node:
 def tree(page: str) -> Node:
     """The page's elements and texts below one root."""
     root = top = Node("body", "", None)
+    open_: Counter[str] = Counter()
     at, end = 0, len(page)
     while at < end:
-        m = _TAG.search(page, at)
-        if not m:
+        less = page.find("<", at)
+        if less < 0:
             top.parts.append(page[at:])
             break
-        if m.start() > at:
-            top.parts.append(page[at : m.start()])
+        m = _TAG.match(page, less)
+        if not m:
+            markup = page[less + 1 : less + 2]
+            top.parts.append(page[at:less] if markup else page[at:])
+            if markup and (markup in "/!?" or markup.isascii() and markup.isalpha()):
+                break  # a tag that the page ends in
+            top.parts.append("<")
+            at = less + 1
+            continue
+        if less > at:
+            top.parts.append(page[at:less])
         at = m.end()
         tag = (m[2] or "").lower()
         if not tag or tag in ("html", "body"):
             continue
         if m[1]:
-            node = top
-            while node is not root and node.tag != tag:
-                node = node.parent
-            if node is not root:
-                top = node.parent
+            if open_[tag]:
+                while top.tag != tag:
+                    open_[top.tag] -= 1
+                    top = top.parent
+                open_[tag] -= 1
+                top = top.parent
             continue
         if tag in RAW:
             close = re.compile(f"</{tag}(?=[\\s/>])", re.I).search(page, at)
@@ -97,21 +111,28 @@ def tree(page: str) -> Node:
                 at = stop + 1 if stop >= 0 else end
             continue
         if tag in ENDS_P:
-            top = _ended(top, {"p"}, HOLDERS | {"td", "th", "table", "button", "div", "section"} - {"p"})
+            top = _ended(top, open_, *P_ENDED)
         if tag in IMPLIED:
-            top = _ended(top, *IMPLIED[tag])
+            top = _ended(top, open_, *IMPLIED[tag])
         node = Node(tag, " ".join(a or b or c for a, b, c in _NAMES.findall(m[3])).lower(), top)
         top.parts.append(node)
         if tag not in VOID and not m[3].endswith("/"):
             top = node
+            open_[tag] += 1
     return root
 
 
-def _ended(top: Node, kinds, within) -> Node:
+def _ended(top: Node, open_: Counter, kinds, within) -> Node:
+    """The parent of the nearest open element of some kinds, found below any of the others; what it holds ends with it."""
+    if not any(open_[k] for k in kinds):
+        return top
     node = top
     while node.parent is not None and node.tag not in within:
         if node.tag in kinds:
-            return node.parent
+            while top is not node.parent:
+                open_[top.tag] -= 1
+                top = top.parent
+            return top
         node = node.parent
     return top
 

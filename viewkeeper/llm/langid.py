@@ -22,7 +22,7 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of
+from .common import first_by_hash, text_of
 
 CONSIDERED, PER_LANG, PER_DOC = 8192, 192, 160
 HIDDEN, PIECE, EPOCHS, BATCH, RATE = 12, 24, 2, 192, 0.02
@@ -211,7 +211,7 @@ def third(doc_id: str = "doc_id") -> Column:
 def fit(docs: DataFrame, considered: int = CONSIDERED, per_lang: int = PER_LANG, per_doc: int = PER_DOC) -> tuple[ByteGru | None, list[str]]:
     """The network and its languages, from rows whose third is not 1."""
     marked = docs.select("doc_id", "lang", F.xxhash64("doc_id").alias("h")).where(F.col("lang").isNotNull() & (third() != 1))
-    rows = marked.orderBy("h", "doc_id", "lang").limit(considered).collect()
+    rows = first_by_hash(marked, "h", considered, "doc_id", "lang").collect()
     chosen: dict[str, list] = {}
     for r in rows:
         own = chosen.setdefault(r["lang"], [])

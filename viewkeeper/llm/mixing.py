@@ -30,6 +30,8 @@ BLOCK = 128
 SHARD_WORDS = 1 << 16
 MOST_SHARDS = 1 << 16
 SEED = 20_240
+#: Bytes of the table of sources up to which it is sent to all tasks.
+MOST_BROADCAST = 4 << 20
 #: Steps of the seeded permutations: primes above any number of blocks in a shard.
 STEPS = (2147483647, 2147483629, 2147483587, 2147483579, 2147483563)
 
@@ -84,7 +86,8 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MO
     own = targets(sizes, weights, share, most)
     own = own.withColumn("one", F.lit(0)).withColumn("seats", F.round(F.sum("target").over(Window.partitionBy(F.lit(0))) / block).cast("long"))
     own = stored(apportion(own, "one", "target", "n", "seats").withColumnRenamed("quota", "blocks").drop("one", "seats"), "mix-sources")
-    per_source = F.broadcast(own) if own.count() <= 10_000 else own  # rows of a few dozen bytes each
+    held = own.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.octet_length("source")), F.lit(0)).alias("bytes")).first()
+    per_source = F.broadcast(own) if 64 * held["n"] + held["bytes"] <= MOST_BROADCAST else own
     shards = F.least(F.lit(MOST_SHARDS), F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words))).cast("long")
     placed = (
         sizes.join(per_source.withColumnRenamed("source", "__source"), F.col("source").eqNullSafe(F.col("__source")))

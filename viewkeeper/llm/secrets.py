@@ -49,7 +49,7 @@ RULES = (
     Rule("access", 1, r"AKIA[A-Z0-9]+", ("AKIA",), 0, 18),
     Rule("hex", 1, r"[0-9a-f]{16,}", (), 0, 16),
     Rule("private_key", 1, r"-----BEGIN (?:[A-Z]+ )?PRIVATE KEY-----[A-Za-z0-9+/=\s]*-----END (?:[A-Z]+ )?PRIVATE KEY-----", ("-----BEGIN",)),
-    Rule("web_token", 1, r"eyJ[A-Za-z0-9_-]{10,}+\.[A-Za-z0-9_-]{10,}+\.[A-Za-z0-9_-]{10,}+", ("eyJ",)),
+    Rule("web_token", 1, r"(?<![A-Za-z0-9_-])eyJ[A-Za-z0-9_-]{10,}+\.[A-Za-z0-9_-]{10,}+\.[A-Za-z0-9_-]{10,}+", ("eyJ",)),
     Rule("hub_token", 1, r"gh[pousr]_[A-Za-z0-9]{36,}+", ("gh",)),
     Rule("chat_token", 1, r"xox[abprs]-[A-Za-z0-9-]{10,}+", ("xox",)),
     Rule("maps_key", 1, r"AIza[0-9A-Za-z_-]{35}", ("AIza",)),
@@ -148,7 +148,7 @@ def _oracle() -> str:
     """The same in SQL: a rule's matches and the pieces between them give the places of its spans."""
     parts = []
     for i, r in enumerate(RULES):
-        pattern = r.pattern.replace("(?ai:", "(?i:").replace("}+", "}").replace("'", "''").replace("\\x20", " ")
+        pattern = r.pattern.replace("(?ai:", "(?i:").replace("}+", "}").replace("(?<![A-Za-z0-9_-])", "").replace("'", "''").replace("\\x20", " ")
         parts.append(
             f"SELECT doc_id, '{r.name}' AS rule, {i} AS place, {r.least} AS least, regexp_extract_all(t, '{pattern}', 0) AS whole, "
             f"regexp_extract_all(t, '{pattern}', {r.group}) AS own, string_split_regex(t, '{pattern}') AS gaps FROM d"

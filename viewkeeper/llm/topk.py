@@ -24,7 +24,7 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import first_by_hash, stored
 
 K, SCALE, EVERY = 20, 64, 20
 PIVOTS, SAMPLE = 24, 2048
@@ -43,7 +43,7 @@ def choose_pivots(vectors: DataFrame, count: int = PIVOTS, sample: int = SAMPLE)
     """Far-apart vectors of the `sample` first by a hash of vec_id: which pivots are chosen alters the work, never the result."""
     import numpy as np
 
-    rows = [r["v"] for r in vectors.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).collect()]
+    rows = [r["v"] for r in first_by_hash(vectors.withColumn("h", F.xxhash64("vec_id")), "h", sample, "vec_id").collect()]
     width = max(map(len, rows), default=0)
     if not width:
         return np.zeros((0, 0))
