@@ -19,7 +19,6 @@ from __future__ import annotations
 
 import hashlib
 import json
-import os
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame
@@ -34,6 +33,8 @@ SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)
 
 #: Up to this character the pattern and the library were found to cut alike; above it they may know different versions of Unicode.
 STABLE = "\u0557"
+#: Fixed value: the library's white space, as ranges of a pattern.
+WHITE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 
 
 def vocabulary_path() -> str:
@@ -60,46 +61,59 @@ def load_pieces(path: str) -> list[bytes]:
 
 
 class WordTable:
-    """Distinct words of a task: each with its ids."""
+    """Distinct words of a task: each with its ids.
+
+    Texts are cut at white space; a run of other characters, with the blank before it, is a word. A word that is new is cut into the
+    tokenizer's own pieces, and a piece that is new is encoded by the tokenizer's model, so either is worked on once."""
 
     def __init__(self, path: str, max_words: int = MAX_WORDS):
+        import re
+
         import regex
         from tokenizers import Tokenizer
 
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.no_padding()
-        self.tokenizer.no_truncation()
         with open(path, encoding="utf-8") as f:
-            added = [t["content"] for t in json.load(f)["added_tokens"]]
-        self.special = regex.compile("(" + "|".join(map(regex.escape, added)) + ")") if added else None
+            added = json.load(f)["added_tokens"]
+        self.added = {t["content"]: [t["id"]] for t in added}
+        self.special = re.compile("(" + "|".join(map(re.escape, self.added)) + ")") if added else None
+        self.runs = re.compile(f" ?[^{WHITE}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+").findall
         self.by_pattern = regex.compile(SPLIT).findall
-        self.odd = regex.compile(f"[^\\x00-{STABLE}]").search
+        self.odd = re.compile(f"[^\x00-{STABLE}]").search
+        self.letters = [c for _, c in sorted((b, c) for c, b in byte_letters().items())]
         self.max_words = max_words
-        self.ids: dict[str, list[int]] = {}
+        self.ids: dict[str, list[int]] = dict(self.added)
+        self.pieces: dict[str, list[int]] = {}
 
-    def split(self, text: str) -> list[str]:
+    def split(self, word: str) -> list[str]:
         """By pattern where letters and digits are the same in every Unicode version, else by the library's own splitter."""
-        if not self.odd(text):
-            return self.by_pattern(text)
-        return [text[a:b] for _, (a, b) in self.tokenizer.pre_tokenizer.pre_tokenize_str(text)]
+        if not self.odd(word):
+            return self.by_pattern(word)
+        return [word[a:b] for _, (a, b) in self.tokenizer.pre_tokenizer.pre_tokenize_str(word)]
 
     def words(self, text: str) -> list[str]:
         """The words of the text in order; a special token is a word."""
         if self.special is None or "<" not in text:
-            return self.split(text)
+            return self.runs(text)
         out: list[str] = []
         for i, part in enumerate(self.special.split(text)):
-            out.extend([part] if i % 2 else self.split(part))
+            out.extend([part] if i % 2 else self.runs(part))
         return out
 
+    def piece_ids(self, piece: str) -> list[int]:
+        found = self.pieces.get(piece)
+        if found is None:
+            tokens = self.tokenizer.model.tokenize("".join(map(self.letters.__getitem__, piece.encode())))
+            found = self.pieces[piece] = [t.id for t in tokens]
+        return found
+
     def learn(self, words: set[str]) -> None:
         new = [w for w in words if w not in self.ids]
         if len(self.ids) + len(new) > self.max_words:
-            self.ids.clear()
-            new = list(words)
-        for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.ids[w] = e.ids
+            self.ids, self.pieces = dict(self.added), {}
+            new = [w for w in words if w not in self.added]
+        for w in new:
+            self.ids[w] = [i for p in self.split(w) for i in self.piece_ids(p)]
 
     def encode(self, text: str) -> list[list[int]]:
         """The ids of each word of the text, in order of position."""
@@ -170,8 +184,8 @@ def word_table(words: DataFrame, path: str | None = None) -> DataFrame:
         table = WordTable(path)
         for batch in batches:
             words = batch.column(0).to_pylist()
-            found = [e.ids for e in table.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int32()))], ["word", "ids"])
+            table.learn(set(words))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([table.ids[w] for w in words], pa.list_(pa.int32()))], ["word", "ids"])
 
     return words.select("word").distinct().mapInArrow(run, "word string, ids array<int>")
 
