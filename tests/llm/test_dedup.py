@@ -1,6 +1,6 @@
 import hashlib
 import random
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import pytest
 from pyspark.sql import functions as F
@@ -48,8 +48,10 @@ def test_exact_edges(edge, none):
     rows = exactdedup.exact_groups(edge).collect()
     assert len(rows) == edge.count()
     kept = {r["doc_id"]: r for r in rows}
+    assert Counter((r["doc_id"], r["kept"]) for r in rows if r["doc_id"] == 5) == {(5, True): 1, (5, False): 1}
+    assert sorted(r["doc_id"] or 0 for r in exactdedup.exact_dedup(edge).collect()) == [0, 2, 3, 5, 6, 7, 8]
     assert kept[2]["kept"] and not kept[1]["kept"] and kept[2]["group_size"] == 2
-    assert kept[5]["group_size"] == 3 and kept[5]["kept"] and not kept[4]["kept"]
+    assert kept[5]["group_size"] == 3 and not kept[4]["kept"]
     assert kept[None]["kept"]
     assert exactdedup.exact_groups(none).collect() == []
     assert exactdedup.exact_dedup(edge).columns == edge.columns

@@ -84,6 +84,16 @@ def test_mixed_rows_hold_the_taken_words(docs):
     assert mixing.mixed(docs).columns == docs.columns
 
 
+def test_mixed_keeps_repeated_rows_apart(edge):
+    taken = Counter()
+    for r in mixing.mix(edge).collect():
+        taken[r["doc_id"]] += r["taken"]
+    words = Counter()
+    for r in mixing.mixed(edge).collect():
+        words[r["doc_id"]] += len(re.findall(r"[^\x20\x09-\x0D]+", r["text"]))
+    assert words == {i: n for i, n in taken.items() if n} and mixing.mixed(edge).columns == edge.columns
+
+
 def test_mix_edges(edge, none):
     rows = mixing.mix(edge).collect()
     assert len(rows) == edge.count() and all(r["taken"] == 0 for r in rows if r["size"] == 0)

@@ -9,8 +9,8 @@ form a chain; rows are told apart there by comparing the texts themselves.
 Hot groups: copies of a text are combined in the map tasks before anything is dealt out, and rows
 look their group up through a join that Spark can split.
 
-Defined cases: null text counts as the empty text; ties in doc_id share one verdict (a document is
-its doc_id); a null doc_id never wins over another; repeated rows count in group_size each; an
+Defined cases: null text counts as the empty text; of rows that repeat both doc_id and text one is
+kept at most; a null doc_id never wins over another; repeated rows count in group_size each; an
 empty table gives an empty result; other columns are ignored.
 """
 
@@ -90,15 +90,18 @@ def exact_groups(docs: DataFrame, max_depth: int = MAX_DEPTH, capacity: int = CA
     keys = stored(docs.select(F.col("doc_id").alias("id"), hashed(text).alias("h"), F.sha2(text, 256).alias("sha")), "exact-keys")
     index = build_index(docs, keys, max_depth, capacity, hashed)
     single = index.entries.where("chain_len = 1").select("h", "keep_id", "group_size")
-    found = keys.join(single, "h").select("id", "keep_id", "group_size", "sha")
+    # Rows that repeat a doc_id and its text are counted before the join and told apart behind it.
+    rows = keys.groupBy("id", "h", "sha").agg(F.count(F.lit(1)).alias("n"))
+    found = rows.join(single, "h").select("id", "keep_id", "group_size", "sha", "n")
     chained = index.entries.where("chain_len > 1")
     if not chained.isEmpty():
         found = found.unionByName(_compare_bytes(docs, chained, hashed))
+    found = found.withColumn("nth", F.explode(F.sequence(F.lit(1).cast("long"), F.col("n"))))
     return found.select(
         F.col("id").alias("doc_id"),
         "keep_id",
         "group_size",
-        F.col("id").eqNullSafe(F.col("keep_id")).alias("kept"),
+        (F.col("id").eqNullSafe(F.col("keep_id")) & (F.col("nth") == 1)).alias("kept"),
         F.col("sha").alias("text_sha256"),
     )
 
@@ -109,13 +112,19 @@ def _compare_bytes(docs: DataFrame, chained: DataFrame, hashed) -> DataFrame:
     inside = docs.select(F.col("doc_id").alias("id"), text.alias("text"), hashed(text).alias("h")).join(chained.select("h").distinct(), "h", "left_semi")
     inside = stored(inside, "exact-chained")
     best = inside.groupBy("h", "text").agg(F.max("id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
-    return inside.join(best, ["h", "text"]).select("id", "keep_id", "group_size", F.sha2("text", 256).alias("sha"))
+    rows = inside.groupBy("id", "h", "text").agg(F.count(F.lit(1)).alias("n"))
+    return rows.join(best, ["h", "text"]).select("id", "keep_id", "group_size", F.sha2("text", 256).alias("sha"), "n")
 
 
 def exact_dedup(docs: DataFrame) -> DataFrame:
-    """The rows of docs that stay, with all their columns."""
-    kept = exact_groups(docs).where("kept").select(F.col("doc_id").alias("__kept_id")).distinct()
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["__kept_id"]), "left_semi")
+    """The rows of docs that stay, with all their columns: one of each text. Of rows that repeat a doc_id and its text any one stays."""
+    kept = exact_groups(docs).where("kept").select(_name(F.col("doc_id")).alias("__id"), F.col("text_sha256").alias("__sha"))
+    marked = docs.withColumns({"__id": _name(F.col("doc_id")), "__sha": F.sha2(text_of(), 256)})
+    return marked.join(kept, ["__id", "__sha"], "left_semi").dropDuplicates(["__id", "__sha"]).drop("__id", "__sha")
+
+
+def _name(doc_id: Column) -> Column:
+    return F.coalesce(doc_id.cast("string"), F.lit(""))
 
 
 ORACLE = """

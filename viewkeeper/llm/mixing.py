@@ -36,8 +36,12 @@ MOST_BROADCAST = 4 << 20
 STEPS = (2147483647, 2147483629, 2147483587, 2147483579, 2147483563)
 
 
+def size_columns() -> list:
+    return ["doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size")]
+
+
 def sizes_of(docs: DataFrame) -> DataFrame:
-    return docs.select("doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"))
+    return docs.select(*size_columns())
 
 
 def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
@@ -80,8 +84,8 @@ def _token(*parts: Column) -> Column:
     return F.conv(F.substring(F.md5(F.concat_ws(":", *parts)), 1, 8), 16, 10).cast("long")
 
 
-def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST, block: int = BLOCK, shard_words: int = SHARD_WORDS, seed: int = SEED, detail: bool = False) -> DataFrame:
-    """doc_id, size, source_size, target, taken of every row; detail adds passes and the taken blocks (lo, hi in words of the document)."""
+def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST, block: int = BLOCK, shard_words: int = SHARD_WORDS, seed: int = SEED, detail: bool = False, carry: bool = False) -> DataFrame:
+    """doc_id, size, source_size, target, taken of every row; detail adds passes and the taken blocks (lo, hi in words of the document); carry adds row, the whole row."""
     sizes = stored(sizes_of(docs), "mix-sizes")
     own = targets(sizes, weights, share, most)
     own = own.withColumn("one", F.lit(0)).withColumn("seats", F.round(F.sum("target").over(Window.partitionBy(F.lit(0))) / block).cast("long"))
@@ -89,10 +93,13 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MO
     held = own.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.octet_length("source")), F.lit(0)).alias("bytes")).first()
     per_source = F.broadcast(own) if 64 * held["n"] + held["bytes"] <= MOST_BROADCAST else own
     shards = F.least(F.lit(MOST_SHARDS), F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words))).cast("long")
+    rows, whole = sizes, []
+    if carry:
+        rows, whole = docs.select(*size_columns(), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")), ["row"]
     placed = (
-        sizes.join(per_source.withColumnRenamed("source", "__source"), F.col("source").eqNullSafe(F.col("__source")))
+        rows.join(per_source.withColumnRenamed("source", "__source"), F.col("source").eqNullSafe(F.col("__source")))
         .withColumn("mark", _token(F.lit(seed), F.col("doc_id").cast("string")))
-        .select("doc_id", "size", "source_size", "target", "n", "blocks", "mark", (F.col("mark") % shards).alias("shard"))
+        .select("doc_id", "size", "source_size", "target", "n", "blocks", "mark", (F.col("mark") % shards).alias("shard"), *whole)
     )
     line = Window.partitionBy("n", "shard").orderBy("mark", F.col("doc_id"), "size")
     placed = stored(placed.withColumn("end", F.sum("size").over(line)).withColumn("start", F.col("end") - F.col("size")), "mix-lines")
@@ -119,19 +126,17 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MO
     got = got.withColumn("parts", parts)
     taken = F.col("passes") * F.col("size") + F.aggregate("parts", F.lit(0).cast("long"), lambda s, p: s + p["hi"] - p["lo"])
     columns = ["doc_id", "size", "source_size", "target", taken.alias("taken")]
+    columns += whole
     if detail:
         columns += ["passes", F.transform("parts", lambda p: F.struct((p["lo"] - F.col("start")).alias("lo"), (p["hi"] - F.col("start")).alias("hi"))).alias("parts")]
     return got.select(*columns)
 
 
 def mixed(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself, with the columns of docs: a row for each full pass over a document, and one with the words of its other taken blocks.
-
-    The doc_id must be unique, or rows that share one get each other's share."""
-    plan = stored(mix(docs, detail=True, **options).where("taken > 0").select(F.col("doc_id").alias("__id"), F.col("passes").alias("__passes"), F.col("parts").alias("__parts")), "mix-plan")
-    joined = docs.join(plan, docs["doc_id"].eqNullSafe(plan["__id"])).drop("__id")
-    whole = joined.where("__passes > 0").select(*docs.columns, F.explode(F.sequence(F.lit(1).cast("long"), F.col("__passes"))).alias("__pass")).drop("__pass")
-    part = joined.where("size(__parts) > 0").withColumn("__spans", F.to_json("__parts")).select(*docs.columns, "__spans")
+    """The mix itself, with the columns of docs: a row for each full pass over a document, and one with the words of its other taken blocks."""
+    plan = mix(docs, detail=True, carry=True, **options).where("taken > 0")
+    whole = plan.where("passes > 0").select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("passes")))).select("row.*")
+    part = plan.where("size(parts) > 0").select("row.*", F.to_json("parts").alias("__spans"))
     names = list(docs.columns)
     at, length = names.index("text"), names.index("n_chars") if "n_chars" in names else None
 
