@@ -154,6 +154,13 @@ FROM now FULL JOIN was USING ({_LO2}) WHERE coalesce(now.n, 0) <> coalesce(was.n
         "agg_rollup_incremental": f"""{changed()} SELECT l_returnflag, l_linestatus, grouping_id(l_returnflag, l_linestatus)::INT AS level,
 sum(l_quantity)::DECIMAL(38,4) AS quantity, count(*) AS n_lines FROM after GROUP BY ROLLUP (l_returnflag, l_linestatus)""",
         "cost_constants": _COSTS,
+        "view_docs_by_lang_source_incremental": "SELECT lang, source, count(*) AS n, sum(n_chars)::BIGINT AS chars FROM documents WHERE doc_id % 10 <> 1 GROUP BY ALL",
+        "view_pages_by_host_incremental": "SELECT regexp_extract(url, '^https?://([^/#?]+)', 1) AS host, count(*) AS n FROM pages WHERE page_id % 10 <> 1 GROUP BY 1",
+        "view_turns_by_role_incremental": "SELECT role, count(*) AS n, sum(length(text))::BIGINT AS chars FROM conversations WHERE conv_id % 10 <> 1 GROUP BY 1",
+        "view_events_by_k_incremental": "SELECT (props->>'k')::INT AS k, count(*) AS n, sum(value::DECIMAL(18,4))::DECIMAL(38,4) AS total FROM events WHERE event_id % 10 <> 1 GROUP BY 1",
+        "view_vectors_by_label_incremental": "SELECT label, count(*) AS n, max(len(embedding))::INT AS width FROM embeddings WHERE vec_id % 10 <> 1 GROUP BY 1",
+        "view_label_rates_incremental": "SELECT source, count(*) AS n, sum(quality)::BIGINT AS n_good, sum(toxic)::BIGINT AS n_toxic FROM documents JOIN labels USING (doc_id) WHERE doc_id % 10 NOT IN (1, 2) GROUP BY 1",
+        "self_join_incremental": "SELECT a.n_name AS one, b.n_name AS other FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey WHERE a.n_nationkey % 5 > 0 AND b.n_nationkey % 5 > 0",
     }
     found |= {f"ex_parts_{how}": _EXAMPLE for how in ("recompute", "tuplewise", "batch", "overwrite", "serial")}
     for name, key in (("vlarge", "l_orderkey"), ("vsmall", "l_linenumber"), ("parts", "l_partkey")):

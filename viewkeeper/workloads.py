@@ -377,6 +377,81 @@ def rollup_incremental(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kept(ROLLUP, base, make(base, PERCENT, "mixed"), "batch")
 
 
+# The same engine on the other tables: rows in tenths 0 to 8 are there, tenth 1 goes and tenth 9 comes.
+
+TEXT_VIEWS: dict[str, tuple[str, str, ViewSpec]] = {
+    name: (table, ident, ViewSpec(name, (Branch(((table, "t"),), select),), group_keys=keys, aggs=aggs))
+    for name, table, ident, select, keys, aggs in (
+        ("docs_by_lang_source", "documents", "doc_id", ("t.lang", "t.source", "t.n_chars"), ("lang", "source"), (AggSpec("count", None, "n"), AggSpec("sum", "n_chars", "chars"))),
+        ("pages_by_host", "pages", "page_id", ("regexp_extract(t.url, '^https?://([^/#?]+)', 1) AS host",), ("host",), (AggSpec("count", None, "n"),)),
+        ("turns_by_role", "conversations", "conv_id", ("t.role", "length(t.text) AS size"), ("role",), (AggSpec("count", None, "n"), AggSpec("sum", "size", "chars"))),
+        ("events_by_k", "events", "event_id", ("cast(get_json_object(t.props, '$.k') as int) AS k", "cast(t.value as decimal(18,4)) AS value"), ("k",), (AggSpec("count", None, "n"), AggSpec("sum", "value", "total", "decimal(38,4)"))),
+        ("vectors_by_label", "embeddings", "vec_id", ("t.label", "size(t.embedding) AS width"), ("label",), (AggSpec("count", None, "n"), AggSpec("max", "width", "width"))),
+    )
+}
+
+
+def _text_view(name: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        table, ident, spec = TEXT_VIEWS[name]
+        rows = t.scan(spark, sf_dir, table)
+        tenth = F.pmod(F.col(ident), F.lit(10))
+        old, gone, come = rows.where(tenth < 9), rows.where(tenth == 1), rows.where(tenth == 9)
+        change = signed_delta(spec, {}, {}, {table: bag.signed(gone, come, "dup")})
+        after = summary.maintain(spec, evaluate(spec, {table: old}), change, minmax="recompute_groups", base_rows=run_rows(spec, {table: rows.where(tenth != 1)}))
+        return public(spec, after)
+
+    return query
+
+
+LABELLED = ViewSpec(
+    "labelled",
+    (Branch((("documents", "d"), ("labels", "l")), ("d.source", "l.quality", "l.toxic"), ("d.doc_id = l.doc_id",)),),
+    group_keys=("source",),
+    aggs=(AggSpec("count", None, "n"), AggSpec("sum", "quality", "n_good"), AggSpec("sum", "toxic", "n_toxic")),
+)
+
+
+def label_rates_incremental(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A view over a join of which both sides lose rows."""
+    old = {n: t.scan(spark, sf_dir, n) for n in ("documents", "labels")}
+    gone = {"documents": old["documents"].where("doc_id % 10 = 1"), "labels": old["labels"].where("doc_id % 10 = 2")}
+    new = {"documents": old["documents"].where("doc_id % 10 <> 1"), "labels": old["labels"].where("doc_id % 10 <> 2")}
+    change = signed_delta(LABELLED, old, new, {n: bag.signed(d, None, "dup") for n, d in gone.items()})
+    return public(LABELLED, summary.maintain(LABELLED, evaluate(LABELLED, old), change))
+
+
+def self_join_incremental(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of nations of one region when nations go and come: one input twice."""
+    spec = ViewSpec("pairs", (Branch((("nation", "a"), ("nation", "b")), ("a.n_name AS one", "b.n_name AS other"), ("a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey",)),))
+    rows = t.scan(spark, sf_dir, "nation")
+    old, new = rows.where("n_nationkey % 5 < 4"), rows.where("n_nationkey % 5 > 0")
+    pair = delta_of(spec, {"nation": old}, {"nation": new}, {"nation": DeltaPair(rows.where("n_nationkey % 5 = 0"), rows.where("n_nationkey % 5 = 4"))})
+    return pair.apply_to(evaluate(spec, {"nation": old}))
+
+
+def query_cost(spark: SparkSession, sf_dir: str, m: int = 3) -> DataFrame:
+    """Seconds of four queries on either form of one bag: selection, projection, join and aggregation."""
+    from .plans.meter import Meter, run
+
+    forms = {"dup": t.lines_copies(spark, sf_dir, m), "cnt": t.lines_counted(spark, sf_dir, m)}
+    orders = t.scan(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey")
+    meter = Meter()
+    for form, view in forms.items():
+        held = orders.withColumn(DUP, F.lit(1).cast("long")) if form == "cnt" else orders
+        plans = {
+            "select": bag.select(view, "l_quantity < 10"),
+            "project": bag.project(view, ["l_orderkey"], form),
+            "join": bag.join(view, held, ["l_orderkey"], form),
+            "aggregate": bag.aggregate(view, ["l_partkey"], [("sum", "l_quantity", "q")], form),
+        }
+        for name, plan in plans.items():
+            with meter.phase(f"{form}:{name}"):
+                run(plan)
+    rows = [(*k.split(":"), s) for k, s in meter.seconds.items()]
+    return spark.createDataFrame(rows, "form string, query string, seconds double")
+
+
 # A graph of views.
 
 
@@ -460,9 +535,13 @@ def queries() -> dict[str, Query]:
         "agg_global_emptied": global_emptied,
         "agg_having_incremental": having_incremental,
         "agg_rollup_incremental": rollup_incremental,
+        "view_label_rates_incremental": label_rates_incremental,
+        "self_join_incremental": self_join_incremental,
+        "query_cost": query_cost,
         "sensitivity_table": sensitivity_table,
         "cost_constants": cost_constants,
     }
+    found |= {f"view_{name}_incremental": _text_view(name) for name in TEXT_VIEWS}
     found |= {f"ex_parts_{how}": _example_query(how) for how in (*AGGREGATE_HOWS, "serial")}
     for name, spec in (("vlarge", V_LARGE), ("vsmall", V_SMALL), ("parts", PARTS)):
         found |= {f"{name}_{how}": _aggregate_query(spec, how) for how in AGGREGATE_HOWS}
