@@ -115,6 +115,38 @@ def test_plan_shapes(spark, sf):
     assert any("o_orderdate" in f for f in meter.pushed_filters(t.scan(spark, sf, "orders").where("o_orderdate >= TIMESTAMP_NTZ'1998-01-01'")))
 
 
+@pytest.mark.parametrize("kind", ["csv", "json", "orc", "parquet"])
+def test_formats_round_trip(spark, tmp_path, kind):
+    from viewkeeper.sources import sinks
+
+    old = frame(spark, [(1, "a"), (2, "b")])
+    sinks.append(old, str(tmp_path / kind), kind)
+    sinks.append(old.limit(1), str(tmp_path / kind), kind)
+    assert sum(rows(t.read(spark, kind, str(tmp_path / kind), "k int, v string")).values()) == 3
+    with pytest.raises(ValueError):
+        t.read(spark, "nothing")
+
+
+def test_sinks(spark, tmp_path):
+    from viewkeeper.sources import sinks
+
+    path = str(tmp_path / "parts")
+    sinks.append(frame(spark, [(1, "a"), (2, "b")]), path, by=["v"])
+    sinks.overwrite_partitions(frame(spark, [(9, "b")]), path, ["v"])
+    assert rows(spark.read.parquet(path).select("k", "v")) == {(1, "a"): 1, (9, "b"): 1}
+    sinks.bucketed(frame(spark, [(1, "a"), (1, "b")]), "vk_sink", ["k"], 2, str(tmp_path / "buckets"))
+    spark.conf.set("spark.sql.sources.bucketing.autoBucketedScan.enabled", "false")
+    assert meter.exchanges(spark.table("vk_sink").groupBy("k").count()) == 0
+    spark.conf.unset("spark.sql.sources.bucketing.autoBucketedScan.enabled")
+    spark.sql("DROP TABLE vk_sink")
+
+
+def test_versions_are_described(spark, store):
+    store.create("b", frame(spark, [(i, "a") for i in range(50)]), ["k"], slices=4)
+    got = store.describe("b").collect()
+    assert sum(r["n_rows"] for r in got) == 50 and all(r["n_bytes"] > 0 for r in got)
+
+
 # Graphs.
 
 

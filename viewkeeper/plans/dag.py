@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from collections.abc import Mapping
+from collections.abc import Callable, Mapping
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -60,12 +61,22 @@ def seen(spec: ViewSpec, stored: DataFrame) -> DataFrame:
     return public(spec, stored) if spec.aggregated else stored
 
 
-def initialise(graph: ViewGraph, sources: Mapping[str, DataFrame]) -> dict[str, DataFrame]:
+#: Writes a named intermediate table and reads it again, so that several readers share one computation.
+Cut = Callable[[str, DataFrame], DataFrame]
+
+
+def _uncut(name: str, df: DataFrame) -> DataFrame:
+    return df
+
+
+def initialise(graph: ViewGraph, sources: Mapping[str, DataFrame], cut: Cut = _uncut) -> dict[str, DataFrame]:
     """The stored form of every view, from the sources."""
     state: dict[str, DataFrame] = {}
     visible = dict(sources)
     for n in graph.order():
         state[n] = evaluate(graph.specs[n], visible)
+        if graph.parents(n):
+            state[n] = cut(n, state[n])
         visible[n] = seen(graph.specs[n], state[n])
     return state
 
@@ -75,11 +86,13 @@ recompute_all = initialise
 
 
 def refresh(
-    graph: ViewGraph, sources: Mapping[str, DataFrame], state: Mapping[str, DataFrame], deltas: Mapping[str, DeltaPair], how: str = "batch", minmax: str = "recompute_groups"
+    graph: ViewGraph, sources: Mapping[str, DataFrame], state: Mapping[str, DataFrame], deltas: Mapping[str, DeltaPair], how: str = "batch", minmax: str = "recompute_groups", cut: Cut = _uncut
 ) -> tuple[dict[str, DataFrame], dict[str, DeltaPair]]:
     """New stored forms, and the change of what readers see, of every view. sources are in their old state.
 
-    A view that others read is kept by "batch", which yields the change of its rows; `how` is for the others."""
+    A view that others read is kept by "batch", which yields the change of its rows; `how` is for the others. cut is applied to
+    every change that is read more than once."""
+    both = lambda n, d: DeltaPair(cut(n, d.deletes), cut(n, d.inserts), d.form)
     old, new, changes = dict(sources), dict(sources), {n: with_net(d) for n, d in deltas.items()}
     for n, d in deltas.items():
         if n in sources:
@@ -93,16 +106,17 @@ def refresh(
             after[n], new[n] = state[n], old[n]
             continue
         if not spec.aggregated:
-            pair = delta_of(spec, old, new, {i: d for i, d in given.items()} | {i: d for i, d in deltas.items()})
+            pair = both(n, delta_of(spec, old, new, given | dict(deltas)))
             after[n] = pair.to("cnt").apply_to(state[n]) if spec.form == "cnt" else pair.apply_to(state[n])
         else:
             rows = signed_delta(spec, old, new, changes)
             extreme = any(a.fn in EXTREMA for a in spec.aggs)
             if extreme:
                 after[n] = summary.maintain(spec, state[n], rows, minmax=minmax, base_rows=run_rows(spec, new))
-                pair = summary.diff_versions(old[n], seen(spec, after[n]))
+                after[n] = cut(n, after[n])
+                pair = both(n, summary.diff_versions(old[n], seen(spec, after[n])))
             elif graph.parents(n) or how == "batch":
-                stored = summary.batch_deltas(spec, state[n], summary.summary_delta(spec, rows))
+                stored = both(n, summary.batch_deltas(spec, state[n], cut(n, summary.summary_delta(spec, rows))))
                 after[n] = summary.install_batch(spec, state[n], stored)
                 pair = DeltaPair(seen(spec, stored.deletes), seen(spec, stored.inserts))
             else:
@@ -122,14 +136,13 @@ def with_net(pair: DeltaPair) -> DataFrame:
 def stored_refresh(graph: ViewGraph, store, sources: Mapping[str, DataFrame], deltas: Mapping[str, DeltaPair], how: str = "batch", epoch: int | None = None) -> dict:
     """Refresh views kept in a store, level by level, and commit all of them to readers at once: reports by view."""
     state = {n: store.read(n) for n in graph.specs}
-    after, _ = refresh(graph, sources, state, deltas, how)
+    after, _ = refresh(graph, sources, state, deltas, how, cut=store.staged)
     reports = {}
     for level in graph.levels():
-        for n in level:
-            if epoch is not None and store.manifest(n).epoch >= epoch:
-                continue
-            if after[n] is not state[n]:
-                reports[n] = store.replace(n, after[n], epoch=epoch)
+        due = [n for n in level if after[n] is not state[n] and (epoch is None or store.manifest(n).epoch < epoch)]
+        if due:
+            with ThreadPoolExecutor(min(4, len(due))) as pool:  # views of a level do not read each other
+                reports |= zip(due, pool.map(lambda n: store.replace(n, after[n], epoch=epoch), due), strict=True)
     store.commit_graph({n: store.versions(n)[-1] for n in graph.specs})
     return reports
 

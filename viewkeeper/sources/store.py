@@ -280,6 +280,12 @@ class Store:
 
     # Housekeeping.
 
+    def describe(self, name: str, version: int | None = None) -> DataFrame:
+        """The slices of a version: slice, folder, n_rows, n_bytes."""
+        m = self.manifest(name, version)
+        rows = [(i, f, m.rows.get(i, 0), m.bytes.get(i, 0)) for i, f in sorted(m.files.items())]
+        return self.spark.createDataFrame(rows, "slice string, folder string, n_rows long, n_bytes long")
+
     def storage_cost(self, name: str, version: int | None = None) -> dict[str, int]:
         """Bytes and rows from the manifest alone."""
         m = self.manifest(name, version)

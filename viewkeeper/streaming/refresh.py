@@ -78,6 +78,32 @@ def dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _drained(spark, sf_dir, twice, "append")
 
 
+def pairs_within_a_day(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two streams joined: events of odd number that follow one of even number of the same user within a day."""
+
+    def shape(s: DataFrame) -> DataFrame:
+        a = s.where("event_id % 2 = 0").select(F.col("event_id").alias("first_id"), "user_id", F.col("ts").alias("t")).withWatermark("t", "2 days")
+        b = s.where("event_id % 2 = 1").select(F.col("event_id").alias("then_id"), F.col("user_id").alias("u"), F.col("ts").alias("w")).withWatermark("w", "2 days")
+        return a.join(b, F.expr("user_id = u AND w >= t AND w <= t + interval 1 day")).select("first_id", "then_id")
+
+    return _drained(spark, sf_dir, shape, "append")
+
+
+def running_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A state of the user's own: events by user so far, told when they change."""
+    from collections.abc import Iterator
+
+    import pandas as pd
+
+    def count(key, batches, state) -> Iterator[pd.DataFrame]:
+        n = (state.get[0] if state.exists else 0) + sum(len(b) for b in batches)
+        state.update((n,))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
+
+    shape = lambda s: s.groupBy("user_id").applyInPandasWithState(count, "user_id long, n long", "n long", "update", "NoTimeout")
+    return _drained(spark, sf_dir, shape, "update").groupBy("user_id").agg(F.max("n").alias("n"))
+
+
 def late_as_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The view by type and day when a third of the events come after all others: late rows change it like any delta."""
     from ..plans.summary import maintain
@@ -91,13 +117,10 @@ def late_as_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def refreshed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The stored view after the events table has come as a stream."""
-    import tempfile
-    import uuid
-
     from ..sources.tables import scan
+    from ..sources.workspace import new_path
 
-    shared = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="viewkeeper-")
-    root = f"{shared.rstrip('/')}/stream-{uuid.uuid4().hex[:10]}"
+    root = new_path(spark, "stream")
     events = scan(spark, sf_dir, "events")
     store = Store(spark, f"{root}/views")
     store.create(EVENTS_BY_TYPE.name, evaluate(EVENTS_BY_TYPE, {"events": events.limit(0)}), EVENTS_BY_TYPE.group_keys, slices=4)
@@ -111,7 +134,7 @@ def _plain(df: DataFrame) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"stream_refresh_events": refreshed, "stream_late_as_delta": late_as_delta, "stream_tumbling": tumbling, "stream_sliding": sliding, "stream_session": session, "stream_dedup": dedup}
+    return {"stream_refresh_events": refreshed, "stream_late_as_delta": late_as_delta, "stream_tumbling": tumbling, "stream_sliding": sliding, "stream_session": session, "stream_dedup": dedup, "stream_join": pairs_within_a_day, "stream_state": running_counts}
 
 
 _BY_TYPE = "SELECT event_type, date_trunc('day', ts)::TIMESTAMP AS day, count(*) AS n, sum(value::DECIMAL(18,4))::DECIMAL(38,4) AS total FROM events GROUP BY ALL"
@@ -125,4 +148,6 @@ def oracle_sql() -> dict[str, str]:
         "stream_sliding": "SELECT date_trunc('day', ts)::TIMESTAMP - INTERVAL 1 DAY * range AS from_ts, date_trunc('day', ts)::TIMESTAMP - INTERVAL 1 DAY * range + INTERVAL 2 DAY AS to_ts, event_type, count(*) AS n FROM events, range(2) GROUP BY ALL",
         "stream_session": "WITH p AS (SELECT *, coalesce((ts - lag(ts) OVER w > INTERVAL 1 DAY)::INT, 1) AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM p) SELECT user_id, min(ts) AS from_ts, count(*) AS n FROM s GROUP BY user_id, s",
         "stream_dedup": "SELECT event_id FROM events",
+        "stream_join": "SELECT a.event_id AS first_id, b.event_id AS then_id FROM events a JOIN events b ON a.event_id % 2 = 0 AND b.event_id % 2 = 1 AND a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 DAY",
+        "stream_state": "SELECT user_id, count(*) AS n FROM events GROUP BY 1",
     }

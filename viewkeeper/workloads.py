@@ -17,6 +17,7 @@ from .plans.dag import ViewGraph, initialise, refresh, seen
 from .plans.delta import DeltaPair, counted_delta, make, partial_copies, replicate
 from .plans.spec import AggSpec, Branch, ViewSpec, evaluate, public, run_rows
 from .sources import tables as t
+from .sources.workspace import written
 
 Query = Callable[[SparkSession, str], DataFrame]
 PERCENT = 5
@@ -470,9 +471,10 @@ def revenue_graph() -> ViewGraph:
 def _graph_level(name: str) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         graph = revenue_graph()
+        cut = lambda n, df: written(df, f"graph-{n}")
         sources = {n: t.scan(spark, sf_dir, n) for n in ("orders", "customer", "nation")} | {"lineitem": t.lines_raw(spark, sf_dir)}
         deltas = {"lineitem": make(sources["lineitem"], PERCENT, "mixed"), "orders": DeltaPair(t.order_deletes(spark, sf_dir, 1), sources["orders"].limit(0))}
-        after, _ = refresh(graph, sources, initialise(graph, sources), deltas)
+        after, _ = refresh(graph, sources, initialise(graph, sources, cut), deltas, cut=cut)
         return seen(graph.specs[name], after[name])
 
     return query
