@@ -58,6 +58,14 @@ def test_language_pools_every_byte(docs):
     assert np.allclose(small.read([text])[0], small.read([text])[0])
 
 
+def test_every_byte_has_a_label(docs):
+    model, langs = langid.fit(docs)
+    text = "Der Küchen the\tand  " + "x" * 60
+    labels = langid.label_bytes(model, langs, text)
+    assert [i for i, _ in labels] == [i for i, b in enumerate(text.encode()) if not bytes([b]).isspace()]
+    assert {lang for _, lang in labels} <= set(langs)
+
+
 def test_language_edges(edge, none, docs):
     model, langs = langid.fit(docs)
     rows = {r["doc_id"]: r for r in langid.predict(edge, model, langs).collect()}

@@ -204,6 +204,16 @@ class Reader:
         return out
 
 
+def label_bytes(model: ByteGru, langs: list[str], text: str) -> list[tuple[int, str]]:
+    """The language of every byte that is not white space: (place in the text's UTF-8 bytes, language)."""
+    out = []
+    for m in re.finditer(rb"[^\x20\x09-\x0D]+", text.encode()):
+        for i in range(m.start(), m.end(), PIECE):
+            piece = m.string[i : min(i + PIECE, m.end())]
+            out += [(i + j, langs[int(k)]) for j, k in enumerate(model.label(padded([piece]))[0].argmax(1))]
+    return out
+
+
 def third(doc_id: str = "doc_id") -> Column:
     return F.crc32(F.col(doc_id).cast("string").cast("binary")) % 3
 
