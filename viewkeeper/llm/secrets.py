@@ -29,7 +29,7 @@ BASE = ("assign", "access", "hex")
 
 @dataclass(frozen=True)
 class Rule:
-    """A pattern whose matches count if `passes` holds; it is tried only on texts that hold one of `needs`."""
+    """A pattern whose matches count if their `group` has `least` characters; it is tried only on texts that hold one of `needs`."""
 
     name: str
     version: int
@@ -113,7 +113,8 @@ def scan_new(docs: DataFrame, ledger_path: str, rules=RULES) -> DataFrame:
     todo.mapInArrow(run, LEDGER).write.mode("append").parquet(ledger_path)
     ours = spark.read.schema(LEDGER).parquet(ledger_path).select("blob", F.filter("found", lambda f: f["rule"].isin(*keys)).alias("found"))
     if ledger is not None:
-        ours = ours.groupBy("blob").agg(F.flatten(F.collect_list("found")).alias("found"))
+        # Distinct, as two scans at once may have appended the same findings.
+        ours = ours.groupBy("blob").agg(F.array_distinct(F.flatten(F.collect_list("found"))).alias("found"))
     return ours
 
 
