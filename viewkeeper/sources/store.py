@@ -237,7 +237,7 @@ class Store:
             after = summary.overwrite_merge(spec, self.read(spec.name), sd)
             computed = time.perf_counter() - began
             report = self.replace(spec.name, after, epoch=old.epoch if epoch is None else epoch)
-            report.compute_s = computed
+            report.compute_s, report.rows_read = computed, sum(old.rows.values())
             return report, None
         touched = self.slices_of(spec.name, sd)
         if plan == "auto":
