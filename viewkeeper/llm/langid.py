@@ -26,7 +26,9 @@ from .common import first_by_hash, text_of
 
 CONSIDERED, PER_LANG, PER_DOC = 8192, 192, 160
 HIDDEN, PIECE, EPOCHS, BATCH, RATE = 12, 24, 2, 192, 0.02
-MOST_WORDS = 1_000_000
+MOST_WORDS = 600_000
+#: Characters of texts that a task splits into words at a time.
+TOGETHER = 3_000_000
 LEAST_SCORE = 0.35
 _LETTER = re.compile(r"[^\W\d_]")
 _LONG = re.compile(rb"\S{%d}" % (PIECE + 1))
@@ -265,13 +267,19 @@ def predict(docs: DataFrame, model: ByteGru | None, langs: list[str]) -> DataFra
 
         reader = Reader(model) if model else None
         for batch in batches:
-            texts = batch.column(1).to_pylist()
-            live = [i for i, t in enumerate(texts) if reader and _LETTER.search(t)]
-            names, scores = ["und"] * len(texts), [0.0] * len(texts)
-            if live:
-                for i, row in zip(live, reader.read([texts[i] for i in live]), strict=True):
-                    best = int(row.argmax())
-                    names[i], scores[i] = langs[best], min(1.0, float(row[best]))
+            names, scores = ["und"] * batch.num_rows, [0.0] * batch.num_rows
+            held: list[tuple[int, str]] = []
+            size = 0
+            for i, text in enumerate(batch.column(1)):
+                text = text.as_py()
+                if reader and _LETTER.search(text):
+                    held.append((i, text))
+                    size += len(text)
+                if held and (size >= TOGETHER or i + 1 == batch.num_rows):
+                    for (j, _), row in zip(held, reader.read([t for _, t in held]), strict=True):
+                        best = int(row.argmax())
+                        names[j], scores[j] = langs[best], min(1.0, float(row[best]))
+                    held, size = [], 0
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(names, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("text"), F.coalesce(third() == 1, F.lit(False)).alias("held_out"))
