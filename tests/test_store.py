@@ -81,6 +81,33 @@ def test_layers_merge_on_read(spark, store, form):
     assert read() == want and store.manifest("b").layers == []
 
 
+@pytest.mark.parametrize("form", ["dup", "cnt"])
+def test_installs_after_layers_keep_them(spark, store, form):
+    start = frame(spark, [(k, "a") for k in range(40)])
+    store.create("b", bag.to_counted(start) if form == "cnt" else start, ["k"], slices=8)
+    store.install_layer("b", DeltaPair(frame(spark, [(k, "a") for k in range(10)]), frame(spark, [(k, "b") for k in range(40, 60)])))
+    want = Counter({(k, "a"): 1 for k in range(10, 40)} | {(k, "b"): 1 for k in range(40, 60)})
+    read = lambda: rows(bag.in_form(store.read("b"), "dup"))
+    how = "setwise" if form == "cnt" else "ranked"
+    delta = lambda data: bag.in_form(frame(spark, data), form)
+    none = delta([])
+    assert store.install("b", DeltaPair(none, none), how, plan="delta").slices_touched == 0 and read() == want
+    for gone, new in [((50, "b"), (50, "c")), ((11, "a"), (11, "c"))]:
+        report = store.install("b", DeltaPair(delta([gone]), delta([new])), how)
+        want = want - Counter([gone]) + Counter([new])
+        assert report.plan == "delta" and report.slices_touched == 1 and read() == want
+    store.install_layer("b", DeltaPair(frame(spark, [(50, "c")]), frame(spark, [(51, "d")])))
+    want = want - Counter([(50, "c")]) + Counter([(51, "d")])
+    assert read() == want
+    store.install("b", DeltaPair(delta([(51, "d")]), none), how)
+    want = want - Counter([(51, "d")])
+    assert read() == want
+    store.vacuum("b", keep=1)
+    assert read() == want
+    store.install("b", DeltaPair(none, delta([(99, "e")])), how, plan="scan")
+    assert read() == want + Counter([(99, "e")]) and store.manifest("b").layers == []
+
+
 @pytest.mark.parametrize("how", ["batch", "tuplewise", "overwrite"])
 @pytest.mark.parametrize("layout", ["sliced", "bucketed"])
 def test_stored_aggregates(spark, sf, store, how, layout):

@@ -45,6 +45,7 @@ class Manifest:
     rows: dict[str, int] = field(default_factory=dict)
     bytes: dict[str, int] = field(default_factory=dict)
     layers: list[str] = field(default_factory=list)
+    merged: dict[str, int] = field(default_factory=dict)  # slice -> how many of the layers, from the first, its file holds already
     epoch: int = -1
     table: str | None = None
 
@@ -170,13 +171,19 @@ class Store:
             return self.spark.table(m.table)
         wanted = [f for i, f in sorted(m.files.items()) if slices is None or int(i) in set(slices)]
         rows = self.spark.read.schema(schema).parquet(*wanted) if wanted else self.spark.createDataFrame([], schema)
-        if not m.layers:
+        due: dict[tuple[int, ...], list[str]] = {}
+        for n, folder in enumerate(m.layers):
+            ids = tuple(i for i in range(m.slices) if m.merged.get(str(i), 0) <= n and (slices is None or i in set(slices)))
+            if ids:
+                due.setdefault(ids, []).append(folder)
+        if not due:
             return rows
-        layers = self.spark.read.schema(T.StructType([*[f for f in schema if f.name != DUP], T.StructField(SGN, T.LongType())])).parquet(*m.layers)
-        if slices is not None:
-            layers = layers.where(slice_of(m.key, m.slices).isin(*slices))
         form = "cnt" if DUP in rows.columns else "dup"
-        merged = net(signed(None, rows, form).unionByName(layers)).where(F.col(SGN) > 0).withColumnRenamed(SGN, DUP)
+        every = signed(None, rows, form)
+        for ids, folders in due.items():
+            layers = self.spark.read.schema(T.StructType([*[f for f in schema if f.name != DUP], T.StructField(SGN, T.LongType())])).parquet(*folders)
+            every = every.unionByName(layers if len(ids) == m.slices else layers.where(slice_of(m.key, m.slices).isin(*ids)))
+        merged = net(every).where(F.col(SGN) > 0).withColumnRenamed(SGN, DUP)
         return (merged if form == "cnt" else to_copies(merged)).select(*rows.columns)
 
     def slices_of(self, name: str, *deltas: DataFrame) -> list[int]:
@@ -215,6 +222,12 @@ class Store:
         began = time.perf_counter()
         kept = {i for i in old.files if int(i) not in set(own)}
         m = Manifest(old.version + 1, old.schema, old.kind, old.slices, old.key, epoch=old.epoch if epoch is None else epoch)
+        # The slices that stay as they are keep their layers; the others were read with theirs merged in.
+        m.merged = {str(i): len(old.layers) if i in set(own) else old.merged.get(str(i), 0) for i in range(old.slices)} if old.layers else {}
+        if old.layers and min(m.merged.values()) < len(old.layers):
+            m.layers = old.layers
+        else:
+            m.merged = {}
         if own:
             self._put(name, m.version, after, m)
         written, size = sum(m.rows.values()), sum(m.bytes.values())
