@@ -207,6 +207,17 @@ def test_page_without_article():
     assert htmltext.extract(PAGE) == f"A & B\n{one}\n{one}\nx y\nz"
 
 
+def test_names_alone_take_nothing_out():
+    one = " ".join(LONG.split())
+    body = f'<h1>A</h1><p>{LONG}</p><h2 id="related-work">Related work</h2><p class="reader-note">{LONG}</p><section id="cookies"><h2>Cookies</h2><p>{LONG}</p></section>'
+    want = f"A\n{one}\nRelated work\n{one}\nCookies\n{one}"
+    links = '<div class="related"><h3>Related</h3><ul><li><a href="/1">One thing</a><li><a href="/2">Other thing</a></ul></div>'
+    advert = '<div class="ad">Buy <a href="/b">now</a></div>'
+    for page in (f"<article>{body}{advert}{links}</article>", f'<div class="content ad-free">{body}{advert}</div>{links}', f'<div id="reader">{body}{links}</div><div class="ad">Buy</div>'):
+        assert htmltext.extract(f"<body><nav>Menu</nav>{page}<footer>Foot</footer></body>") == want
+    assert htmltext.extract(f'<body><div class="content ad-free">{LONG}</div><div class="share">Share</div></body>') == one
+
+
 @pytest.mark.parametrize("page", ["", "plain", "<", "<p", "<!-- open", "</p></div>", "<script>x", "<p>a<br>b", "<div " + "a" * 100_000, "<div>" * 20_000 + "deep", "<a href='>'>x</a>"])
 def test_broken_pages(page):
     assert isinstance(htmltext.extract(page), str)

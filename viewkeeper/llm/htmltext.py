@@ -8,8 +8,13 @@ body is the threshold; from the body down, the first node at or above it leads t
 largest sum, which is the main text. Where that lies inside an article or main element, the whole of that
 element is taken, so that headings beside the paragraphs stay.
 
-Parts that a page names as something else (menus, footers, forms, adverts, comments and so on, by tag or
-by a word of class or id) are cut off before densities are computed, unless they hold the article.
+Parts that are something else by their tag (menus, footers, forms and so on) are cut off before densities are
+computed, unless they hold the article. A name (a word of class, id or role that tells of adverts, comments and so on)
+decides nothing by itself: densities count every named part, and one inside the main text is left out only if it is low in
+density too, that is, mostly links, or of lower density than the main text and without a paragraph or heading; or if it is without
+these and the main text holds an article element with text, beside which it stands.
+Headings, paragraphs and what is in them, the part with the largest density sum, and (but for parts beside an article element)
+the one with the largest density always stay.
 
 Defined cases: null html counts as the empty page and gives the empty text; pages are read whole, in time
 in proportion to their length; broken markup never fails (open elements end with the page, stray end tags
@@ -54,13 +59,14 @@ NOT_ARTICLE = frozenset(
 P_ENDED = ({"p"}, frozenset({"article", "main", "td", "th", "table", "button", "div", "section"}))
 HEADERS = frozenset({"header"})
 HOLDERS = frozenset({"article", "main"})
+PROSE = frozenset("p h1 h2 h3 h4 h5 h6".split())
 _TAG = re.compile(r"<!--(?:.*?-->|.*\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:=\s*\"[^\"]*\"|=\s*'[^']*'|[^>])*+)>|<[!?/][^>]*>", re.S)
 _NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _LETTERS = re.compile(r"[a-z]+")
 
 
 class Node:
-    __slots__ = ("tag", "names", "parts", "parent", "chars", "tags", "link_chars", "link_tags", "density", "total", "holds")
+    __slots__ = ("tag", "names", "parts", "parent", "chars", "tags", "link_chars", "link_tags", "density", "total", "holds", "named")
 
     def __init__(self, tag: str, names: str, parent: Node | None):
         self.tag, self.names, self.parent = tag, names, parent
@@ -68,6 +74,7 @@ class Node:
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
         self.holds = tag in HOLDERS
+        self.named = bool(names) and not NOT_ARTICLE.isdisjoint(_LETTERS.findall(names))
 
 
 def tree(page: str) -> Node:
@@ -147,7 +154,7 @@ def in_post_order(root: Node) -> list[Node]:
 
 
 def cut(root: Node) -> None:
-    """Take out what is not text, and what names itself as something beside the article."""
+    """Take out what is not text by its tag."""
     order = in_post_order(root)
     for node in order:
         if node.holds and node.parent is not None:
@@ -159,9 +166,8 @@ def cut(root: Node) -> None:
     for node in order:
         if node.parent is None or node.holds:
             continue
-        named = node.names and not NOT_ARTICLE.isdisjoint(_LETTERS.findall(node.names))
         site_header = node.tag in HEADERS and id(node) not in inside
-        if node.tag in NOT_TEXT or named or site_header:
+        if node.tag in NOT_TEXT or site_header:
             node.parts, node.tag = [], ""
 
 
@@ -208,6 +214,31 @@ def main_node(root: Node) -> Node:
     return node or chosen
 
 
+def leave_out(main: Node) -> None:
+    """Empty the parts of the measured main text that are named as something else and low in density."""
+    order = in_post_order(main)
+    prose: set[int] = set()
+    for node in order:
+        if node is not main and (node.tag in PROSE or id(node) in prose):
+            prose.add(id(node.parent))
+    beside = main.tag not in HOLDERS and any(n.chars for n in order if n.tag in HOLDERS)
+    stay = {id(main)}
+    for node in [max(reversed(order), key=lambda n: n.total)] + ([] if beside else [max(reversed(order), key=lambda n: n.density)]):
+        while id(node) not in stay:
+            stay.add(id(node))
+            node = node.parent
+    within: set[int] = set()  # headings, paragraphs and what is in them
+    held: set[int] = set()
+    for node in reversed(order):
+        if node.tag in HOLDERS or node is not main and id(node.parent) in held:
+            held.add(id(node))
+        if node is not main and id(node.parent) in within or node.tag in PROSE:
+            within.add(id(node))
+        elif node.named and not node.holds and id(node) not in stay:
+            if 2 * node.link_chars > node.chars or id(node) not in prose and (node.density < main.density or beside and id(node) not in held):
+                node.parts, node.tag = [], ""
+
+
 def text_of_node(node: Node) -> str:
     """Blocks in page order; white space inside a block is one space."""
     blocks: list[list[str]] = [[]]
@@ -232,7 +263,9 @@ def text_of_node(node: Node) -> str:
 def extract(page: str) -> str:
     root = tree(page)
     cut(root)
-    return text_of_node(main_node(root))
+    main = main_node(root)
+    leave_out(main)
+    return text_of_node(main)
 
 
 def main_texts(pages: DataFrame) -> DataFrame:
