@@ -45,3 +45,10 @@ def test_contract(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries()) and set(QUERIES) <= set(entry.queries())
     df = entry.entry(spark)
     assert df.columns == ["l_orderkey", "revenue", "n_lines"] and df.count() == 1610
+
+
+def test_whole_tables_are_read(spark, sf, duck):
+    size = lambda t: duck.execute(f"SELECT count(*) FROM {t}").fetchone()[0]
+    assert QUERIES["fn_math_whole"](spark, sf).count() == size("lineitem")
+    assert QUERIES["join_range_events_whole"](spark, sf).select("event_id").distinct().count() == size("events")
+    assert sum(r["n"] for r in QUERIES["join_left_right_whole"](spark, sf).collect()) == size("orders SEMI JOIN customer ON o_custkey = c_custkey")
