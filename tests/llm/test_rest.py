@@ -150,6 +150,27 @@ def test_pivots_stop_the_search_early():
         assert sorted(best[p]) == sorted((-int(s), i) for i, s in enumerate(scores) if i != p)[:20]
 
 
+def test_outlier_pivot_loses_no_neighbour():
+    import numpy as np
+
+    r = np.random.default_rng(4)
+    v = np.floor(r.normal(size=(1500, 8)) * 22)
+    v[-1] = 0
+    v[-1, 0] = 1_000_000_033
+    away = np.sqrt(((v[:, None] - v[[-1, 0]][None]) ** 2).sum(2))
+    c = {"id": np.arange(1500), "v": v, "square": (v * v).sum(1), "away": away}
+    q = {k: a[:60] for k, a in c.items()}
+    exact = v.astype(int)
+    bound = topk.upper_bounds(q, c)
+    scores = exact[:60] @ exact.T
+    assert (bound >= scores)[~np.eye(60, 1500, dtype=bool)].all()
+    best = {p: [] for p in range(60)}
+    for p, i, s in topk.search_block(q, c)[0]:
+        best[p].append((-int(s), int(i)))
+    for p in range(60):
+        assert sorted(best[p]) == sorted((-int(s), i) for i, s in enumerate(scores[p]) if i != p)[:20]
+
+
 def test_top_k_edges(spark):
     inf, nan = float("inf"), float("nan")
     rows = [(0, [1.0, 2.0]), (0, [1.0, 2.0]), (1, None), (2, [None, 1.0]), (3, [nan, 1.0]), (4, [inf, 1.0]), (5, []), (6, [3.0]), (20, [1e14, 1e14]), (None, [1.0, 1.0])]

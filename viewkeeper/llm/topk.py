@@ -107,19 +107,21 @@ TILE = 1024
 def upper_bounds(q, c):
     """For each query and candidate a number that their inner product does not exceed; -inf for a query's own id.
 
-    In single precision, with more slack than its rounding errors."""
+    In single precision, with more slack than its rounding errors: that of a pivot's distances grows with them, so a
+    distance counts as an interval, and what is between two intervals is a lower bound of their difference."""
     import numpy as np
 
     f = np.float32
-    qa, ca = q["away"].T.astype(f), c["away"].T.astype(f)
+    (q_low, q_high), (c_low, c_high) = ([(x["away"].T * (1 + e)).astype(f) for e in (-(2**-21), 2**-21)] for x in (q, c))
     out = np.empty((len(q["id"]), len(c["id"])), f)
     for at in range(0, out.shape[1], TILE):
         some = slice(at, min(at + TILE, out.shape[1]))
         apart = np.zeros((out.shape[0], some.stop - at), f)
         step = np.empty_like(apart)
-        for a, b in zip(qa, ca, strict=True):
-            np.subtract(a[:, None], b[None, some], out=step)
-            np.abs(step, out=step)
+        for a_low, a_high, b_low, b_high in zip(q_low, q_high, c_low, c_high, strict=True):
+            np.subtract(a_low[:, None], b_high[None, some], out=step)
+            np.maximum(apart, step, out=apart)
+            np.subtract(b_low[None, some], a_high[:, None], out=step)
             np.maximum(apart, step, out=apart)
         both = (q["square"][:, None] + c["square"][None, some]).astype(f)
         out[:, some] = (both - np.square(apart)) / 2 + 1e-5 * both + 1
