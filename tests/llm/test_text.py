@@ -195,6 +195,31 @@ def test_pages_give_their_article(spark, sf):
         assert r["text"] == article(html[r["page_id"]]) and r["n_chars"] == len(r["text"])
 
 
+def without(page, tags, names):
+    """The page with its article elements as plain divs, and without class names."""
+    page = re.sub(r"<(/?)article\b", r"<\1div", page) if tags else page
+    return re.sub(r' class="[^"]*"', "", page) if names else page
+
+
+@pytest.mark.parametrize("tags, names, least", [(True, False, 1.0), (False, True, 0.9), (True, True, 0.9)])
+def test_density_finds_the_article_without_tag_or_names(spark, sf, tags, names, least):
+    pages = [r["html"] for r in spark.read.parquet(f"{sf}/pages.parquet").collect()]
+    assert sum(htmltext.extract(without(p, tags, names)) == article(p) for p in pages) >= least * len(pages)
+
+
+def test_densest_subtree_wins_over_an_article_element():
+    one = " ".join(LONG.split())
+    teaser = "<article><h2>Teaser</h2><p>Short.</p></article>"
+    page = f"<body>{teaser}<section><h1>Long</h1><div><p>{LONG}</p><p>{LONG}</p><p>{LONG}</p></div></section>{teaser}</body>"
+    assert htmltext.extract(page) == f"Long\n{one}\n{one}\n{one}"
+
+
+def test_marks_of_text_are_no_tags():
+    root = htmltext.tree(f"<div><h1>A</h1><p><b>{LONG}<br><i>x</i></b></p></div>")
+    htmltext.measure(root)
+    assert htmltext.main_node(root).tag == "div" and htmltext.extract(f"<div><h1>A</h1><p><b>{LONG}<br></b></p></div>").startswith("A\nSome")
+
+
 LONG = "Some long and plain sentence of the main text, with commas, that goes on. " * 6
 PAGE = f"""<html><head><title>T</title><style>p{{}}</style></head><body><header><a href=/>Home</a></header>
 <div class="cookie-notice">We use cookies <button>OK</button></div><nav><ul><li><a>One</a><li><a>Two</a></ul></nav>
@@ -227,6 +252,8 @@ def test_pages_edges(spark):
     df = spark.createDataFrame([(1, "u", None), (2, None, ""), (3, "u", "<p>x"), (3, "u", "<p>x")], "page_id long, url string, html string")
     assert sorted((r["page_id"], r["text"]) for r in htmltext.main_texts(df).collect()) == [(1, ""), (2, ""), (3, "x"), (3, "x")]
     assert htmltext.main_texts(df.limit(0)).collect() == []
+    clash = df.withColumns({c: F.lit(7) for c in ("text", "n_chars")})
+    assert sorted((r["page_id"], r["text"]) for r in htmltext.main_texts(clash).collect()) == [(1, ""), (2, ""), (3, "x"), (3, "x")]
 
 
 @pytest.mark.parametrize("page", ['<a "' * 200_000, "<b " * 200_000, "<div>" * 50_000 + "</p>" * 50_000, "<b>" * 20_000 + "<p>x" * 20_000, "<a href='" * 100_000 + ">", "a < b <3 " * 50_000])

@@ -2,17 +2,18 @@
 
 A page becomes a tree. For every node the density is its characters per tag, adjusted by its links: with C
 characters, T tags, c characters and t tags of links, and c/C of the whole body,
-density = C/T * log_base(C/c * T/t), base = ln(C/(C-c) * c + body's c/C * C + e). The sum over a node's
-children is its density sum. The lowest density on the path from the node with the largest sum up to the
-body is the threshold; from the body down, the first node at or above it leads to the subtree with the
-largest sum, which is the main text. Where that lies inside an article or main element, the whole of that
-element is taken, so that headings beside the paragraphs stay.
+density = C/T * log_base(C/c * T/t), base = ln(C/(C-c) * c + body's c/C * C + e) + e - 1, which is e without links. Elements
+that only mark a run of text (INLINE) are no tags here. The sum over a node's child blocks is its density sum. The lowest
+density on the path from the node with the largest sum up to the body is the threshold; from the body down, the first
+node at or above it leads to the subtree with the largest sum, which is the main text. Nothing else chooses: no tag and no name
+is looked for. Headings that stand right before the chosen subtree, or before a part that holds it, are put before its text.
 
 Parts that are something else by their tag (menus, footers, forms and so on) are cut off before densities are
-computed, unless they hold the article. A name (a word of class, id or role that tells of adverts, comments and so on)
-decides nothing by itself: densities count every named part, and one inside the main text is left out only if it is low in
-density too, that is, mostly links, or of lower density than the main text and without a paragraph or heading; or if it is without
-these and the main text holds an article element with text, beside which it stands.
+computed, unless they hold an article or main element. A name (a word of class, id or role that tells of adverts, comments and
+so on) decides nothing by itself: a named part without a paragraph or heading has NAMED_SHARE of its density in the sum of its
+parent, and one inside the main text is left out only if it is low in density too, that is, mostly links, or of lower density than
+the main text and without a paragraph or heading; or if it is without these and the main text holds an article element with text,
+beside which it stands.
 Headings, paragraphs and what is in them, the part with the largest density sum, and (but for parts beside an article element)
 the one with the largest density always stay.
 
@@ -59,20 +60,26 @@ NOT_ARTICLE = frozenset(
 P_ENDED = ({"p"}, frozenset({"article", "main", "td", "th", "table", "button", "div", "section"}))
 HEADERS = frozenset({"header"})
 HOLDERS = frozenset({"article", "main"})
-PROSE = frozenset("p h1 h2 h3 h4 h5 h6".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+PROSE = HEADINGS | {"p"}
+#: Elements that only mark a run of text: they are no tags of their own to a density.
+INLINE = frozenset("abbr acronym b bdi bdo big br cite code data del dfn em font i ins kbd mark q s samp small span strike strong sub sup time tt u var wbr".split())
+#: What is left of the density of a part whose name tells of adverts, comments and so on, unless it holds a paragraph or heading.
+NAMED_SHARE = 0.25
 _TAG = re.compile(r"<!--(?:.*?-->|.*\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:=\s*\"[^\"]*\"|=\s*'[^']*'|[^>])*+)>|<[!?/][^>]*>", re.S)
 _NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _LETTERS = re.compile(r"[a-z]+")
 
 
 class Node:
-    __slots__ = ("tag", "names", "parts", "parent", "chars", "tags", "link_chars", "link_tags", "density", "total", "holds", "named")
+    __slots__ = ("tag", "names", "parts", "parent", "chars", "tags", "link_chars", "link_tags", "density", "total", "holds", "named", "prose")
 
     def __init__(self, tag: str, names: str, parent: Node | None):
         self.tag, self.names, self.parent = tag, names, parent
         self.parts: list[Node | str] = []
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
+        self.prose = False
         self.holds = tag in HOLDERS
         self.named = bool(names) and not NOT_ARTICLE.isdisjoint(_LETTERS.findall(names))
 
@@ -172,31 +179,34 @@ def cut(root: Node) -> None:
 
 
 def measure(root: Node) -> list[Node]:
+    """Characters, tags, densities and density sums of every node, children first."""
     order = in_post_order(root)
     for node in order:
-        link = node.tag == "a"
         for p in node.parts:
             if type(p) is Node:
                 node.chars += p.chars
-                node.tags += p.tags + bool(p.tag)
+                node.tags += p.tags + (p.tag != "" and p.tag not in INLINE)
                 node.link_chars += p.link_chars
                 node.link_tags += p.link_tags + (p.tag == "a")
+                node.prose = node.prose or p.prose or p.tag in PROSE
             else:
                 node.chars += len("".join(p.split()))
-        if link:
+        if node.tag == "a":
             node.link_chars = node.chars
     body = root.link_chars / root.chars if root.chars else 0.0
     for node in order:
         if node.chars:
             c, t, lc, lt = node.chars, max(1, node.tags), max(1, node.link_chars), max(1, node.link_tags)
             base = math.log(c / max(1, c - node.link_chars) * node.link_chars + body * c + math.e)
-            # A base of 1 would make every logarithm boundless: without links the base is e.
-            node.density = c / t * math.log(max(1.0, c / lc * t / lt)) / math.log(max(base, 1.0) + 1.718281828)
-        node.total = sum(p.density for p in node.parts if type(p) is Node)
+            node.density = c / t * math.log(max(1.0, c / lc * t / lt)) / math.log(base + math.e - 1)
+            if node.named and not node.prose:
+                node.density *= NAMED_SHARE
+        node.total = sum(p.density for p in node.parts if type(p) is Node and p.tag in BLOCKS)
     return order
 
 
 def main_node(root: Node) -> Node:
+    """The subtree with the largest density sum, below the first node from the body on that reaches the threshold."""
     order = measure(root)[::-1]  # parents first
     best = max(order, key=lambda n: n.total)
     if best.total == 0:
@@ -206,12 +216,30 @@ def main_node(root: Node) -> Node:
         threshold, node = min(threshold, node.density), node.parent
     start = next((n for n in order if n.density >= threshold), root)
     chosen = max(in_post_order(start)[::-1], key=lambda n: n.total)
-    if chosen.total == 0:
-        chosen = best
-    node = chosen
-    while node is not None and node.tag not in HOLDERS:
+    return chosen if chosen.total else best
+
+
+def headings_before(main: Node, root: Node) -> list[Node]:
+    """Headings, or parts with nothing but headings in them, that stand right before the main text or before what holds it."""
+    out: list[Node] = []
+    node = main
+    while node.parent is not None:
+        found = []
+        beside = [p for p in node.parent.parts if type(p) is Node and (p.chars or p is node) or type(p) is str and p.strip()]
+        for part in reversed(beside[: next(i for i, p in enumerate(beside) if p is node)]):
+            if type(part) is str or not _only_headings(part):
+                break
+            found.append(part)
+        out = found[::-1] + out
         node = node.parent
-    return node or chosen
+    return out
+
+
+def _only_headings(node: Node) -> bool:
+    if node.tag in HEADINGS:
+        return 2 * node.link_chars <= node.chars
+    parts = [p for p in node.parts if type(p) is str and p.strip() or type(p) is Node and p.chars]
+    return bool(parts) and node.tag in BLOCKS and all(type(p) is Node and _only_headings(p) for p in parts)
 
 
 def leave_out(main: Node) -> None:
@@ -264,8 +292,9 @@ def extract(page: str) -> str:
     root = tree(page)
     cut(root)
     main = main_node(root)
+    before = headings_before(main, root)
     leave_out(main)
-    return text_of_node(main)
+    return "\n".join(t for t in map(text_of_node, [*before, main]) if t)
 
 
 def main_texts(pages: DataFrame) -> DataFrame:
