@@ -199,9 +199,8 @@ def measure(root: Node) -> list[Node]:
             c, t, lc, lt = node.chars, max(1, node.tags), max(1, node.link_chars), max(1, node.link_tags)
             base = math.log(c / max(1, c - node.link_chars) * node.link_chars + body * c + math.e)
             node.density = c / t * math.log(max(1.0, c / lc * t / lt)) / math.log(base + math.e - 1)
-            if node.named and not node.prose:
-                node.density *= NAMED_SHARE
-        node.total = sum(p.density for p in node.parts if type(p) is Node and p.tag in BLOCKS)
+        blocks = (p for p in node.parts if type(p) is Node and p.tag in BLOCKS)
+        node.total = sum(p.density * (NAMED_SHARE if p.named and not p.prose else 1) for p in blocks)
     return order
 
 
