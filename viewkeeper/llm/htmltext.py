@@ -244,13 +244,13 @@ def _only_headings(node: Node) -> bool:
 def leave_out(main: Node) -> None:
     """Empty the parts of the measured main text that are named as something else and low in density."""
     order = in_post_order(main)
-    prose: set[int] = set()
-    for node in order:
-        if node is not main and (node.tag in PROSE or id(node) in prose):
-            prose.add(id(node.parent))
+
+    def worth(node: Node) -> float:
+        return node.density * (NAMED_SHARE if main.prose and node.named and not node.prose else 1)
+
     beside = main.tag not in HOLDERS and any(n.chars for n in order if n.tag in HOLDERS)
     stay = {id(main)}
-    for node in [max(reversed(order), key=lambda n: n.total)] + ([] if beside else [max(reversed(order), key=lambda n: n.density)]):
+    for node in [max(reversed(order), key=lambda n: n.total)] + ([] if beside else [max(reversed(order), key=worth)]):
         while id(node) not in stay:
             stay.add(id(node))
             node = node.parent
@@ -262,7 +262,7 @@ def leave_out(main: Node) -> None:
         if node is not main and id(node.parent) in within or node.tag in PROSE:
             within.add(id(node))
         elif node.named and not node.holds and id(node) not in stay:
-            if 2 * node.link_chars > node.chars or id(node) not in prose and (node.density < main.density or beside and id(node) not in held):
+            if 2 * node.link_chars > node.chars or not node.prose and (worth(node) < main.density or beside and id(node) not in held):
                 node.parts, node.tag = [], ""
 
 
