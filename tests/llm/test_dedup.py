@@ -18,7 +18,7 @@ def by_text(rows):
 @pytest.mark.parametrize("bits", [64, 3])
 def test_exact_groups_equal_brute_force(docs, texts, bits):
     hashed = exactdedup.key_hash if bits == 64 else lambda t: F.shiftright(F.xxhash64(t), 64 - bits).cast("long")
-    found = {r["doc_id"]: r for r in exactdedup.exact_groups(docs, max_depth=6, capacity=8, hashed=hashed).collect()}
+    found = {r["doc_id"]: r for r in exactdedup.exact_groups(docs, capacity=8, hashed=hashed).collect()}
     for text, ids in by_text(texts.items()).items():
         for i in ids:
             r = found[i]
@@ -27,21 +27,54 @@ def test_exact_groups_equal_brute_force(docs, texts, bits):
     assert len(found) == len(texts)
 
 
-def test_directory_splits_overfull_buckets_only(spark):
-    keys = spark.range(4000).select(F.xxhash64("id").alias("h")).union(spark.range(300).select(F.lit(5).cast("long").alias("h")))
-    rows = exactdedup.directory_for(keys, max_depth=8, capacity=50).collect()
-    assert len(rows) == 256 and {r["slot"] for r in rows} == set(range(256))
-    held = defaultdict(int)
-    for h in {r["h"] for r in keys.collect()}:
-        held[(h % 2**64) >> 56] += 1
+@pytest.mark.parametrize("stride", [1, 3, 8])
+def test_directory_splits_overfull_buckets_only(spark, stride):
+    keys = spark.range(4000).select(F.xxhash64("id").alias("h"))
+    directory = exactdedup.grown(exactdedup.first_directory(spark), keys, 50, stride)
+    rows = directory.slots.collect()
+    assert {r["slot"] for r in rows} == set(range(2**directory.depth)) and len(rows) == 2**directory.depth and max(r["depth"] for r in rows) == directory.depth
+    held = [0] * 2**directory.depth
+    for r in keys.collect():
+        held[(r["h"] % 2**64) >> (64 - directory.depth)] += 1
     for r in rows:
-        width = 2 ** (8 - r["depth"])
-        inside = sum(held[s] for s in range(r["bucket"], r["bucket"] + width))
-        assert r["bucket"] <= r["slot"] < r["bucket"] + width
-        assert inside <= 50 or r["depth"] == 8
+        width = 2 ** (directory.depth - r["depth"])
+        assert r["bucket"] == r["slot"] // width * width
+        assert sum(held[r["bucket"] : r["bucket"] + width]) <= 50
         if r["depth"]:
             parent = r["bucket"] // (2 * width) * 2 * width
-            assert sum(held[s] for s in range(parent, parent + 2 * width)) > 50
+            assert sum(held[parent : parent + 2 * width]) > 50
+    assert exactdedup.grown(directory, keys.limit(40), 50, stride) is directory
+
+
+def test_directory_is_as_deep_as_the_keys_need(spark):
+    keys = spark.createDataFrame([((3 << 44) + (i << 40),) for i in range(16)], "h long")
+    directory = exactdedup.grown(exactdedup.first_directory(spark), keys, 15)
+    assert directory.depth == 17 + 4 and directory.slots.select("bucket").distinct().count() == 22
+    assert exactdedup.with_bucket(keys, directory).groupBy("bucket").count().agg(F.max("count")).first()[0] <= 15
+
+
+def test_a_wrong_directory_changes_the_result(docs):
+    keys = docs.select(F.col("doc_id").alias("id"), exactdedup.key_hash(F.coalesce("text", F.lit(""))).alias("h"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("sha"))
+    index = exactdedup.build_index(docs, keys, 16)
+    right = exactdedup.looked_up(keys, docs, index).collect()
+    assert sum(r["n"] for r in right) == docs.count() and index.directory.depth > 2
+    moved = index.directory.slots.withColumn("bucket", F.when(F.col("bucket") == 0, -1).otherwise(F.col("bucket")))
+    one = index.directory.slots.withColumn("bucket", F.lit(0).cast("long"))
+    for slots in (moved, one, index.directory.slots.where("slot > 0")):
+        wrong = exactdedup.HashIndex(exactdedup.Directory(slots, index.directory.depth), index.entries)
+        assert exactdedup.looked_up(keys, docs, wrong).count() < len(right)
+
+
+def test_index_files_hold_ranges_of_keys(docs):
+    keys = docs.select(exactdedup.key_hash(F.coalesce("text", F.lit(""))).alias("h"))
+    index = exactdedup.build_index(docs, keys, 16)
+    by_file = index.entries.groupBy(F.input_file_name()).agg(F.min(F.struct("bucket", "h")).alias("a"), F.max(F.struct("bucket", "h")).alias("b")).orderBy("a").collect()
+    assert all(x["b"] < y["a"] for x, y in zip(by_file, by_file[1:]))  # noqa: B905
+
+
+def test_exact_path_has_no_python(docs):
+    plan = exactdedup.exact_groups(docs)._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "InArrow" not in plan and "InPandas" not in plan
 
 
 def test_exact_edges(edge, none):
@@ -55,6 +88,12 @@ def test_exact_edges(edge, none):
     assert kept[None]["kept"]
     assert exactdedup.exact_groups(none).collect() == []
     assert exactdedup.exact_dedup(edge).columns == edge.columns
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in exactdedup.exact_dedup(edge.where("doc_id = 1 or doc_id is null")).collect()) == [(0, "nobody"), (1, None)]
+    clash = edge.withColumns({c: F.lit(i) for i, c in enumerate(("h", "id", "sha", "bucket", "slot", "row", "lacks", "__id", "__sha", "kept"))})
+    kept = exactdedup.exact_dedup(clash)
+    assert kept.columns == clash.columns and sorted(r["doc_id"] or 0 for r in kept.collect()) == [0, 2, 3, 5, 6, 7, 8]
+    assert {tuple(r) for r in kept.collect()} <= {tuple(r) for r in clash.collect()}
+    assert Counter(r["doc_id"] for r in exactdedup.exact_groups(clash).collect()) == Counter(r["doc_id"] for r in edge.collect())
 
 
 def slow_fingerprint(text):
