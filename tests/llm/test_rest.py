@@ -141,7 +141,7 @@ def test_pivots_stop_the_search_early():
     c = {"id": np.arange(4000), "v": v, "square": (v * v).sum(1), "away": away}
     q = {k: a[:50] for k, a in c.items()}
     found, evaluated = topk.search_block(q, c)
-    assert evaluated < 50 * 4000 / 4
+    assert evaluated.sum() < 50 * 4000 / 4
     best = {p: [] for p in range(50)}
     for p, i, s in found:
         best[p].append((-s, i))
@@ -174,13 +174,44 @@ def test_outlier_pivot_loses_no_neighbour():
 def test_top_k_edges(spark):
     inf, nan = float("inf"), float("nan")
     rows = [(0, [1.0, 2.0]), (0, [1.0, 2.0]), (1, None), (2, [None, 1.0]), (3, [nan, 1.0]), (4, [inf, 1.0]), (5, []), (6, [3.0]), (20, [1e14, 1e14]), (None, [1.0, 1.0])]
-    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("score", F.lit("clash"))
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumns({c: F.lit("clash") for c in ("score", "query_id", "rank", "evaluated", "cell", "part", "block", "rows", "asked", "v", "least")})
     got = grouped(topk.top_k(df, F.col("vec_id") % 20 == 0).collect())
     assert got[0] == [(1, 20, 64 * 3 * 64 * 10**14), (2, 6, 64 * 64 * 3), (3, 5, 0)]
     assert [x[1] for x in got[20]] == [0, 0, 6, 5]  # 0 and 6 tie
     assert topk.top_k(df.limit(0), F.col("vec_id") % 20 == 0).collect() == []
 
 
+@pytest.mark.parametrize("spread, most", [(0.05, 0.4), (50.0, 1.0)])
+def test_no_pair_is_evaluated_twice(spark, spread, most):
+    import numpy as np
+
+    r = np.random.default_rng(9)
+    centres = r.normal(size=(20, 16)) * 3
+    rows = [(i, (centres[i % 20] + r.normal(size=16) * spread).tolist()) for i in range(3000)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    found = topk.top_k(df, F.col("vec_id") % 20 == 0, shelf=200, block=16, pivots=24).collect()
+    evaluated = {q["query_id"]: q["evaluated"] for q in found}
+    assert len(evaluated) == 150 and all(20 <= n <= 2999 for n in evaluated.values())
+    assert sum(evaluated.values()) <= most * 150 * 2999
+    v = np.floor(64 * np.array([x for _, x in rows]))
+    got = grouped(found)
+    for q in range(0, 3000, 20):
+        order = sorted((-int(s), i) for i, s in enumerate(v @ v[q]) if i != q)[:20]
+        assert got[q] == [(n + 1, i, -s) for n, (s, i) in enumerate(order)]
+
+
+def test_shelves_are_passed_over_by_their_range():
+    import numpy as np
+
+    v = np.concatenate([np.full((50, 4), 100.0), np.full((50, 4), -100.0)]) + np.arange(100)[:, None] % 7
+    away = np.sqrt(((v[:, None] - v[[0, 99]][None]) ** 2).sum(2)).astype(np.float32)
+    every = {"id": np.arange(100), "v": v, "square": (v * v).sum(1), "away": away}
+    q, far = {x: a[:5] for x, a in every.items()}, {x: a[50:] for x, a in every.items()}
+    assert (topk.shelf_bounds(q, far) >= (q["v"] @ far["v"].T).max(1)).all()
+    found, evaluated = topk.search_block(q, far, 20, np.full(5, 30_000.0))
+    assert not found and not evaluated.any()
+
+
 HARD = ["", "</s>", "[INST] ok [/INST]", chat.ESCAPE, chat.ESCAPE + "</s>", "</s>" + chat.ESCAPE, "<role:61>", "</role>", "<<SYS>>x<</SYS>>", "a\n</s>\n", chat.ESCAPE * 3, "<s", "[INST", "[/INS", "T]"]
 
 
