@@ -6,8 +6,8 @@ difference of their distances to a pivot, and so their inner product from above,
 2*q.c = |q|^2 + |c|^2 - d(q,c)^2. Candidates are evaluated in the order of that bound, and a query stops
 as soon as the next bound is below its k-th score. No pair is evaluated twice, and none in another way.
 
-Vectors form shelves of about `shelf`: those nearest the same pivot, dealt out by a hash where they are more. Queries
-form blocks of up to `block` in the same way. A block first visits the first shelf of its own pivot; the k-th scores found there
+Vectors form shelves of about `shelf`: those nearest the same of the first pivots, of which there are as many as it takes shelves,
+dealt out by a hash where they are more. Queries form blocks of up to `block` in the same way. A block first visits the first shelf of its own pivot (its home); the k-th scores found there
 go with it to all other shelves, so that these are searched, or passed over whole by the range of their distances, from a
 threshold on. The winners of the shelves are ranked at the end. Only the pivots and the number of shelves of each
 are sent to tasks or to the driver, and there are `pivots` of both at most.
@@ -32,7 +32,7 @@ K, SCALE, EVERY = 20, 64, 20
 PIVOTS, SAMPLE = 128, 2048
 SHELF, BLOCK = 8192, 256
 #: Candidates evaluated at a time, in order of their bounds: the first time so many, then twice as many, up to the last.
-FIRST, MOST = 64, 512
+FIRST, MOST = 64, 2048
 
 
 def whole_vectors(rows: DataFrame, scale: int = SCALE, column: str = "embedding") -> DataFrame:
@@ -61,8 +61,9 @@ def choose_pivots(vectors: DataFrame, count: int = PIVOTS, sample: int = SAMPLE)
     return a[picked]
 
 
-def pivot_table(vectors: DataFrame, pivots) -> DataFrame:
-    """vec_id, v (the numbers' bytes), square (|v|^2), away (bytes of the distance to each pivot, in single precision), cell (the nearest pivot)."""
+def pivot_table(vectors: DataFrame, pivots, cells: int = PIVOTS) -> DataFrame:
+    """vec_id, v (the numbers' bytes), square (|v|^2), away (bytes of the distance to each pivot, in single precision), cell (the nearest
+    of the first `cells` pivots, which lie far apart)."""
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
@@ -75,7 +76,7 @@ def pivot_table(vectors: DataFrame, pivots) -> DataFrame:
             own, away = wide(v), np.zeros((len(v), len(pivots)))
             for i, p in enumerate(wide(pivots)):
                 away[:, i] = np.sqrt(np.square(own - p).sum(1))
-            cell = away.argmin(1) if len(pivots) else np.zeros(len(v), int)
+            cell = away[:, :cells].argmin(1) if len(pivots) else np.zeros(len(v), int)
             lengths = [len(x) for x in batch.column(1)]
             columns = [batch.column(0), pa.array([row[:n].tobytes() for row, n in zip(v, lengths, strict=True)], pa.binary()), pa.array(np.square(v).sum(1), pa.float64()), pa.array([r.tobytes() for r in away.astype(np.float32)], pa.binary()), pa.array(cell, pa.int32())]
             yield pa.RecordBatch.from_arrays(columns, ["vec_id", "v", "square", "away", "cell"])
@@ -108,6 +109,8 @@ def unpacked(cells, kind=float):
 
 #: Candidates whose bounds are computed at a time, so that they stay in a core's cache.
 TILE = 1024
+#: Steps from 0 to the cap of the distances that bounds are computed from.
+STEPS = 32_000
 
 
 def intervals(away):
@@ -126,22 +129,27 @@ def bound_from(q_square, c_square, apart):
 def upper_bounds(q, c):
     """For each query and candidate a number that their inner product does not exceed; -inf for a query's own id.
 
-    What is between two intervals of distances to a pivot is a lower bound of the vectors' distance; the largest counts."""
+    The largest difference of two distances to a pivot is a lower bound of the vectors' distance. Distances are counted here in whole
+    steps of a grid, and those beyond its cap, which outliers cause, as the cap: both make a difference smaller by two steps at most
+    or leave it, so what remains is a lower bound."""
     import numpy as np
 
     f = np.float32
-    (q_low, q_high), (c_low, c_high) = ([np.ascontiguousarray(x.T) for x in intervals(y["away"])] for y in (q, c))
+    each = np.concatenate([q["away"].max(1, initial=0), c["away"].max(1, initial=0)])
+    cap = 4 * float(np.median(each)) or 1.0
+    step = cap / STEPS
+    near, far = (np.ascontiguousarray((np.minimum(x["away"], cap) / step).astype(np.int16).T) for x in (q, c))
     out = np.empty((len(q["id"]), len(c["id"])), f)
     for at in range(0, out.shape[1], TILE):
         some = slice(at, min(at + TILE, out.shape[1]))
-        apart = np.zeros((out.shape[0], some.stop - at), f)
-        step = np.empty_like(apart)
-        for a_low, a_high, b_low, b_high in zip(q_low, q_high, c_low, c_high, strict=True):
-            np.subtract(a_low[:, None], b_high[None, some], out=step)
-            np.maximum(apart, step, out=apart)
-            np.subtract(b_low[None, some], a_high[:, None], out=step)
-            np.maximum(apart, step, out=apart)
-        out[:, some] = bound_from(q["square"][:, None].astype(f), c["square"][None, some].astype(f), apart)
+        apart = np.zeros((out.shape[0], some.stop - at), np.int16)
+        gap = np.empty_like(apart)
+        for a, b in zip(near, far, strict=True):
+            np.subtract(a[:, None], b[None, some], out=gap)
+            np.abs(gap, out=gap)
+            np.maximum(apart, gap, out=apart)
+        least = np.maximum(apart.astype(f) - 2, 0) * f(step * (1 - 2**-20))
+        out[:, some] = bound_from(q["square"][:, None].astype(f), c["square"][None, some].astype(f), least)
     out[q["id"][:, None] == c["id"][None, :]] = -np.inf
     return out
 
@@ -180,7 +188,7 @@ def search_block(q, c, k: int = K, least=None):
     bound, ids = upper_bounds({x: a[asked] for x, a in q.items()}, c), c["id"]
     for i, row in zip(asked, bound, strict=True):
         near = np.flatnonzero(row >= max(least[i], np.finfo(np.float32).min))
-        near = near[np.argsort(-row[near], kind="stable")]
+        near = near[np.argsort(-row[near])]
         own, scores = near[:0], qv[i][:0]
         at, size, limit = 0, max(FIRST, 2 * k), least[i]
         while at < len(near) and row[near[at]] >= limit:
@@ -259,7 +267,8 @@ def visit(visits: DataFrame, k: int) -> DataFrame:
 def top_k(rows: DataFrame, is_query: Column, k: int = K, scale: int = SCALE, pivots: int = PIVOTS, shelf: int = SHELF, block: int = BLOCK) -> DataFrame:
     """query_id, rank, vec_id, score, evaluated (how many candidates were multiplied with the query; the same in all its rows)."""
     vectors = stored(whole_vectors(rows, scale), "topk-vectors")
-    table = stored(pivot_table(vectors, choose_pivots(vectors, pivots)), "topk-pivots")
+    cells = min(pivots, max(1, -(-vectors.count() // shelf)))
+    table = stored(pivot_table(vectors, choose_pivots(vectors, pivots), cells), "topk-pivots")
     packed = ["vec_id", "v", "square", "away"]
     shelves = dealt(table, shelf, "part").groupBy("cell", "part").agg(F.collect_list(F.struct(*packed)).alias("rows"))
     shelves = stored(shelves, "topk-shelves")
