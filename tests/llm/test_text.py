@@ -32,8 +32,8 @@ def test_backpropagation_matches_differences():
     model = langid.ByteGru(3, hidden=4)
     for k in model.p:
         model.p[k] = model.p[k].astype(np.float64)
-    x, y = langid.padded([b"abc", b"xyz"]), np.array([0, 2])
-    _, g = model.gradients(x, y)
+    (x, lengths), y = langid.padded([b"abc d", b"xyz", b" q"]), np.array([0, 2, 1])
+    _, g = model.gradients(x, lengths, y)
     r = np.random.default_rng(0)
     for k, v in model.p.items():
         for _ in range(4):
@@ -43,29 +43,74 @@ def test_backpropagation_matches_differences():
             old, loss = v[at], []
             for step in (1e-5, -1e-5):
                 v[at] = old + step
-                loss.append(model.gradients(x, y)[0])
+                loss.append(model.gradients(x, lengths, y)[0])
             v[at] = old
             assert (loss[0] - loss[1]) / 2e-5 == pytest.approx(g[k][at], abs=2e-4)
 
 
-def test_language_pools_every_byte(docs):
+def slow_labels(model, data):
+    """Probabilities at every byte, with the states run over the whole text one byte at a time."""
+    def states(d, order):
+        p, h, out = model.p, np.zeros(model.hidden), []
+        for b in order:
+            x = p["x" + d][b]
+            n = model.hidden
+            z, r = 1 / (1 + np.exp(-(x[: 2 * n] + h @ p["u" + d]))).reshape(2, n)
+            h = h + z * (np.tanh(x[2 * n :] + (r * h) @ p["n" + d]) - h)
+            out.append(h @ p["o" + d])
+        return out
+
+    out = np.array(states("f", data)) + np.array(states("b", data[::-1]))[::-1] + model.p["c"]
+    out = np.exp(out - out.max(1, keepdims=True))
+    return out / out.sum(1, keepdims=True)
+
+
+def test_language_pools_every_byte_of_whole_texts(docs, texts):
     model, langs = langid.fit(docs)
-    reader = langid.Reader(model)
-    text = "Der die das und " * 3 + "x" * 100
-    by_hand = np.concatenate([model.label(langid.padded([w]))[0] for w in langid.pieces(text.encode())])
-    assert np.allclose(reader.read([text])[0], by_hand.mean(0), atol=1e-5)
-    small = langid.Reader(model, most=3)
-    assert np.allclose(small.read([text])[0], small.read([text])[0])
+    some = [t.encode() for t in sorted(texts.values(), key=lambda t: len(t or ""))[::20] if t and len(t) < 30_000] + ["  Küche\n".encode() * 3]
+    fast = langid.read(model, some)
+    for data, row in zip(some, fast, strict=True):
+        whole = slow_labels(model, data).mean(0)
+        # Windows begin with states that have seen CONTEXT bytes only; shorter texts are one window.
+        assert np.allclose(row, whole, atol=1e-4 if len(data) <= langid.CORE else 0.02) and row.argmax() == whole.argmax()
+
+
+def test_windows_cut_at_characters_and_cover_all():
+    for text in ("é" * 3000, "a" + "日" * 2000, "x", "", "𐍈" * 700 + "z"):
+        data = text.encode()
+        found = langid.windows(data)
+        assert [w[1] for w in found][1:] == [w[2] for w in found][:-1] and found[0][1] == 0 and found[-1][2] == len(data)
+        for a, b, c, d in found:
+            assert a <= b <= c <= d and c - b <= langid.CORE + 4 and (b == 0 or b - a >= langid.CONTEXT)
+            for at in (a, b, c, d):
+                data[:at].decode(), data[at:].decode()
+
+
+def test_a_label_can_depend_on_the_word_before():
+    r = np.random.default_rng(1)
+    words = [bytes(r.choice(list(b"abc"), 3)) for _ in range(40)]
+    first = [(b"xx " + w, 0) for w in words] + [(b"yy " + w, 1) for w in words]
+    model = langid.ByteGru(2)
+    model.train([w for w, _ in first], [c for _, c in first], steps=150, batch=32)
+    x, lengths = langid.padded([b"xx cab", b"yy cab"])
+    probs = model.label(x, lengths)
+    assert (probs[3:, 0, 0] > 0.8).all() and (probs[3:, 1, 1] > 0.8).all()
 
 
 def test_every_byte_has_a_label(docs):
     model, langs = langid.fit(docs)
-    text = "Der Küchen the\tand  " + "x" * 60
+    text = "Der Küchen the\tand  " + "x" * 60 + " é" * 800
     labels = langid.label_bytes(model, langs, text)
-    assert [i for i, _ in labels] == [i for i, b in enumerate(text.encode()) if not bytes([b]).isspace()]
+    assert [i for i, _ in labels] == list(range(len(text.encode())))
     assert {lang for _, lang in labels} <= set(langs)
 
 
+def test_a_rare_language_is_learned(spark, docs):
+    more = spark.createDataFrame([(10**6 + i, "жук лес вода зима " * 5, "ru") for i in range(6)], "doc_id long, text string, lang string")
+    rows = langid.identify(docs.select("doc_id", "text", "lang").union(more)).where("doc_id >= 1000000").collect()
+    assert {r["lang_pred"] for r in rows} == {"ru"}
+
+
 def test_language_edges(edge, none, docs):
     model, langs = langid.fit(docs)
     rows = {r["doc_id"]: r for r in langid.predict(edge, model, langs).collect()}
@@ -75,6 +120,22 @@ def test_language_edges(edge, none, docs):
     assert {r["lang_pred"] for r in langid.identify(edge.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
     kept = {r["doc_id"] for r in langid.accepted(edge).collect()}
     assert not kept & {1, 2, 3}
+    clash = edge.withColumns({c: F.lit("clash") for c in ("held_out", "lang_pred", "score", "h", "id", "th", "nth")})
+    assert langid.identify(clash).orderBy("doc_id").collect() == langid.identify(edge).orderBy("doc_id").collect()
+    tie = langid.ByteGru(3)
+    for k in tie.p:
+        tie.p[k][:] = 0
+    assert {(r["lang_pred"], round(r["score"], 5)) for r in langid.predict(edge.where("doc_id = 4"), tie, ["aa", "bb", "cc"]).collect()} == {("aa", 0.33333)}
+
+
+def test_accepted_judges_each_row_by_itself(spark, docs):
+    good = docs.where("length(text) > 200").orderBy("doc_id").limit(3).select("text").collect()
+    rows = [(1, good[0][0]), (1, "123 456"), (1, None), (None, good[1][0]), (None, "..."), (2, good[2][0]), (2, good[2][0])]
+    df = docs.select("doc_id", "text", "lang").union(spark.createDataFrame([(i, t, None) for i, t in rows], "doc_id long, text string, lang string")).withColumns({"score": F.lit(1), "lang_pred": F.lit("x")})
+    kept = langid.accepted(df)
+    assert kept.columns == df.columns and "Exchange" not in kept._jdf.queryExecution().executedPlan().toString()
+    own = [(r["doc_id"], r["text"]) for r in kept.where("lang is null").collect()]
+    assert sorted(own, key=str) == sorted([(1, good[0][0]), (None, good[1][0]), (2, good[2][0]), (2, good[2][0])], key=str)
 
 
 PII = {
