@@ -187,11 +187,101 @@ def test_em_ranks_labelers():
     assert posterior["+0+++0"] > 0.9 and posterior["--0-0-"] < 0.1
 
 
+def labelled_texts(count, seed):
+    """Texts with marked personal data that base patterns miss, and others with look-alikes: (text, spans to find)."""
+    import random
+
+    r = random.Random(seed)
+    pick = r.choice
+    given, family = ["Anna", "John", "Maria", "Peter", "Claire", "Hans", "Pablo", "Julia", "Emma", "Klaus"], ["Miller", "Keller", "Moreau", "Ruiz", "Novak", "Harper", "Lindt", "Okafor", "Brandt", "Silva"]
+    digits = lambda n: "".join(r.choices("0123456789", k=n))
+
+    def card():
+        start = "4" + digits(14)
+        return next(start + d for d in "0123456789" if pii.luhn(start + d))
+
+    def bad_card():
+        start = "7" + digits(14)
+        return next(start + d for d in "9876543210" if not pii.luhn(start + d))
+
+    dotted = lambda n: ".".join(n[i : i + 4] for i in range(0, 16, 4))
+    good = [
+        lambda: ("name", f"{pick(given)} {pick(family)}", pick(["we met {} again yesterday", "signed by {} in the morning", "my colleague {} went home", "Then {} said it was late"])),
+        lambda: ("name", f"Dr. {pick(family)}", pick(["she went to see {} today", "a letter by {} came"])),
+        lambda: ("email", f"{pick(given).lower()}.{pick(family).lower()} at mail{r.randint(1, 99)} dot {pick(['com', 'org', 'net'])}", pick(["write to {} soon", "you can reach me: {} or not"])),
+        lambda: ("email", f"{pick(family).lower()}{r.randint(1, 99)} [at] host{r.randint(1, 9)} [dot] org", "send it: {} please"),
+        lambda: ("phone", f"({r.randint(200, 999)}) {digits(3)}-{digits(4)}", pick(["call {} after noon", "the number is {} as before"])),
+        lambda: ("phone", f"{r.randint(200, 999)}.{digits(3)}.{digits(4)}", pick(["phone: {} any time", "fax {} only"])),
+        lambda: ("card", dotted(card()), pick(["paid with card {} last week", "it says {} on the back"])),
+        lambda: ("ip", f"{r.randint(1, 255)}[.]{r.randint(0, 255)}[.]{r.randint(0, 255)}[.]{r.randint(1, 255)}", pick(["the host {} was slow", "seen from {} again"])),
+        lambda: ("ssn", f"{r.randint(100, 665)}-{r.randint(10, 99)}-{r.randint(1000, 9999)}", pick(["her social security {} is known", "ssn {} was given"])),
+        lambda: ("address", f"{r.randint(1, 999)} {pick(['Maple', 'Station', 'Church'])} {pick(['Street', 'Avenue', 'Lane'])}", pick(["he lives {} now", "deliver to {} by noon"])),
+        lambda: ("name", f"{pick(['Zorka', 'Tevin', 'Ilsa'])} {pick(family)}", pick(["contact {} about it", "dear {} I write", "{} was there"])),
+        lambda: ("phone", digits(10), pick(["call {} now", "tel {} or come", "it is {} I think"])),
+        lambda: ("date", f"{r.randint(1, 28):02d}/{r.randint(1, 12):02d}/19{r.randint(40, 99)}", pick(["born {} as the first child", "date of birth {} was noted"])),
+    ]
+    bad = [
+        lambda: f"the {pick(['Great', 'Central', 'National'])} {pick(['Museum', 'Park', 'Bank'])} was closed",
+        lambda: f"see you on {pick(['Monday', 'Friday'])} {pick(['Night', 'Summer'])} then",
+        lambda: f"order {bad_card()} was shipped",
+        lambda: f"invoice no. {dotted(bad_card())} is due",
+        lambda: f"ticket {r.randint(100, 199)}-{digits(3)}-{digits(4)} is open",
+        lambda: f"version 000-00-{digits(4)} of it",
+        lambda: f"published {r.randint(1, 28):02d}/{r.randint(1, 12):02d}/20{r.randint(10, 24)} in print",
+        lambda: f"they had {r.randint(2, 9)} {pick(['Red', 'Black', 'Green'])} Apples left",
+        lambda: f"lot 999[.]{r.randint(300, 900)}[.]1[.]2 was sold",
+        lambda: f"the {pick(['Silent', 'Golden', 'Broken'])} {pick(['Harvest', 'Mirror', 'Bridge'])} was shown",
+        lambda: f"ask for the {pick(['Little', 'Old'])} {pick(['Kitchen', 'Mill'])} by the gate",
+        lambda: f"sample 1111.1111.1111.1117 or {'4' * 16} on the form",
+        lambda: f"code é{digits(3)}-{digits(2)}-{digits(4)}é here",
+        lambda: f"serial {digits(10)} in stock",
+        lambda: f"page {r.randint(100, 999)} {digits(3)} {digits(4)} of the index",
+        lambda: f"meet at noon dot by dot {pick(['line', 'form'])} as told",
+    ]
+    out = []
+    for _ in range(count):
+        if r.random() < 0.5:
+            kind, span, frame = pick(good)()
+            at = frame.index("{}")
+            out.append((frame.replace("{}", span), {f"{kind}:{at}:{at + len(span)}"}))
+        else:
+            out.append((pick(bad)(), set()))
+    return out
+
+
+def test_pii_added_spans_have_precision_and_recall(spark):
+    given = labelled_texts(1200, 11)
+    rows = pii.find_pii(spark.createDataFrame([(i, t) for i, (t, _) in enumerate(given)], "doc_id long, text string")).collect()
+    found = {r["doc_id"]: set(filter(None, r["spans"].split(","))) for r in rows}
+    base = {i: set(slow_pii(t)) for i, (t, _) in enumerate(given)}
+    added = {i: s - base[i] for i, s in found.items()}
+    hits = sum(len(added[i] & want) for i, (_, want) in enumerate(given))
+    precision, recall = hits / sum(map(len, added.values())), hits / sum(len(want - base[i]) for i, (_, want) in enumerate(given))
+    print("precision", precision, "recall", recall, "added", sum(map(len, added.values())))
+    assert precision > 0.9 and recall > 0.8
+
+
+def test_labelers_disagree_and_abstain(spark):
+    given = labelled_texts(600, 6)
+    patterns = {pii.votes_and_features(t, *c)[0] for t, _ in given for c in pii.candidates(t, [])}
+    for i in range(pii.LABELERS):
+        assert len({p[i] for p in patterns}) > 1
+    assert any("+" in p and "-" in p for p in patterns)
+
+
 def test_pii_edges(edge, none):
     rows = {r["doc_id"]: r for r in pii.find_pii(edge).collect()}
     empty = hashlib.sha256(b"").hexdigest()
     assert all(rows[i]["base_sha256"] == empty and rows[i]["spans"] == "" for i in (1, 2, 3, 7))
     assert pii.find_pii(none).collect() == []
+    clash = edge.withColumns({c: F.lit("clash") for c in ("n_email", "base", "found", "spans", "base_sha256", "n_added", "votes", "features")})
+    assert pii.find_pii(clash).orderBy("doc_id").collect() == pii.find_pii(edge).orderBy("doc_id").collect()
+    import time
+
+    for text in ("Ab " * 200_000, "1 " * 300_000, "a at b dot " * 100_000, "1-" * 200_000, "Anna-" * 100_000, "Ab" * 300_000, "12 Rue" * 100_000, "4111 " * 200_000):
+        began = time.perf_counter()
+        pii.candidates(text, pii.base_spans(text))
+        assert time.perf_counter() - began < 10
     pii.base_spans("1" * 300_000)
     pii.base_spans("a" * 300_000 + "@")
     pii.base_spans("0" * 6000 + ".1.1.1")

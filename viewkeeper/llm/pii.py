@@ -1,18 +1,20 @@
 """Personal data by weak supervision.
 
-One pass over the texts finds base spans (fixed patterns) and wider candidates (looser patterns), and
-lets six labelers vote on each: two by pattern (validity, shape), two by gazetteer (endings of host
-names; words that announce personal data) and two by context (words that announce other numbers; what
-stands next to the span). Expectation-maximisation over the counts of all vote patterns estimates what
-each labeler's votes are worth. Its posteriors are the soft labels from which a logistic span
-classifier is trained, over features that take a bounded number of values, so that the counts of the
-whole corpus fit a small table. Candidates that the classifier accepts are added to the base spans,
-which always stay.
+One pass over the texts finds base spans (fixed patterns) and candidates (looser patterns: names without a title, numbers with
+other separators or none, spelled-out or split addresses of mail and machines, dates, streets), and lets seven labelers vote on
+each, knowing nothing of which are base: two by pattern (validity; digits that repeat or count up, and how they are grouped), two
+by gazetteer (given names, ends of host names, kinds of streets; words that are capitalised but no names), two by context
+(words that announce personal data; words that announce other things) and one by what touches the span. A labeler that has nothing to say
+of a kind abstains. Expectation-maximisation over the counts of all kinds and vote patterns, of base spans and candidates alike, estimates
+how far each labeler's votes can be believed and how many spans of each kind are personal data. Its posteriors are the soft labels
+from which a logistic span classifier is trained, over features that take a bounded number of values, so that
+the counts of the whole corpus fit a small table. Candidates that the classifier accepts are added to the base
+spans, which always stay.
 
 Defined cases: null text counts as the empty text (no spans, the digest of nothing); very long texts
 are searched whole, by patterns that need time in proportion to the text; spans that start together are ordered by
-kind; repeated rows give repeated results; an empty table gives an empty result and trains
-nothing; other columns are ignored.
+kind; of candidates that overlap the first stays, then the more special; repeated rows give repeated results; an empty
+table gives an empty result and trains nothing; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -30,11 +32,14 @@ from pyspark.sql import functions as F
 from .common import stored, text_of
 
 BASE = ("email", "ip", "card", "phone")
-KINDS = (*BASE, "ssn", "iban", "ipv6", "name", "address")
+KINDS = (*BASE, "ssn", "iban", "ipv6", "name", "address", "date")
 ORDER = {k: i for i, k in enumerate(KINDS)}
-ACCEPT = 0.5
+#: Of candidates that start together the one of the kind named first stays.
+SPECIAL = {k: i for i, k in enumerate(("iban", "ipv6", "ip", "ssn", "date", "card", "phone", "email", "address", "name"))}
+ACCEPT = 0.9
 ROUNDS = 50
-LABELERS = 6
+BELIEVED, PRIOR = 0.85, 0.2
+LABELERS = 7
 
 # The base patterns.
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -44,22 +49,35 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _DIGIT = re.compile(r"[0-9]")
 
-# Wider patterns, each with what must occur in a text for it to be worth a search.
+# Wider patterns, of texts with a digit; each with what must occur in a text for it to be worth a search.
 _WIDER = (
-    ("phone", "", re.compile(r"(?<![0-9A-Za-z+.-])(?:\([0-9]{3}\)[\x20-]?|[0-9]{3}[\x20.-])[0-9]{3}[\x20.-][0-9]{4}(?![0-9A-Za-z-])")),
+    ("phone", "", re.compile(r"(?<![0-9A-Za-z+.-])(?:\([0-9]{2,4}\)[\x20-]?|[0-9]{2,4}[\x20.-])[0-9]{3,4}[\x20.-][0-9]{3,4}(?![0-9A-Za-z-])")),
+    ("phone", "", re.compile(r"(?<![0-9A-Za-z+._-])[0-9]{9,12}(?![0-9A-Za-z_-])")),
+    ("card", "", re.compile(r"(?<![0-9A-Za-z+._-])[0-9]{13,19}(?![0-9A-Za-z_-])")),
+    ("card", "", re.compile(r"(?<![0-9A-Za-z+._-])[0-9]{4}(?:[\x20._/-]{1,2}[0-9]{2,6}){2,4}(?![0-9A-Za-z_-])")),
     ("ssn", "-", re.compile(r"(?<![0-9A-Za-z-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z-])")),
     ("iban", "", re.compile(r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){3,7}(?:\x20?[A-Z0-9]{1,3})?(?![0-9A-Za-z])")),
     ("ipv6", ":", re.compile(r"(?<![0-9A-Za-z:])(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}(?![0-9A-Za-z:])")),
-    ("address", "", re.compile(r"(?<![0-9A-Za-z])[0-9]{1,5}\x20(?:[A-Z][a-z]{1,20}\x20){1,3}(?:Street|Avenue|Road|Lane|Boulevard|Drive)\b")),
+    ("ip", "", re.compile(r"(?<![0-9A-Za-z.])[0-9]{1,3}(?:(?:\[\.\]|\(\.\)|\x20?\(?dot\)?\x20?|\x20\.\x20)[0-9]{1,3}){3}(?![0-9A-Za-z])")),
+    ("date", "", re.compile(r"(?<![0-9A-Za-z./-])(?:[0-9]{1,2}([./-])[0-9]{1,2}\1(?:19|20)[0-9]{2}|(?:19|20)[0-9]{2}-[0-9]{2}-[0-9]{2})(?![0-9A-Za-z/-])")),
+    ("address", "", re.compile(r"(?<![0-9A-Za-z.,])[0-9]{1,5}(?:,?\x20(?:rue|avenue|boulevard|chemin|place)(?:\x20(?:de|du|des|la|le|les)){0,2})?(?:\x20[A-Z][a-zà-ÿ]{1,20}){1,3}")),
+    ("address", "", re.compile(r"(?:\b(?:Calle|Avenida|Plaza|Via)(?:\x20(?:de|del|la|los|las)){0,2}(?:\x20[A-Z][a-zà-ÿ]{1,20}){1,3}|\b[A-Z][a-zà-ÿ]{1,20}(?:straße|strasse|weg|platz|gasse|allee))\x20[0-9]{1,4}\b")),
 )
-_WORDED = re.compile(r"(?<![A-Za-z0-9._-])[A-Za-z0-9._-]{1,64}\x20?(?:\(at\)|\[at\]|\x20at\x20)\x20?[A-Za-z0-9-]{1,63}\x20?(?:\(dot\)|\[dot\]|\x20dot\x20)\x20?[A-Za-z]{2,12}(?![A-Za-z0-9])")
-_TITLED = re.compile(r"\b(?:Mr|Mrs|Ms|Dr|Prof)\.\x20[A-Z][a-z]{1,30}(?:\x20[A-Z][a-z]{1,30})?")
-_TITLES = ("Mr. ", "Mrs. ", "Ms. ", "Dr. ", "Prof. ")
+_WORDED = re.compile(r"(?<![A-Za-z0-9._-])[A-Za-z0-9._-]{1,64}\x20?(?:\(at\)|\[at\]|\x20at\x20|\x20@\x20)\x20?[A-Za-z0-9-]{1,63}\x20?(?:\(dot\)|\[dot\]|\x20dot\x20|\x20\.\x20)\x20?[A-Za-z]{2,12}(?![A-Za-z0-9])")
+_NAMED = re.compile(r"(?<![A-Za-zÀ-ÿ0-9.'-])(?:(?:Mr|Mrs|Ms|Dr|Prof)\.\x20)?[A-ZÀ-Þ][a-zà-ÿ]{1,20}(?:[\x20-](?:[A-Z]\.\x20)?[A-ZÀ-Þ][a-zà-ÿ]{1,20}){1,3}(?![A-Za-zÀ-ÿ])|\b(?:Mr|Mrs|Ms|Dr|Prof)\.\x20[A-ZÀ-Þ][a-zà-ÿ]{1,20}\b")
+_TITLE = re.compile(r"(?:Mr|Mrs|Ms|Dr|Prof)\.\x20")
 
 # Gazetteers.
 _ENDINGS = frozenset("com org net edu gov io de fr es it eu uk us info biz".split())
-_ANNOUNCES = re.compile(r"(?i)\b(?:e-?mail|mail|tel|telephone|phone|call|mobile|fax|contact|ssn|social security|iban|account|card|visa|address|lives|name|ip|host)\b")
-_OTHERWISE = re.compile(r"(?i)\b(?:version|isbn|issn|order|invoice|sku|serial|page|section|figure|table|part no|build)\b")
+_GIVEN = frozenset(
+    "Adam Alice Amy Andrea Andrew Angela Anna Anne Antonio Barbara Ben Brian Carlos Carmen Carol Caroline Charles Charlotte Chris Christian Christine Claire Claudia Daniel David Diego Donna Edward Elena Elizabeth Emily Emma Eric Eva Francisco Frank Frédéric George Grace Hannah Hans Heidi Helen Henry Isabel Jack James Jane Javier Jean Jennifer Jens Jessica Joan John Jonas José Joseph Juan Julia Julie Jürgen Karen Karl Kate Kevin Klaus Laura Lena Linda Lisa Louis Lucas Lucía Lukas Luis Manuel Marco Margaret María Maria Marie Mark Markus Martin Mary Matthew Max Maximilian Michael Michel Miguel Monika Nancy Nicolas Nicole Nina Olivia Pablo Patricia Patrick Paul Pedro Peter Petra Philippe Pierre Rachel Rafael Richard Robert Rosa Ruth Sabine Sandra Sarah Sebastian Simon Sofia Sophie Stefan Stephen Steven Susan Susanne Sylvie Thomas Tim Tom Uwe Victoria William Wolfgang".split()
+)
+_NO_NAMES = frozenset(
+    "Monday Tuesday Wednesday Thursday Friday Saturday Sunday January February March April May June July August September October November December New North South East West United States Kingdom City County Lake River Mount Saint University College School Street Road Avenue Park Company Inc Ltd Corporation Bank Press House Church High Street Great Central National International The This That These Those When Where Why How And But For From With Chapter Section Table Figure Part Act Law Court Council Committee Department Ministry Institute Association Society Party World War Summer Winter Spring Autumn Christmas Easter Black White Red Green Blue Day Night Year Press General President Minister Art Museum Open Source Terms Service Privacy Policy Rights Reserved".split()
+)
+_STREETS = frozenset("street st avenue ave road rd lane ln boulevard blvd drive court square way terrace place rue chemin calle avenida plaza via".split())
+_ANNOUNCES = re.compile(r"(?i)\b(?:e-?mail|mail|tel|telephone|phone|call|ring|text|mobile|fax|contact|write|reach|ssn|social security|iban|account|card|visa|paid with|address|lives?|living|moved|deliver|ship|name|named|called|signed|regards|sincerely|ip|host|born|birth|dob|birthday|patient|dear|met|ask|colleague|neighbou?r)\b")
+_OTHERWISE = re.compile(r"(?i)\b(?:version|release|isbn|issn|order|invoice|sku|serial|page|pages|section|figure|table|part|build|ticket|item|model|chapter|published|updated|score|id|ref|reference|tracking|lot|batch|room|aged|at|in|of|the)\s*(?:no\.?|number|#)?\s*$")
 _BY_ORDER = "0123456789012345678909876543210987654321"
 
 
@@ -109,6 +127,16 @@ def joined(spans) -> str:
     return ",".join(f"{k}:{a}:{b}" for k, a, b in spans)
 
 
+def _names(text: str) -> Iterator[tuple[str, int, int]]:
+    """Runs of capitalised words; where one of them is a given name with a word behind it, from there on."""
+    for m in _NAMED.finditer(text):
+        start, title = m.start(), _TITLE.match(m[0])
+        if not title:
+            words = [(w.start(), w[0]) for w in re.finditer(r"[^\x20-]+", m[0])]
+            start += next((at for at, w in words[:-1] if w in _GIVEN), 0)
+        yield "name", start, m.end()
+
+
 def candidates(text: str, base: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
     """Wider matches that touch neither a base span nor each other."""
     found: list[tuple[str, int, int]] = []
@@ -116,16 +144,15 @@ def candidates(text: str, base: list[tuple[str, int, int]]) -> list[tuple[str, i
         for kind, needs, pattern in _WIDER:
             if needs in text:
                 found += [(kind, m.start(), m.end()) for m in pattern.finditer(text)]
-    if "dot" in text and "at" in text and (" dot " in text or "dot]" in text or "dot)" in text):
+    if " @ " in text or "at" in text and "dot" in text and (" dot " in text or "dot]" in text or "dot)" in text):
         found += [("email", m.start(), m.end()) for m in _WORDED.finditer(text)]
-    if any(t in text for t in _TITLES):
-        found += [("name", m.start(), m.end()) for m in _TITLED.finditer(text)]
+    found += _names(text)
     if not found:
         return found
     base = sorted((a, b) for _, a, b in base)
     starts, reaches = [a for a, _ in base], list(accumulate((b for _, b in base), max))
     own, reach = [], -1
-    for kind, a, b in in_order(found):
+    for kind, a, b in sorted(found, key=lambda s: (s[1], SPECIAL[s[0]], -s[2])):
         before = bisect_left(starts, b)  # the base spans that start before this one ends
         if a >= reach and not (before and reaches[before - 1] > a):
             own.append((kind, a, b))
@@ -137,31 +164,65 @@ def _near(c: str) -> str:
     return "e" if not c else "s" if c.isspace() else "p" if not c.isalnum() else "d" if c.isdigit() else "a"
 
 
-def votes_and_features(text: str, kind: str, start: int, end: int, base: bool) -> tuple[str, str]:
-    """Six votes (+ for, - against, 0 none), and the features, as short strings: both take a bounded number of values."""
+def _valid(kind: str, span: str, digits: str) -> str:
+    """+ or - where the kind has a rule that its digits must meet."""
+    if kind == "card":
+        good = 13 <= len(digits) <= 19 and luhn(digits)
+    elif kind == "ssn":
+        good = digits[:3] not in ("000", "666") and digits[0] != "9" and digits[3:5] != "00" and digits[5:] != "0000"
+    elif kind == "iban":
+        compact = span.replace(" ", "")
+        good = int("".join(str(int(c, 36)) for c in compact[4:] + compact[:4])) % 97 == 1
+    elif kind == "phone":
+        good = 9 <= len(digits) <= 15 and (len(digits) != 10 or digits[0] > "1")
+    elif kind in ("ip", "ipv6"):
+        good = kind == "ipv6" or all(int(p) <= 255 for p in re.findall(r"[0-9]+", span))
+    elif kind == "date":
+        parts = [int(x) for x in re.findall(r"[0-9]+", span)]
+        day, month, year = parts if parts[0] < 1000 else parts[::-1]
+        good = min(day, month) <= 12 and 1 <= min(day, month) and max(day, month) <= 31 and 1900 <= year <= 2030
+    else:
+        return "0"
+    return "+" if good else "-"
+
+
+def _listed(kind: str, span: str) -> str:
+    """What the gazetteers say."""
+    if kind == "email":
+        return "+" if re.split(r"[^A-Za-z]+", span.rstrip())[-1].lower() in _ENDINGS else "-"
+    words = re.findall(r"[A-Za-zÀ-ÿ]+", span)
+    if kind == "name":
+        if _TITLE.match(span) or words[0] in _GIVEN and words[-1] not in _NO_NAMES:
+            return "+"
+        return "-" if any(w in _NO_NAMES for w in words) else "0"
+    if kind == "address":
+        return "+" if any(w.lower() in _STREETS for w in words) or re.search(r"(?:straße|strasse|weg|platz|gasse|allee)\b", span) else "-"
+    return "0"
+
+
+def votes_and_features(text: str, kind: str, start: int, end: int) -> tuple[str, str]:
+    """Seven votes (+ for, - against, 0 none), and the features, as short strings: both take a bounded number of values."""
     span = text[start:end]
     digits = "".join(c for c in span if "0" <= c <= "9")
     before, after = text[max(0, start - 40) : start], text[end : end + 20]
     left, right = _near(text[start - 1] if start else ""), _near(text[end] if end < len(text) else "")
-    compact = span.replace(" ", "")
-    valid = {
-        "card": lambda: luhn(digits),
-        "ssn": lambda: digits[:3] not in ("000", "666") and digits[0] != "9" and digits[3:5] != "00" and digits[5:] != "0000",
-        "iban": lambda: int("".join(str(int(c, 36)) for c in compact[4:] + compact[:4])) % 97 == 1,
-        "phone": lambda: digits[-10] > "1" if len(digits) >= 10 else False,
-    }.get(kind, lambda: True)()
-    ending = re.split(r"[^A-Za-z]+", span.rstrip())[-1].lower() if kind == "email" else ""
+    numeric = kind in ("card", "phone", "ssn", "iban", "ip")
+    valid, listed = _valid(kind, span, digits), _listed(kind, span)
+    plain = numeric and (len(set(digits)) < 3 or len(digits) > 6 and digits in _BY_ORDER)
+    groups = len(re.findall(r"[0-9]+", span)) if numeric else 0
+    told, other = bool(_ANNOUNCES.search(before)), bool(_OTHERWISE.search(before))
     votes = (
-        "+" if valid else "-",
-        "-" if digits and (len(set(digits)) == 1 or len(digits) > 6 and digits in _BY_ORDER) else "0",
-        "0" if kind != "email" else "+" if ending in _ENDINGS else "-",
-        "+" if _ANNOUNCES.search(before) or kind == "name" else "0",
-        "-" if _OTHERWISE.search(before) else "0",
-        "-" if left in "da" or right in "da" else "+",
+        valid,
+        "0" if not numeric else "-" if plain else "0",
+        "0" if kind not in ("card", "phone") else "+" if kind == "card" and groups == 4 or kind == "phone" and (span[0] in "+(" or groups == 3) else "-" if kind == "phone" and groups == 1 else "0",
+        listed,
+        "+" if told else "-" if kind in ("date", "address", "name") and listed != "+" or kind == "phone" and groups == 1 else "0",
+        "-" if other else "0",
+        "-" if left in "da" or right in "da" else "0",
     )
     share = min(4, 4 * len(digits) // max(1, len(span)))
     size = min(5, int(math.log2(max(1, end - start))))
-    features = f"{ORDER[kind]}|{size}|{share}|{left}|{right}|{int(bool(_ANNOUNCES.search(before + after)))}|{int(valid)}"
+    features = f"{ORDER[kind]}|{size}|{share}|{left}|{right}|{ORDER[kind]}{int(told)}|{ORDER[kind]}{valid}|{ORDER[kind]}{listed}|{int(other)}|{int(plain)}|{min(groups, 5)}"
     return "".join(votes), features
 
 
@@ -186,7 +247,7 @@ def scan(docs: DataFrame) -> DataFrame:
                 rows = []
                 for own, spans in ((True, base), (False, candidates(text, base))):
                     for k, a, b in spans:
-                        votes, features = votes_and_features(text, k, a, b, own)
+                        votes, features = votes_and_features(text, k, a, b)
                         rows.append({"kind": k, "start": a, "end": b, "base": own, "votes": votes, "features": features})
                 founds.append(rows)
             columns = [batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(bases, pa.string()), pa.array(founds, kinds)]
@@ -196,29 +257,32 @@ def scan(docs: DataFrame) -> DataFrame:
 
 
 def estimate(patterns: dict[str, float], rounds: int = ROUNDS) -> dict[str, float]:
-    """Posterior that a span is personal data, by vote pattern, from the counts of the patterns.
-
-    Each labeler has a chance of each vote in either class; votes are independent within a class."""
-    def of_majority(p: str) -> float:
-        return min(0.95, max(0.05, 0.5 + 0.2 * (p.count("+") - p.count("-"))))
-
-    posterior = {p: of_majority(p) for p in patterns}
+    """Posterior that a span is personal data, by vote pattern (the votes, then a colon and the kind), from the counts of the patterns.
+
+    Each labeler that votes is right with a chance of its own, which is above one half, as that is what it was written for, and
+    starts at BELIEVED, which counts as much as PRIOR of its votes. Each kind has a share of personal data. Votes are
+    independent but for that, and to abstain says nothing."""
+    votes = {p: p.split(":")[0] for p in patterns}
+    kinds = {p: p.partition(":")[2] for p in patterns}
+    cast = [[(p, n) for p, n in patterns.items() if votes[p][i] != "0"] for i in range(max(map(len, votes.values()), default=0))]
+    right = [BELIEVED] * len(cast)
+    share = dict.fromkeys(kinds.values(), 0.5)
+    posterior: dict[str, float] = {}
     for _ in range(rounds):
-        weight = sum(patterns.values())
-        prior = (1 + sum(n * posterior[p] for p, n in patterns.items())) / (2 + weight)
-        chance = []
-        for i in range(LABELERS):
-            table = {}
-            for vote in "+-0":
-                hit = [(n * posterior[p], n * (1 - posterior[p])) for p, n in patterns.items() if p[i] == vote]
-                # One pseudo-count for either class, leaning the way a labeler is written to vote.
-                lean = {"+": (2.0, 0.5), "-": (0.5, 2.0), "0": (1.0, 1.0)}[vote]
-                table[vote] = (sum(h[0] for h in hit) + lean[0], sum(h[1] for h in hit) + lean[1])
-            ones, zeros = sum(v[0] for v in table.values()), sum(v[1] for v in table.values())
-            chance.append({v: math.log(a / ones) - math.log(b / zeros) for v, (a, b) in table.items()})
         for p in patterns:
-            odds = math.log(prior / (1 - prior)) + sum(chance[i][v] for i, v in enumerate(p))
+            odds = math.log(share[kinds[p]] / (1 - share[kinds[p]]))
+            for i, v in enumerate(votes[p]):
+                if v != "0":
+                    odds += (1 if v == "+" else -1) * math.log(right[i] / (1 - right[i]))
             posterior[p] = 1 / (1 + math.exp(-max(-30.0, min(30.0, odds))))
+        for i, own in enumerate(cast):
+            total = sum(n for _, n in own)
+            agreed = sum(n * (posterior[p] if votes[p][i] == "+" else 1 - posterior[p]) for p, n in own)
+            weight = 10 + PRIOR * total
+            right[i] = min(0.99, max(0.6, (BELIEVED * weight + agreed) / (weight + total)))
+        for kind in share:
+            own = [(n, posterior[p]) for p, n in patterns.items() if kinds[p] == kind]
+            share[kind] = min(0.9, max(0.1, (2 + sum(n * q for n, q in own)) / (4 + sum(n for n, _ in own))))
     return posterior
 
 
@@ -241,18 +305,18 @@ def fit(rows: list[tuple[str, float, float]], steps: int = 400, rate: float = 0.
     w = np.zeros(x.shape[1])
     for _ in range(steps):
         p = 1 / (1 + np.exp(-x @ w))
-        w -= rate * (len(names) * (x.T @ (n * (p - y))) / 7 + 1e-3 * w)
+        w -= rate * (len(names) * (x.T @ (n * (p - y))) / 11 + 1e-3 * w)
     score = 1 / (1 + np.exp(-x @ w))
     return {f: float(s) for (f, _, _), s in zip(rows, score, strict=True)}
 
 
 def train(scanned: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
-    """Posterior by vote pattern, and score by features. Both tables have a bounded number of rows: 3**6 patterns and at most
-    9*6*5*5*5*2*2 = 27,000 features, however many documents there are."""
-    spans = scanned.select(F.explode("found").alias("s")).groupBy("s.votes", "s.features").agg(F.count(F.lit(1)).alias("n"))
+    """Posterior by vote pattern, and score by features. Both tables have a bounded number of rows, however many documents there are:
+    10 kinds with 3**7 votes at most, and features of a few values each, of which few go together."""
+    spans = scanned.select(F.explode("found").alias("s")).groupBy(F.concat_ws(":", "s.votes", "s.kind").alias("votes"), "s.features").agg(F.count(F.lit(1)).alias("n"))
     spans = stored(spans, "pii-counts")
     patterns = {r["votes"]: float(r["n"]) for r in spans.groupBy("votes").agg(F.sum("n").alias("n")).collect()}
-    posterior = estimate(patterns) if patterns else {}
+    posterior = estimate(dict(sorted(patterns.items()))) if patterns else {}
     if not posterior:
         return {}, {}
     soft = scanned.sparkSession.createDataFrame(list(posterior.items()), "votes string, p double")
