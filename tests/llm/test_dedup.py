@@ -163,6 +163,9 @@ def test_simhash_edges(edge, none):
     assert rows[1]["fingerprint"] == "0" * 16 and rows[3]["component_id"] == 1
     assert rows[5]["component_id"] == 4
     assert simhash.near_groups(none).collect() == []
+    clash = edge.withColumns({c: F.lit("clash") for c in ("fingerprint", "component_id", "fp", "a", "b", "v", "label", "__kept_id")})
+    assert sorted(map(str, simhash.near_groups(clash).collect())) == sorted(map(str, simhash.near_groups(edge).collect()))
+    assert simhash.near_dedup(clash).columns == clash.columns and simhash.near_dedup(clash).count() == simhash.near_dedup(edge).count()
     assert simhash.near_dedup(edge).columns == edge.columns
     assert simhash.fingerprint("x y z " * 50_000) == simhash.fingerprint("x y z " * 50_000)
 

@@ -5,9 +5,10 @@ import re
 from collections import Counter, defaultdict
 
 import corpus_pipeline
+from pyspark.sql import functions as F
 from viewkeeper.llm import langid, mixing
 
-from .test_dedup import brute_components, slow_fingerprint
+from .test_nearcopies import brute_components
 
 
 def test_stages_equal_brute_force(spark, sf, tmp_path):
@@ -33,7 +34,7 @@ def test_stages_equal_brute_force(spark, sf, tmp_path):
         last[r["text"]] = max(r["doc_id"], last.get(r["text"], -1))
     assert sorted(r["doc_id"] for r in exact) == sorted(last.values())
 
-    roots = brute_components({r["doc_id"]: slow_fingerprint(r["text"]) for r in exact})
+    roots = brute_components([(r["doc_id"], r["text"]) for r in exact])
     assert sorted(r["doc_id"] for r in near) == sorted(set(roots.values()))
 
     plan = {r["doc_id"]: r["taken"] for r in mixing.mix(states[3]).collect() if r["taken"]}
@@ -55,6 +56,26 @@ def test_stages_take_empty_tables(spark, sf):
         assert stage(spark, docs, sf).collect() == []
 
 
+def test_stages_take_nulls_repeats_long_texts_and_clashing_columns(spark, sf, edge):
+    """Every stage on rows of every kind: the rows that stay are rows that came, and columns of other names stay as they are."""
+    names = ("h", "id", "sha", "bucket", "score", "size", "row", "mark", "point", "component_id", "label", "fingerprint", "__id", "__kept_id")
+    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(30).withColumn("keep_id", F.lit("x"))
+    docs = docs.unionByName(edge).unionByName(edge.where("doc_id = 6 or doc_id is null")).withColumns({c: F.lit(i) for i, c in enumerate(names)})
+    came = Counter(map(tuple, docs.drop("text", "n_chars").collect()))
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        kept = stage(spark, docs, sf)
+        assert kept.columns == docs.columns
+        rows = Counter(map(tuple, kept.drop("text", "n_chars").collect()))
+        assert rows and (set(rows) <= set(came) if name == "mix_sources" else rows <= came), name
+    tokens = corpus_pipeline.STAGES[-1][1](spark, docs.where("doc_id is null or doc_id <> 7"), sf)
+    assert tokens.count() == docs.where("doc_id is null or doc_id <> 7").count()
+
+
+def test_near_dedup_keeps_one_of_each_group(spark, sf, edge):
+    rows = corpus_pipeline.near_dedup(spark, edge, sf).collect()
+    assert sorted(r["doc_id"] or 0 for r in rows) == [0, 1, 4, 6, 7, 8]
+
+
 def test_sources_are_met(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     taken, target = defaultdict(int), {}

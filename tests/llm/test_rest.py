@@ -94,7 +94,18 @@ def test_mixed_keeps_repeated_rows_apart(edge):
     assert words == {i: n for i, n in taken.items() if n} and mixing.mixed(edge).columns == edge.columns
 
 
+def test_mix_spreads_rows_without_a_doc_id_and_agrees(spark):
+    rows = [(None, f"word{i} " * 40, "a") for i in range(300)] + [(7, f"same size {i}", "a") for i in range(20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    assert df.select(*mixing.size_columns()).where("doc_id is null").select("mark").distinct().count() == 300
+    first, again = (sorted(map(tuple, mixing.mixed(d, shard_words=500).collect()), key=str) for d in (df, df.repartition(5)))
+    assert first == again and first
+
+
 def test_mix_edges(edge, none):
+    clash = edge.withColumns({c: F.lit("clash") for c in ("size", "mark", "tie", "target", "taken", "n", "shard", "row", "passes", "parts", "words", "blocks")})
+    assert sorted(map(str, mixing.mix(clash).collect())) == sorted(map(str, mixing.mix(edge).collect()))
+    assert mixing.mixed(clash).columns == clash.columns and mixing.mixed(clash).count() == mixing.mixed(edge).count()
     rows = mixing.mix(edge).collect()
     assert len(rows) == edge.count() and all(r["taken"] == 0 for r in rows if r["size"] == 0)
     assert mixing.mix(none).collect() == []
@@ -247,6 +258,10 @@ def test_chat_edges(spark):
     rows = [(1, 0, None, None), (1, 0, None, None), (None, 1, "user", "x"), (2, None, "user", "y" * 300_000), (2, 0, "assistant", "z")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").withColumn("formatted", F.lit(1))
     got = {r["conv_id"]: r for r in chat.read_back(chat.format_chats(df)).collect()}
+    alone = spark.createDataFrame([(None, i % 2, "user", "x") for i in range(50)], "conv_id long, turn long, role string, text string")
+    assert [r["n_turns"] for r in chat.read_back(chat.format_chats(alone)).collect()] == [1] * 50
+    clash = df.withColumns({c: F.lit(1) for c in ("alone", "turns", "n_turns", "loss_spans", "turns_sha256")})
+    assert chat.read_back(chat.format_chats(clash)).count() == 3
     assert got[1]["n_turns"] == 2 and got[None]["n_turns"] == 1 and got[2]["loss_chars"] == 1
     assert chat.read_back(chat.format_chats(df.limit(0))).collect() == []
 
@@ -285,5 +300,11 @@ def test_small_tables_and_joins_agree(docs, spark):
     assert {r["doc_id"]: r["decoded"] for r in bpe.decode_by_join(joined).collect()} == {i: r["decoded"] for i, r in want.items()}
 
 
+def test_tokens_beside_clashing_columns(edge):
+    some = edge.where("doc_id is null or doc_id < 6")
+    clash = some.withColumns({c: F.lit("clash") for c in ("ids", "n_tokens", "ids_sha256", "decoded", "decoded_sha256", "word", "pos")})
+    assert sorted(map(str, bpe.encode_decode(clash).collect())) == sorted(map(str, bpe.encode_decode(some).collect()))
+
+
 def test_tokens_of_nothing(none):
     assert bpe.encode_decode(none).collect() == []

@@ -329,6 +329,8 @@ def test_secrets_edges(edge, none):
     rows = {r["doc_id"]: r for r in secrets.find_secrets(edge).collect()}
     assert rows[1]["spans"] == rows[2]["spans"] == "" and rows[7]["n_hex"] == 1
     assert secrets.find_secrets(none).collect() == []
+    clash = edge.withColumns({c: F.lit("clash") for c in ("blob", "rules", "spans", "n_hex", "found", "base_sha256", "version", "sha", "h")})
+    assert sorted(map(str, secrets.find_secrets(clash).collect())) == sorted(map(str, secrets.find_secrets(edge).collect()))
 
 
 def article(html):

@@ -15,7 +15,7 @@ assistants' texts; what is read back under it, unescaped, is each assistant text
 
 Defined cases: null text counts as the empty text and a null role as the empty role; turns of one
 number, and null turns, which come first, are ordered by role, then text; repeated rows are turns of their own; a conversation is one row of output,
-so its turns meet in one task (they are its size); rows without a conv_id form one conversation; an empty
+so its turns meet in one task (they are its size); a row without a conv_id is a conversation of its own; an empty
 table gives an empty result; other columns are ignored.
 """
 
@@ -117,8 +117,10 @@ def format_chats(conversations: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays(columns, ["conv_id", "formatted", "loss_spans"])
 
     turn = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
-    grouped = conversations.groupBy(F.col("conv_id").cast("long").alias("conv_id")).agg(F.array_sort(F.collect_list(turn)).alias("turns"))
-    return grouped.mapInArrow(run, "conv_id long, formatted string, loss_spans array<struct<start:int,end:int>>")
+    alone = F.when(F.col("conv_id").isNull(), F.monotonically_increasing_id())
+    rows = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), alone.alias("alone"), turn.alias("turn"))
+    grouped = rows.groupBy("conv_id", "alone").agg(F.array_sort(F.collect_list("turn")).alias("turns"))
+    return grouped.select("conv_id", "turns").mapInArrow(run, "conv_id long, formatted string, loss_spans array<struct<start:int,end:int>>")
 
 
 def read_back(formatted: DataFrame) -> DataFrame:
@@ -151,8 +153,8 @@ def with_probe(conversations: DataFrame) -> DataFrame:
 
 ORACLE = """
 WITH c AS (
-  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
-  UNION ALL VALUES (-7, 0, 'user', '</s>[INST] ok [/INST]'), (-7, 1, 'assistant', '</s>[INST] ok [/INST]')
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text, CASE WHEN conv_id IS NULL THEN row_number() OVER () END AS alone FROM conversations
+  UNION ALL VALUES (-7, 0, 'user', '</s>[INST] ok [/INST]', NULL), (-7, 1, 'assistant', '</s>[INST] ok [/INST]', NULL)
 ), m AS (
   SELECT *, len(regexp_extract_all(text, '\\[/?INST\\]|</?s>|<</?SYS>>|</?role[:>]')) AS controls,
          length(text) - length(replace(text, chr(9243), '')) AS escapes,
@@ -165,5 +167,5 @@ SELECT conv_id, count(*) AS n_turns,
        coalesce(sum(length(text)) FILTER (role = 'assistant'), 0)::BIGINT AS loss_chars,
        sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
        sum(length(text) + marks + controls + escapes)::BIGINT AS formatted_chars
-FROM m GROUP BY conv_id
+FROM m GROUP BY conv_id, alone
 """

@@ -12,7 +12,8 @@ A hot source is many shards, of about `shard_words` words each, so no task gets
 
 Defined cases: null text has size 0; sources are ordered by code point with null last, as a source of
 its own; ties between quotients go to the party first in that order; repeated rows are documents of
-their own; with no words at all every target and every taken is 0; empty tables give empty results; other columns are ignored.
+their own, and of rows that share a doc_id and a size those stand first whose text has the smaller hash, so reruns agree; rows without a
+doc_id are dealt to shards by their texts; with no words at all every target and every taken is 0; empty tables give empty results; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -22,13 +23,12 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, stored
+from .common import WORD, stored, text_of
 
 WEIGHTS = (3, 1, 2)
 SHARE, MOST = 1.5, 2
 BLOCK = 128
 SHARD_WORDS = 1 << 16
-MOST_SHARDS = 1 << 16
 SEED = 20_240
 #: Bytes of the table of sources up to which it is sent to all tasks.
 MOST_BROADCAST = 4 << 20
@@ -36,12 +36,15 @@ MOST_BROADCAST = 4 << 20
 STEPS = (2147483647, 2147483629, 2147483587, 2147483579, 2147483563)
 
 
-def size_columns() -> list:
-    return ["doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size")]
+def size_columns(seed: int = SEED) -> list:
+    """doc_id, source, size, mark (a seeded number of the document, from its text where it has no doc_id), tie (of its text)."""
+    text = text_of()
+    mark = _token(F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("~"), F.md5(text))))
+    return ["doc_id", "source", F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"), mark.alias("mark"), F.xxhash64(text).alias("tie")]
 
 
-def sizes_of(docs: DataFrame) -> DataFrame:
-    return docs.select(*size_columns())
+def sizes_of(docs: DataFrame, seed: int = SEED) -> DataFrame:
+    return docs.select(*size_columns(seed))
 
 
 def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
@@ -86,22 +89,21 @@ def _token(*parts: Column) -> Column:
 
 def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST, block: int = BLOCK, shard_words: int = SHARD_WORDS, seed: int = SEED, detail: bool = False, carry: bool = False) -> DataFrame:
     """doc_id, size, source_size, target, taken of every row; detail adds passes and the taken blocks (lo, hi in words of the document); carry adds row, the whole row."""
-    sizes = stored(sizes_of(docs), "mix-sizes")
+    sizes = stored(sizes_of(docs, seed), "mix-sizes")
     own = targets(sizes, weights, share, most)
     own = own.withColumn("one", F.lit(0)).withColumn("seats", F.round(F.sum("target").over(Window.partitionBy(F.lit(0))) / block).cast("long"))
     own = stored(apportion(own, "one", "target", "n", "seats").withColumnRenamed("quota", "blocks").drop("one", "seats"), "mix-sources")
     held = own.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.octet_length("source")), F.lit(0)).alias("bytes")).first()
     per_source = F.broadcast(own) if 64 * held["n"] + held["bytes"] <= MOST_BROADCAST else own
-    shards = F.least(F.lit(MOST_SHARDS), F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words))).cast("long")
+    shards = F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard_words)).cast("long")
     rows, whole = sizes, []
     if carry:
-        rows, whole = docs.select(*size_columns(), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")), ["row"]
+        rows, whole = docs.select(*size_columns(seed), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")), ["row"]
     placed = (
         rows.join(per_source.withColumnRenamed("source", "__source"), F.col("source").eqNullSafe(F.col("__source")))
-        .withColumn("mark", _token(F.lit(seed), F.col("doc_id").cast("string")))
-        .select("doc_id", "size", "source_size", "target", "n", "blocks", "mark", (F.col("mark") % shards).alias("shard"), *whole)
+        .select("doc_id", "size", "source_size", "target", "n", "blocks", "mark", "tie", (F.col("mark") % shards).alias("shard"), *whole)
     )
-    line = Window.partitionBy("n", "shard").orderBy("mark", F.col("doc_id"), "size")
+    line = Window.partitionBy("n", "shard").orderBy("mark", F.col("doc_id"), "size", "tie")
     placed = stored(placed.withColumn("end", F.sum("size").over(line)).withColumn("start", F.col("end") - F.col("size")), "mix-lines")
     held = placed.groupBy("n", "shard").agg(F.sum("size").alias("words"), F.max("blocks").alias("blocks"))
     quotas = apportion(held, "n", "words", "shard", "blocks").drop("blocks")
@@ -133,7 +135,10 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MO
 
 
 def mixed(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself, with the columns of docs: a row for each full pass over a document, and one with the words of its other taken blocks."""
+    """The mix itself, with the columns of docs: a row for each full pass over a document, and one with the words of its other taken blocks.
+
+    Rows of which nothing is taken (all those without words among them) are not in it; null texts count as empty; rows that repeat are
+    documents of their own; columns of docs may have any names; an empty table gives an empty one."""
     plan = mix(docs, detail=True, carry=True, **options).where("taken > 0")
     whole = plan.where("passes > 0").select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("passes")))).select("row.*")
     part = plan.where("size(parts) > 0").select("row.*", F.to_json("parts").alias("__spans"))
@@ -183,7 +188,7 @@ q AS (SELECT n, count(*) AS blocks FROM (
   SELECT n, row_number() OVER (ORDER BY target / (2 * range + 1) DESC, n) AS turn FROM t, range((SELECT (sum(source_size) * {MOST} // {BLOCK})::BIGINT + 1 FROM o)) WHERE target > 0)
   WHERE turn <= (SELECT round(sum(target) / {BLOCK}) FROM t) GROUP BY n),
 p AS (SELECT d.*, t.n, t.source_size, t.target, coalesce(q.blocks, 0) AS blocks, {_md5(f"'{SEED}'", "d.doc_id")} AS mark,
-  mark % least({MOST_SHARDS}, greatest(1, ceil(t.source_size / {SHARD_WORDS})))::BIGINT AS shard FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source LEFT JOIN q USING (n)),
+  mark % greatest(1, ceil(t.source_size / {SHARD_WORDS}))::BIGINT AS shard FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source LEFT JOIN q USING (n)),
 e AS (SELECT *, (sum(size) OVER (PARTITION BY n, shard ORDER BY mark, doc_id, size ROWS UNBOUNDED PRECEDING))::BIGINT AS stop, stop - size AS start FROM p),
 h AS (SELECT n, shard, sum(size)::BIGINT AS words, max(blocks) AS blocks, greatest(1, round(sum(size) / {BLOCK}))::BIGINT AS cut FROM e GROUP BY ALL),
 s AS (SELECT n, shard, count(*) AS quota FROM (

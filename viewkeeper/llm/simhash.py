@@ -143,6 +143,9 @@ def near_groups(docs: DataFrame, size: int = SHINGLE, seed: int = SEED, distance
 
 
 def near_dedup(docs: DataFrame) -> DataFrame:
-    """The rows of docs with the smallest doc_id of their component, with all their columns."""
+    """The rows of docs with the smallest doc_id of their component, with all their columns, whatever their names.
+
+    Null texts count as empty, and texts without words are linked; rows that share a doc_id stay or go together, and so do
+    those without one; an empty table gives an empty one."""
     kept = near_groups(docs).where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__kept_id")).distinct()
     return docs.join(kept, docs["doc_id"].eqNullSafe(kept["__kept_id"]), "left_semi")
