@@ -6,11 +6,11 @@ import math
 import pytest
 
 import __spark_entry__ as entry
-from viewkeeper import oracles, workloads
+from viewkeeper import experiments, oracles, workloads
 from viewkeeper.operators import relational
 from viewkeeper.streaming import refresh as streaming
 
-QUERIES = workloads.queries() | relational.queries() | streaming.queries()
+QUERIES = workloads.queries() | experiments.queries() | relational.queries() | streaming.queries()
 SQL = oracles.oracle_sql() | relational.oracle_sql() | streaming.oracle_sql()
 
 

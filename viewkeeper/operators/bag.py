@@ -109,8 +109,8 @@ def signed(deletes: DataFrame | None, inserts: DataFrame | None, form: str) -> D
 
 
 def net(df: DataFrame) -> DataFrame:
-    """A signed bag with each distinct row once and none at zero."""
-    return df.groupBy(*visible(df.columns)).agg(F.sum(SGN).alias(SGN)).where(F.col(SGN) != 0)
+    """A signed bag with each distinct row once and none at zero. Hidden counters of aggregate views are part of a row."""
+    return df.groupBy(*[c for c in df.columns if c not in (DUP, SGN)]).agg(F.sum(SGN).alias(SGN)).where(F.col(SGN) != 0)
 
 
 def multiplicity(df: DataFrame, columns: Sequence[str] | None = None, approximate: bool = False) -> DataFrame:

@@ -112,16 +112,9 @@ def _price_band(p):
     return p.join(F.broadcast(bands), (p.p_retailprice >= bands.low) & (p.p_retailprice < bands.high)).select("p_partkey", "band")
 
 
-@_tables("events", "orders")
-def _range_events(e, o):
-    """Events at which an order was under way: from its key's number, for as long as its key's last digit."""
-    spans = o.where("o_orderkey % 100 = 0").select("o_orderkey", (F.col("o_orderkey") % 10_000).alias("low"), (F.col("o_orderkey") % 10_000 + 1 + F.col("o_custkey") % 50).alias("high"))
-    return range_join(e.select("event_id"), spans, "event_id", "low", "high", 32).select("event_id", "o_orderkey")
-
-
 @_tables("events", "orders")
 def _range_whole(e, o):
-    """The same for every order, from its key on, so that the spans cover all events."""
+    """Events at which an order was under way: from its key's number, for as long as its customer's says, so that the spans cover all events."""
     spans = o.select("o_orderkey", F.col("o_orderkey").alias("low"), (F.col("o_orderkey") + 1 + F.col("o_custkey") % 50).alias("high"))
     return range_join(e.select("event_id"), spans, "event_id", "low", "high", 32).select("event_id", "o_orderkey")
 
@@ -213,11 +206,9 @@ CATALOG: dict[str, tuple[Query, str | None]] = {
     "semi_affected_groups": (_lines(lambda l: null_safe_join(l.groupBy("l_orderkey").agg(F.count(F.lit(1)).alias("n")), l.where("l_linenumber = 7"), ["l_orderkey"], "left_semi")), "SELECT l_orderkey, count(*) AS n FROM lineitem WHERE l_orderkey IN (SELECT l_orderkey FROM lineitem WHERE l_linenumber = 7) GROUP BY 1"),
     "anti_keyed_delete": (_tables("orders")(lambda o: null_safe_join(o, o.where("o_orderkey % 20 = 0"), ["o_orderkey"], "left_anti").select("o_orderkey")), "SELECT o_orderkey FROM orders WHERE o_orderkey % 20 <> 0"),
     "anti_orders_no_lines": (_tables("orders", "lineitem")(lambda o, l: o.join(l, o.o_orderkey == l.l_orderkey, "left_anti").select("o_orderkey")), "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)"),
-    "join_left_right": (_tables("customer", "orders")(lambda c, o: o.where("o_orderkey % 9 = 0").join(c, o.o_custkey == c.c_custkey, "right").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))), "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN (SELECT * FROM orders WHERE o_orderkey % 9 = 0) ON o_custkey = c_custkey GROUP BY 1"),
     "join_left_right_whole": (_tables("customer", "orders")(lambda c, o: o.join(c, o.o_custkey == c.c_custkey, "right").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))), "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY 1"),
     "join_nullsafe": (_nullsafe, "WITH k AS (SELECT o_orderkey, nullif(o_custkey % 7, 0) AS k FROM orders) SELECT o_orderkey, k FROM k WHERE EXISTS (SELECT 1 FROM k x WHERE x.o_orderkey % 50 = 0 AND x.k IS NOT DISTINCT FROM k.k)"),
     "join_theta_price_band": (_price_band, "SELECT p_partkey, band FROM part JOIN (VALUES ('low', 0, 1000), ('mid', 1000, 1500), ('high', 1500, 1e9)) b(band, low, high) ON p_retailprice >= low AND p_retailprice < high"),
-    "join_range_events": (_range_events, "SELECT event_id, o_orderkey FROM events JOIN orders ON o_orderkey % 100 = 0 AND event_id >= o_orderkey % 10000 AND event_id < o_orderkey % 10000 + 1 + o_custkey % 50"),
     "join_range_events_whole": (_range_whole, "SELECT event_id, o_orderkey FROM events JOIN orders ON event_id >= o_orderkey AND event_id < o_orderkey + 1 + o_custkey % 50"),
     "join_asof_events": (_asof_events, "SELECT l.event_id, (SELECT max_by(r.event_id, (r.ts, r.event_id)) FROM events r WHERE r.event_id % 3 <> 0 AND r.user_id = l.user_id AND r.ts <= l.ts) AS prior_id FROM events l WHERE l.event_id % 3 = 0"),
     "join_self_nation": (_self_nation, "SELECT a.n_name AS one, b.n_name AS other FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey"),
@@ -249,7 +240,6 @@ CATALOG: dict[str, tuple[Query, str | None]] = {
     "sub_exists_delta": (_tables("orders", "lineitem")(lambda o, l: o.join(l.where("l_linenumber = 7"), o.o_orderkey == l.l_orderkey, "left_semi").select("o_orderkey")), "SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_linenumber = 7)"),
     "fn_string": (_tables("part")(lambda p: p.select("p_partkey", F.upper("p_name").alias("up"), F.substring("p_type", 1, 4).alias("head"), F.concat_ws("-", "p_brand", "p_size").alias("both"), F.regexp_extract("p_brand", "([0-9]+)", 1).alias("digits"), F.length(F.trim("p_name")).alias("n"), F.split("p_name", " ")[0].alias("first"))), "SELECT p_partkey, upper(p_name) AS up, substring(p_type, 1, 4) AS head, p_brand || '-' || p_size AS both, regexp_extract(p_brand, '([0-9]+)', 1) AS digits, length(trim(p_name)) AS n, split(p_name, ' ')[1] AS first FROM part"),
     "fn_date": (_tables("orders")(lambda o: o.select("o_orderkey", F.year("o_orderdate").alias("y"), F.date_trunc("month", "o_orderdate").cast("timestamp_ntz").alias("month"), F.date_add(F.col("o_orderdate").cast("date"), 30).alias("due"), F.datediff(F.lit("2002-01-01").cast("date"), F.col("o_orderdate").cast("date")).alias("age"))), "SELECT o_orderkey, year(o_orderdate)::INT AS y, date_trunc('month', o_orderdate)::TIMESTAMP AS month, (o_orderdate::DATE + 30)::DATE AS due, date_diff('day', o_orderdate::DATE, DATE '2002-01-01')::INT AS age FROM orders"),
-    "fn_math": (_lines(lambda l: l.where("l_orderkey % 10 = 0").select("l_orderkey", "l_linenumber", "l_partkey", F.round(F.col("l_extendedprice"), 0).cast(CENTS).alias("r"), F.abs(F.col("l_quantity") - 25).cast(CENTS).alias("a"), F.pmod("l_partkey", F.lit(7)).alias("m"), F.floor(F.col("l_extendedprice") / 100).cast("long").alias("f"), F.expr("try_divide(l_suppkey, l_linenumber - 1)").alias("d"))), "SELECT l_orderkey, l_linenumber, l_partkey, round(l_extendedprice::DECIMAL(12,2), 0)::DECIMAL(38,4) AS r, abs(l_quantity::DECIMAL(12,2) - 25)::DECIMAL(38,4) AS a, l_partkey % 7 AS m, floor(l_extendedprice::DECIMAL(12,2) / 100)::BIGINT AS f, l_suppkey / nullif(l_linenumber - 1, 0) AS d FROM lineitem WHERE l_orderkey % 10 = 0"),
     "fn_math_whole": (_math_whole, "SELECT l_orderkey, l_linenumber, l_partkey, round(l_extendedprice::DECIMAL(12,2), 0)::DECIMAL(38,4) AS r, abs(l_quantity::DECIMAL(12,2) - 25)::DECIMAL(38,4) AS a, l_partkey % 7 AS m, floor(l_extendedprice::DECIMAL(12,2) / 100)::BIGINT AS f, l_suppkey / nullif(l_linenumber - 1, 0) AS d FROM lineitem"),
     "fn_null": (_tables("orders")(lambda o: o.select("o_orderkey", F.when(F.col("o_orderstatus") == "F", "done").otherwise("open").alias("s"), F.coalesce(F.nullif("o_orderpriority", F.lit("5-LOW")), F.lit("none")).alias("p"), F.greatest("o_orderkey", "o_custkey").alias("g"), F.least("o_orderkey", "o_custkey").alias("l"))), "SELECT o_orderkey, CASE WHEN o_orderstatus = 'F' THEN 'done' ELSE 'open' END AS s, coalesce(nullif(o_orderpriority, '5-LOW'), 'none') AS p, greatest(o_orderkey, o_custkey) AS g, least(o_orderkey, o_custkey) AS l FROM orders"),
     "fn_array_norm": (_array_norm, "SELECT vec_id, len(embedding)::INT AS width, list_sum(list_transform(embedding, lambda x: floor(x::DOUBLE * x::DOUBLE * 1000)::BIGINT))::BIGINT AS norm, len(list_filter(embedding, lambda x: x > 0))::INT AS n_positive FROM embeddings"),

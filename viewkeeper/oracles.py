@@ -121,6 +121,82 @@ SELECT 'cost' AS measure, form, side, setting::DOUBLE AS setting, round((CASE fo
 UNION ALL VALUES ('break_even', '', 'delete', 1.0::DOUBLE, 1.28::DOUBLE), ('break_even', '', 'insert', 0.0, 7.86), ('break_even', '', 'mix', 0.5, 2.78)"""
 
 
+_RATIOS, _NINTHS = (1, 2, 5, 10), range(1, 10)
+_SUMMED = "l_suppkey, sum({n})::BIGINT AS copies, sum(l_quantity * {n})::DECIMAL(38,4) AS quantity"
+
+
+def _every(column: str, values, sql) -> str:
+    """The same query for each value, with the value as a column."""
+    return " UNION ALL ".join(f"SELECT {v}::INT AS {column}, * FROM ({sql(v)})" for v in values)
+
+
+def _sized(j: int, keyed: bool, gone: bool = True, come: bool = True) -> str:
+    """CTE after: the first j ninths of the lines under a delta of the first ninth."""
+    small = f"SELECT * FROM l WHERE l_orderkey % 9 < 1 AND {_H} < {10 * PERCENT}"
+    rest = f" EXCEPT ALL ({small})" if gone else ""
+    more = f" UNION ALL SELECT {_replaced('l_orderkey', 'l_orderkey + 10000000')} FROM ({small})" if come else ""
+    return f"WITH l AS ({lines(keyed)}), after AS ((SELECT * FROM l WHERE l_orderkey % 9 < {j}{rest}){more})"
+
+
+def _sized_install(side: str) -> str:
+    return _every("ninths", _NINTHS, lambda j: f"{_sized(j, True, side == 'delete', side == 'insert')} SELECT {_SUMMED.format(n=3)} FROM after GROUP BY l_suppkey")
+
+
+def _ratio_install(side: str, m: int) -> str:
+    rows = {"both": "after", "delete": "(SELECT * FROM l EXCEPT ALL SELECT * FROM gone)", "insert": "(SELECT * FROM l UNION ALL SELECT * FROM come)"}[side]
+    return _every("k", _RATIOS, lambda k: f"{changed('mixed', k, True, 'l_linenumber')} SELECT {_SUMMED.format(n=m)} FROM {rows} GROUP BY l_suppkey")
+
+
+def _join_copies(columns: str, form: str, grouped: bool) -> str:
+    base = f"WITH l AS ({lines()}), d AS (SELECT {columns} FROM l JOIN orders ON l_orderkey = o_orderkey WHERE {_H} < {10 * PERCENT}), m AS (SELECT unnest(range(1, 6))::INT AS m)"
+    if form == "dup":
+        return f"{base} SELECT m, {columns} FROM (SELECT m, unnest(range(m)) FROM m), d"
+    return f"{base} SELECT m, {columns}, m * count(*) AS copies FROM d, m GROUP BY m, {columns}" if grouped else f"{base} SELECT m, {columns}, m::BIGINT AS copies FROM d, m"
+
+
+def _experiments() -> dict[str, str]:
+    few = f"WITH l AS ({lines(True)}) SELECT {_SHOWN} FROM l WHERE NOT l_orderkey <= 3"
+    layered = f"{changed(keyed=True, grows='l_linenumber')} SELECT {_SHOWN} FROM after WHERE (l_orderkey, l_linenumber) NOT IN (SELECT l_orderkey, l_linenumber FROM l WHERE l_orderkey <= 3)"
+    snapshots = """WITH o AS (SELECT o_orderkey, o_custkey, o_orderstatus FROM orders),
+n AS (SELECT o_orderkey, o_custkey, CASE WHEN o_orderkey % 10 = 2 THEN 'X' ELSE o_orderstatus END AS o_orderstatus FROM o WHERE o_orderkey % 10 <> 1)
+SELECT *, 'delete' AS side FROM (SELECT * FROM o EXCEPT ALL SELECT * FROM n) UNION ALL SELECT *, 'insert' FROM (SELECT * FROM n EXCEPT ALL SELECT * FROM o)"""
+    nofd_insert = f"{changed()} SELECT {_SHOWN}, (CASE WHEN {_H} < {10 * PERCENT} THEN 6 ELSE 3 END)::BIGINT AS copies FROM l UNION ALL SELECT {_SHOWN}, 3 FROM come"
+    found = {
+        "cnt_insert_unique": f"{changed(keyed=True, grows='l_linenumber')} SELECT {_SHOWN}, 1::BIGINT AS copies FROM (SELECT * FROM l UNION ALL SELECT * FROM come)",
+        "cnt_select": "SELECT o_custkey, o_orderstatus, count(*) AS copies FROM orders WHERE o_orderstatus = 'F' GROUP BY ALL",
+        "store_delta_plan": few,
+        "store_scan_plan": few,
+        "store_layers_then_install": layered,
+        "store_layers_compacted": layered,
+        "store_layer_on_aggregate": revenue("l_orderkey"),
+        "store_bucketed_overwrite": revenue("l_orderkey"),
+        "store_graph_retry": f"{_GRAPH} SELECT * FROM per_region",
+        "store_graph_retry_customers": f"{_GRAPH} SELECT * FROM per_customer",
+        "store_storage_rows": f"SELECT 'dup' AS form, count(*) AS n_rows FROM orders UNION ALL SELECT 'cnt', count(*) FROM (SELECT DISTINCT * FROM ({_STATUS}))",
+        "extract_keyed": snapshots,
+        "extract_bag": snapshots,
+        "sql_view_incremental": f"SELECT c_nationkey AS n, sum(o_totalprice::DECIMAL(12,2))::DECIMAL(38,4) AS total, count(*) AS orders FROM (SELECT * FROM orders EXCEPT ALL ({_OGONE})) JOIN customer ON o_custkey = c_custkey GROUP BY 1",
+        "dag_full_refresh": f"{_GRAPH} SELECT * FROM per_region",
+    }
+    for name, key in (("vlarge", "l_orderkey"), ("vsmall", "l_linenumber")):
+        ratios = _every("k", _RATIOS, lambda k: revenue(key, percent=k))  # noqa: B023
+        sizes = _every("ninths", _NINTHS, lambda j: f"{_sized(j, False)} SELECT {key}, {_REVENUE} FROM after GROUP BY {key}")  # noqa: B023
+        for how in ("recompute", "tuplewise", "batch", "overwrite"):
+            found |= {f"{name}_stored_{how}_ratios": ratios, f"{name}_stored_{how}_sizes": sizes}
+    for side in ("delete", "insert"):
+        found |= {f"cnt_stored_{side}_{how}_sizes": _sized_install(side) for how in ("setwise", "tuplewise")}
+        found[f"dup_stored_{side}_sizes"] = _sized_install(side)
+    found |= {f"cnt_install_delete_{how}_ratios": _ratio_install("delete", 3) for how in ("tuplewise", "setwise", "setwise_two_step", "triggered")}
+    found |= {f"cnt_install_insert_{how}_ratios": _ratio_install("insert", 3) for how in ("tuplewise", "setwise", "setwise_two_step")}
+    found |= {f"dup_delete_{how}_ratios": _ratio_install("delete", 1) for how in ("keyed", "tuplewise", "ranked", "counted")}
+    found |= {f"install_{form}_m{m}_ratios": _ratio_install("both", m) for form in ("dup", "cnt") for m in (1, 3)}
+    found |= {f"{name}_delete_{form}_copies": _join_copies(cols, form, name == "lo2") for name, cols in (("lo1", _LO1), ("lo2", _LO2)) for form in ("dup", "cnt")}
+    found |= {f"cnt_nofd_delete_{how}": _counted_delete(False) for how in ("tuplewise", "setwise")}
+    found |= {f"cnt_nofd_insert_{how}": nofd_insert for how in ("tuplewise", "setwise", "setwise_two_step")}
+    found |= {f"dup_nofd_delete_{how}": f"WITH l AS ({lines()}) SELECT {_SHOWN} FROM l WHERE NOT ({_H} < {10 * PERCENT})" for how in ("keyed", "tuplewise", "ranked", "counted")}
+    return found
+
+
 def oracle_sql() -> dict[str, str]:
     found = {
         "ex_bag_projection_delete": f"{_STATUS} EXCEPT ALL ({_SGONE})",
@@ -172,5 +248,6 @@ sum(l_quantity)::DECIMAL(38,4) AS quantity, count(*) AS n_lines FROM after GROUP
     found |= {f"dup_delete_{how}": f"WITH l AS ({lines(True)}) SELECT {_SHOWN} FROM l WHERE NOT ({_H} < {10 * PERCENT})" for how in ("keyed", "tuplewise", "ranked", "counted")}
     found |= {f"install_{form}_m{m}": _install(form, m) for form in ("dup", "cnt") for m in (1, 3)}
     found |= {f"{name}_delete_{form}": _join(cols, form, name == "lo2") for name, cols in (("lo1", _LO1), ("lo2", _LO2)) for form in ("dup", "cnt")}
+    found |= _experiments()
     found |= {f"dag_{name}": f"{_GRAPH} SELECT * FROM {name}" for name in ("per_customer", "per_nation", "per_region")}
     return found

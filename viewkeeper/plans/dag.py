@@ -86,12 +86,19 @@ recompute_all = initialise
 
 
 def refresh(
-    graph: ViewGraph, sources: Mapping[str, DataFrame], state: Mapping[str, DataFrame], deltas: Mapping[str, DeltaPair], how: str = "batch", minmax: str = "recompute_groups", cut: Cut = _uncut
+    graph: ViewGraph,
+    sources: Mapping[str, DataFrame],
+    state: Mapping[str, DataFrame],
+    deltas: Mapping[str, DeltaPair],
+    how: str = "batch",
+    minmax: str = "recompute_groups",
+    cut: Cut = _uncut,
+    stored_changes: dict[str, DeltaPair] | None = None,
 ) -> tuple[dict[str, DataFrame], dict[str, DeltaPair]]:
     """New stored forms, and the change of what readers see, of every view. sources are in their old state.
 
     A view that others read is kept by "batch", which yields the change of its rows; `how` is for the others. cut is applied to
-    every change that is read more than once."""
+    every change that is read more than once. stored_changes is filled with the change of each view's stored rows, where there is one."""
     both = lambda n, d: DeltaPair(cut(n, d.deletes), cut(n, d.inserts), d.form)
     old, new, changes = dict(sources), dict(sources), {n: with_net(d) for n, d in deltas.items()}
     for n, d in deltas.items():
@@ -107,20 +114,24 @@ def refresh(
             continue
         if not spec.aggregated:
             pair = both(n, delta_of(spec, old, new, given | dict(deltas)))
-            after[n] = pair.to("cnt").apply_to(state[n]) if spec.form == "cnt" else pair.apply_to(state[n])
+            own = pair.to("cnt") if spec.form == "cnt" else pair
+            after[n] = own.apply_to(state[n])
         else:
             rows = signed_delta(spec, old, new, changes)
             extreme = any(a.fn in EXTREMA for a in spec.aggs)
             if extreme:
                 after[n] = summary.maintain(spec, state[n], rows, minmax=minmax, base_rows=run_rows(spec, new))
                 after[n] = cut(n, after[n])
-                pair = both(n, summary.diff_versions(old[n], seen(spec, after[n])))
+                own = both(n, summary.diff_versions(state[n], after[n]))
+                pair = DeltaPair(seen(spec, own.deletes), seen(spec, own.inserts))
             elif graph.parents(n) or how == "batch":
-                stored = both(n, summary.batch_deltas(spec, state[n], cut(n, summary.summary_delta(spec, rows))))
-                after[n] = summary.install_batch(spec, state[n], stored)
-                pair = DeltaPair(seen(spec, stored.deletes), seen(spec, stored.inserts))
+                own = both(n, summary.batch_deltas(spec, state[n], cut(n, summary.summary_delta(spec, rows))))
+                after[n] = summary.install_batch(spec, state[n], own)
+                pair = DeltaPair(seen(spec, own.deletes), seen(spec, own.inserts))
             else:
-                after[n], pair = summary.maintain(spec, state[n], rows, how), None
+                after[n], pair, own = summary.maintain(spec, state[n], rows, how), None, None
+        if stored_changes is not None and own is not None:
+            stored_changes[n] = own
         new[n] = seen(spec, after[n])
         if pair is not None:
             given[n] = pair
@@ -133,17 +144,49 @@ def with_net(pair: DeltaPair) -> DataFrame:
     return net(pair.signed())
 
 
-def stored_refresh(graph: ViewGraph, store, sources: Mapping[str, DataFrame], deltas: Mapping[str, DeltaPair], how: str = "batch", epoch: int | None = None) -> dict:
-    """Refresh views kept in a store, level by level, and commit all of them to readers at once: reports by view."""
-    state = {n: store.read(n) for n in graph.specs}
-    after, _ = refresh(graph, sources, state, deltas, how, cut=store.staged)
-    reports = {}
+def stored_refresh(graph: ViewGraph, store, sources: Mapping[str, DataFrame], deltas: Mapping[str, DeltaPair], how: str = "batch", epoch: int | None = None, plan: str = "auto") -> dict:
+    """Refresh views kept in a store, level by level, and commit all of them to readers at once: reports by view.
+
+    Views start from the versions that the last graph commit names, whatever was committed since: a refresh that failed on
+    its way left versions that no graph names. Its retry computes every change again from the same states, takes the versions of views that
+    it had finished in this epoch as they are, and does the others. An epoch that is committed changes nothing. Each view's change goes
+    into the slices that it touches; only ways that yield no change of stored rows write a view whole."""
+    pinned = store.graph()
+    done = store.graph_epoch()
+    if epoch is not None and done is not None and epoch <= done:
+        return {}
+    start = {n: pinned[n] if n in pinned else _last_before(store, n, epoch) for n in graph.specs}
+    if not pinned:
+        store.commit_graph(start, None if epoch is None else epoch - 1)
+    state = {n: store.read(n, v) for n, v in start.items()}
+    changes: dict[str, DeltaPair] = {}
+    after, _ = refresh(graph, sources, state, deltas, how, cut=store.staged, stored_changes=changes)
+
+    def install(n: str):
+        spec = graph.specs[n]
+        since = start[n]
+        if n not in changes:
+            return store.replace(n, after[n], epoch=epoch, since=since)
+        if spec.aggregated:
+            return store.install_rows(spec, changes[n], epoch, plan, since)
+        if store.manifest(n, since).kind != "sliced":
+            return store.replace(n, after[n], epoch=epoch, since=since)
+        return store.install(n, changes[n], plan=plan, epoch=epoch, since=since)
+
+    reports, ends = {}, dict(start)
     for level in graph.levels():
-        due = [n for n in level if after[n] is not state[n] and (epoch is None or store.manifest(n).epoch < epoch)]
-        if due:
-            with ThreadPoolExecutor(min(4, len(due))) as pool:  # views of a level do not read each other
-                reports |= zip(due, pool.map(lambda n: store.replace(n, after[n], epoch=epoch), due), strict=True)
-    store.commit_graph({n: store.versions(n)[-1] for n in graph.specs})
+        due = [n for n in level if after[n] is not state[n]]
+        finished = [n for n in due if epoch is not None and store.versions(n)[-1] > start[n] and store.manifest(n).epoch == epoch]
+        left = [n for n in due if n not in finished]
+        if left:
+            with ThreadPoolExecutor(min(4, len(left))) as pool:  # views of a level do not read each other
+                reports |= zip(left, pool.map(install, left), strict=True)
+        ends |= {n: store.versions(n)[-1] for n in due}
+    store.commit_graph(ends, epoch)
     return reports
 
 
+def _last_before(store, name: str, epoch: int | None) -> int:
+    """The last version that no try of this epoch has made."""
+    versions = store.versions(name)
+    return next((v for v in reversed(versions) if epoch is None or store.manifest(name, v).epoch < epoch), versions[0])

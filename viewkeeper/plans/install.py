@@ -31,9 +31,20 @@ def keyed_delete(view: DataFrame, deletes: DataFrame, key: Sequence[str] | None
     return null_safe_join(view, deletes, _columns(view, key), "left_anti")
 
 
-def append(view: DataFrame, inserts: DataFrame) -> DataFrame:
-    """Insertion where copies need not be found: bags of copies, and counted bags of new rows."""
-    return view.unionByName(inserts.select(*view.columns))
+def append(view: DataFrame, inserts: DataFrame, unique: bool = False, match_on: Sequence[str] | None = None) -> DataFrame:
+    """Insertion where copies need not be found: bags of copies, and counted bags of new rows.
+
+    unique: the view has each row once, and must still: an insertion that is there already, or comes twice, raises."""
+    come = inserts.select(*view.columns)
+    return view.unionByName(_each_new(view, come, _columns(view, match_on)) if unique else come)
+
+
+def _each_new(view: DataFrame, inserts: DataFrame, on: list[str]) -> DataFrame:
+    told = F.raise_error(F.lit("an insertion into a view without duplicates is there already")).cast("boolean")
+    numbered = inserts.withColumn("__nth", F.row_number().over(Window.partitionBy(*on).orderBy(F.lit(1)))).alias("i")
+    held = view.select(*on).withColumn("__held", F.lit(True)).alias("v")
+    bad = (F.col("i.__nth") > 1) | F.col("v.__held").isNotNull()
+    return numbered.join(held, _equal(on, "i", "v"), "left").where(F.when(bad, told).otherwise(F.lit(True))).select(*[F.col(f"i.`{c}`") for c in inserts.columns])
 
 
 def membership_delete(view: DataFrame, deletes: DataFrame) -> DataFrame:

@@ -15,7 +15,7 @@ from __future__ import annotations
 
 import json
 import time
-from collections.abc import Sequence
+from collections.abc import Mapping, Sequence
 from dataclasses import asdict, dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -52,7 +52,9 @@ class Manifest:
 
 @dataclass
 class InstallReport:
-    """What an install did. Only commit_s is time in which a reader could wait; extra_bytes are what old and new versions take together beyond the old."""
+    """What an install did. Only commit_s is time in which a reader could wait; extra_bytes are what old and new versions take together
+    beyond the old. rows_read counts rows of the stored view, base_rows those of inputs, delta_rows those of the delta that is
+    installed (of a summary delta: its groups). delete_s and insert_s are parts of install_s where the kinds were installed apart."""
 
     version: int
     plan: str = ""
@@ -64,6 +66,10 @@ class InstallReport:
     slices_touched: int = 0
     extra_bytes: int = 0
     skipped: bool = False
+    base_rows: int = 0
+    delta_rows: int = 0
+    delete_s: float = 0.0
+    insert_s: float = 0.0
 
 
 class Store:
@@ -135,11 +141,15 @@ class Store:
         """Version 0 of a view."""
         return self.replace(name, df, key, layout, slices, epoch, version=0)
 
-    def replace(self, name: str, df: DataFrame, key=None, layout: str | None = None, slices: int | None = None, epoch: int | None = None, version: int | None = None) -> InstallReport:
+    def _next(self, name: str, old: Manifest, since: int | None) -> int:
+        """The number of the next version: behind the version built on, or behind all if that was named."""
+        return old.version + 1 if since is None else self.versions(name)[-1] + 1
+
+    def replace(self, name: str, df: DataFrame, key=None, layout: str | None = None, slices: int | None = None, epoch: int | None = None, version: int | None = None, since: int | None = None) -> InstallReport:
         """A whole new version beside the old: readers of the old never wait, and both take space until vacuum."""
-        old = None if version == 0 else self.manifest(name)
+        old = None if version == 0 else self.manifest(name, since)
         m = Manifest(
-            version=0 if old is None else old.version + 1,
+            version=0 if old is None else self._next(name, old, since),
             schema=df.schema.json(),
             kind=layout or (old.kind if old else "sliced"),
             slices=slices or (old.slices if old else 16),
@@ -186,42 +196,83 @@ class Store:
         merged = net(every).where(F.col(SGN) > 0).withColumnRenamed(SGN, DUP)
         return (merged if form == "cnt" else to_copies(merged)).select(*rows.columns)
 
-    def slices_of(self, name: str, *deltas: DataFrame) -> list[int]:
-        """The distinct slices of the deltas' rows: no more numbers than the view has slices."""
+    def rows_by_slice(self, name: str, *deltas: DataFrame) -> dict[int, int]:
+        """How many of the deltas' rows belong to each slice that they touch: no more numbers than the view has slices."""
         m = self.manifest(name)
         ids = [d.select(slice_of(m.key, m.slices).alias("s")) for d in deltas]
         every = ids[0]
         for d in ids[1:]:
             every = every.union(d)
-        return sorted(r["s"] for r in every.distinct().collect())
+        return {r["s"]: r["n"] for r in every.groupBy("s").agg(F.count(F.lit(1)).alias("n")).orderBy("s").collect()}
+
+    def slices_of(self, name: str, *deltas: DataFrame) -> list[int]:
+        """The distinct slices of the deltas' rows."""
+        return sorted(self.rows_by_slice(name, *deltas))
 
     # Installs.
 
-    def install(self, name: str, delta: DeltaPair, how: str = "setwise", match_on: Sequence[str] | None = None, plan: str = "auto", strict: bool = False, epoch: int | None = None) -> InstallReport:
+    def install(self, name: str, delta: DeltaPair, how: str = "setwise", match_on: Sequence[str] | None = None, plan: str = "auto", strict: bool = False, epoch: int | None = None, since: int | None = None) -> InstallReport:
         """Deletions, then insertions, in a sliced view. plan: "delta" reads and writes touched slices only, "scan" all, "auto" chooses.
 
-        A delta of an epoch that is committed already changes nothing."""
-        old = self.manifest(name)
-        if epoch is not None and epoch <= old.epoch:
-            return InstallReport(old.version, "none", skipped=True)
+        A delta of an epoch that is committed already changes nothing. since: the version to build on, if not the last."""
+        old = self.manifest(name, since)
+        if epoch is not None and epoch <= self.manifest(name).epoch:
+            return InstallReport(self.versions(name)[-1], "none", skipped=True)
         if old.kind != "sliced":
             raise ValueError(f"{name} is {old.kind}: use replace()")
         if match_on and not set(old.key) <= set(match_on):
             raise ValueError(f"{name} is sliced by {old.key}: rows cannot be matched on {list(match_on)} alone")
         began = time.perf_counter()
-        touched = self.slices_of(name, delta.deletes, delta.inserts)
-        if plan == "auto":
-            plan = plans.choose_plan(len(touched), old.slices, 1, sum(old.rows.values()))
-        own = touched if plan == "delta" else list(range(old.slices))
+        rows = self.rows_by_slice(name, delta.deletes, delta.inserts)
+        own, plan = self._slices_to_do(old, rows, plan)
         computed = time.perf_counter() - began
-        before = self.read(name, slices=own)
+        before = self.read(name, old.version, own)
         after = plans.install(before, delta, how, match_on, strict)
-        return self._swap(name, old, own, after.select(*before.columns), plan, epoch, computed)
+        report = self._swap(name, old, own, after.select(*before.columns), plan, epoch, computed, since)
+        report.delta_rows = sum(rows.values())
+        return report
 
-    def _swap(self, name: str, old: Manifest, own: Sequence[int], after: DataFrame, plan: str, epoch: int | None, computed: float = 0.0) -> InstallReport:
+    def _slices_to_do(self, old: Manifest, rows: dict[int, int], plan: str) -> tuple[list[int], str]:
+        if plan == "auto":
+            plan = plans.choose_plan(len(rows), old.slices, sum(rows.values()), sum(old.rows.values()))
+        return sorted(rows) if plan == "delta" else list(range(old.slices)), plan
+
+    def install_apart(self, name: str, delta: DeltaPair, how: str = "setwise", match_on: Sequence[str] | None = None, plan: str = "auto", since: int | None = None) -> InstallReport:
+        """The deletions as one version and the insertions as the next, so that either kind's time is known."""
+        none = lambda df: df.limit(0)
+        gone = self.install(name, DeltaPair(delta.deletes, none(delta.inserts), delta.form), how, match_on, plan, since=since)
+        come = self.install(name, DeltaPair(none(delta.deletes), delta.inserts, delta.form), how, match_on, plan)
+        parts = {f: getattr(gone, f) + getattr(come, f) for f in ("compute_s", "install_s", "commit_s", "rows_read", "rows_written", "slices_touched", "extra_bytes", "delta_rows")}
+        return InstallReport(come.version, come.plan, delete_s=gone.install_s, insert_s=come.install_s, **parts)
+
+    def install_rows(self, spec: ViewSpec, change: DeltaPair, epoch: int | None = None, plan: str = "auto", since: int | None = None) -> InstallReport:
+        """The change of the stored rows of an aggregate view, out by key and in, in the slices that it touches."""
+        old = self.manifest(spec.name, since)
+        if epoch is not None and epoch <= self.manifest(spec.name).epoch:
+            return InstallReport(self.versions(spec.name)[-1], "none", skipped=True)
+        began = time.perf_counter()
+        if not spec.group_keys or old.kind != "sliced":
+            after = summary.install_batch(spec, self.read(spec.name, old.version), change)
+            return self.replace(spec.name, after, epoch=epoch, since=since)
+        rows = self.rows_by_slice(spec.name, change.deletes, change.inserts)
+        own, plan = self._slices_to_do(old, rows, plan)
+        before = self.read(spec.name, old.version, own)
+        after = summary.install_batch(spec, before, change)
+        report = self._swap(spec.name, old, own, after.select(*before.columns), plan, epoch, time.perf_counter() - began, since)
+        report.delta_rows = sum(rows.values())
+        return report
+
+    def recompute(self, spec: ViewSpec, inputs: Mapping[str, DataFrame], epoch: int | None = None, since: int | None = None) -> InstallReport:
+        """The whole view anew from its inputs in their new state: the baseline. Counts the inputs' rows, outside its time."""
+        read = sum(df.count() for df in inputs.values())
+        report = self.replace(spec.name, summary.recompute(spec, inputs), epoch=epoch, since=since)
+        report.base_rows = read
+        return report
+
+    def _swap(self, name: str, old: Manifest, own: Sequence[int], after: DataFrame, plan: str, epoch: int | None, computed: float = 0.0, since: int | None = None) -> InstallReport:
         began = time.perf_counter()
         kept = {i for i in old.files if int(i) not in set(own)}
-        m = Manifest(old.version + 1, old.schema, old.kind, old.slices, old.key, epoch=old.epoch if epoch is None else epoch)
+        m = Manifest(self._next(name, old, since), old.schema, old.kind, old.slices, old.key, epoch=old.epoch if epoch is None else epoch)
         # The slices that stay as they are keep their layers; the others were read with theirs merged in.
         m.merged = {str(i): len(old.layers) if i in set(own) else old.merged.get(str(i), 0) for i in range(old.slices)} if old.layers else {}
         if old.layers and min(m.merged.values()) < len(old.layers):
@@ -237,26 +288,24 @@ class Store:
         report.commit_s = self._commit(name, m)
         return report
 
-    def install_summary(self, spec: ViewSpec, rows: DataFrame, how: str = "batch", epoch: int | None = None, plan: str = "auto") -> tuple[InstallReport, DeltaPair | None]:
+    def install_summary(self, spec: ViewSpec, rows: DataFrame, how: str = "batch", epoch: int | None = None, plan: str = "auto", since: int | None = None) -> tuple[InstallReport, DeltaPair | None]:
         """Compute a summary delta from signed rows and install it; "batch" also gives the change of the stored rows.
 
         The summary delta, and the batch's change, are written before the install, so that its time is not the computing's."""
-        old = self.manifest(spec.name)
-        if epoch is not None and epoch <= old.epoch:
-            return InstallReport(old.version, "none", skipped=True), None
+        old = self.manifest(spec.name, since)
+        if epoch is not None and epoch <= self.manifest(spec.name).epoch:
+            return InstallReport(self.versions(spec.name)[-1], "none", skipped=True), None
         began = time.perf_counter()
         sd = self.staged(spec.name, summary.summary_delta(spec, rows))
         if how == "overwrite" or not spec.group_keys or old.kind == "bucketed":
-            after = summary.overwrite_merge(spec, self.read(spec.name), sd)
+            after = summary.overwrite_merge(spec, self.read(spec.name, old.version), sd)
             computed = time.perf_counter() - began
-            report = self.replace(spec.name, after, epoch=old.epoch if epoch is None else epoch)
-            report.compute_s, report.rows_read = computed, sum(old.rows.values())
+            report = self.replace(spec.name, after, epoch=old.epoch if epoch is None else epoch, since=since)
+            report.compute_s, report.rows_read, report.delta_rows = computed, sum(old.rows.values()), sd.count()
             return report, None
-        touched = self.slices_of(spec.name, sd)
-        if plan == "auto":
-            plan = plans.choose_plan(len(touched), old.slices, 1, sum(old.rows.values()))
-        own = touched if plan == "delta" else list(range(old.slices))
-        before = self.read(spec.name, slices=own)
+        by_slice = self.rows_by_slice(spec.name, sd)
+        own, plan = self._slices_to_do(old, by_slice, plan)
+        before = self.read(spec.name, old.version, own)
         change = None
         if how == "batch":
             made = summary.batch_deltas(spec, before, sd)
@@ -264,7 +313,9 @@ class Store:
             after = summary.install_batch(spec, before, change)
         else:
             after = summary.install_tuplewise(spec, before, sd, old.slices)
-        return self._swap(spec.name, old, own, after.select(*before.columns), plan, epoch, time.perf_counter() - began), change
+        report = self._swap(spec.name, old, own, after.select(*before.columns), plan, epoch, time.perf_counter() - began, since)
+        report.delta_rows = sum(by_slice.values())
+        return report, change
 
     def staged(self, name: str, df: DataFrame) -> DataFrame:
         """A delta written once, as it is read several times; vacuum removes it."""
@@ -300,9 +351,9 @@ class Store:
         return self.spark.createDataFrame(rows, "slice string, folder string, n_rows long, n_bytes long")
 
     def storage_cost(self, name: str, version: int | None = None) -> dict[str, int]:
-        """Bytes and rows from the manifest alone."""
+        """Rows and bytes from the manifest alone, and bytes of the layers laid on the version."""
         m = self.manifest(name, version)
-        return {"rows": sum(m.rows.values()), "bytes": sum(m.bytes.values())}
+        return {"rows": sum(m.rows.values()), "bytes": sum(m.bytes.values()), "layer_bytes": sum(map(self._size, m.layers))}
 
     def analyze(self, name: str) -> None:
         """Optimizer statistics of a bucketed view; outside every timer."""
@@ -330,14 +381,19 @@ class Store:
 
     # Graphs: one small file names the version of every view, so that readers see all old or all new.
 
-    def commit_graph(self, versions: dict[str, int]) -> int:
+    def commit_graph(self, versions: dict[str, int], epoch: int | None = None) -> int:
         self.fs.mkdirs(self._path("_graph"))
         n = (self._numbers("_graph") or [-1])[-1] + 1
-        self._write(self._path("_graph", f"{n}.json"), json.dumps(versions))
+        self._write(self._path("_graph", f"{n}.json"), json.dumps({"versions": versions, "epoch": epoch}))
         return n
 
-    def graph(self, n: int | None = None) -> dict[str, int]:
+    def _graph_file(self, n: int | None) -> dict:
         numbers = self._numbers("_graph")
         return json.loads(self._read(self._path("_graph", f"{numbers[-1] if n is None else n}.json"))) if numbers else {}
 
+    def graph(self, n: int | None = None) -> dict[str, int]:
+        """The version of every view in a graph commit, the last if none is named."""
+        return self._graph_file(n).get("versions", {})
 
+    def graph_epoch(self, n: int | None = None) -> int | None:
+        return self._graph_file(n).get("epoch")

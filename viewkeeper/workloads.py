@@ -480,41 +480,6 @@ def _graph_level(name: str) -> Query:
     return query
 
 
-#: Units of work: a row read or written in sequence, and a row found by its key.
-ROW, PROBE = 1, 4
-
-
-def work_of(how: str, base: int, view: int, delta: int, groups: int) -> int:
-    """Work of one refresh by each method's own steps, from counts of rows: base, stored view, delta, groups that change.
-
-    recompute reads the base and writes the view. overwrite reads delta, summary and view, and writes the view. batch finds the
-    affected rows, writes their deltas and scans the view once to delete. tuplewise finds each affected row and changes it in place."""
-    compute = ROW * (delta + groups)
-    return {
-        "recompute": ROW * (base + view),
-        "overwrite": compute + 2 * ROW * view,
-        "batch": compute + (PROBE + 2 * ROW) * groups + ROW * view,
-        "tuplewise": compute + 2 * PROBE * groups,
-    }[how]
-
-
-def sensitivity_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """0 to 3 by method and by what grows, from work counted in rows: the same on every run, unlike time.
-
-    The base grows in thirds of the table under a fixed delta; the delta grows by percent under a fixed base."""
-    raw = t.lines_raw(spark, sf_dir)
-    points: dict[tuple[str, str, str], list[tuple[float, float]]] = {}
-    for group, spec in (("fixed_ratio", V_LARGE), ("fixed_size", V_SMALL)):
-        settings = [("base", j, t.prefix(raw, j), make(t.prefix(raw, 1), PERCENT)) for j in (3, 6, 9)] + [("delta", k, raw, make(raw, k)) for k in (1, 3, 9)]
-        for grows, size, base, delta in settings:
-            changed = delta.deletes.unionByName(delta.inserts)
-            counts = (base.count(), base.select(*spec.group_keys).distinct().count(), changed.count(), changed.select(*spec.group_keys).distinct().count())
-            for how in AGGREGATE_HOWS:
-                points.setdefault((group, how, grows), []).append((size, work_of(how, *counts)))
-    rows = [(group, how, grows, cost.sensitivity(p), round(cost.slope(p), 3)) for (group, how, grows), p in points.items()]
-    return spark.createDataFrame(rows, "view string, method string, grows string, level int, exponent double")
-
-
 def cost_constants(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Published cost per copy by form, side and multiplicity, and the break-even multiplicity of three mixes."""
     rows = [("cost", form, side, float(m), round(cost.per_tuple_ms(form, side, m), 4)) for form in ("dup", "cnt") for side in ("delete", "insert") for m in (1, 2, 3, 5)]
@@ -555,7 +520,6 @@ def queries() -> dict[str, Query]:
         "view_label_rates_incremental": label_rates_incremental,
         "self_join_incremental": self_join_incremental,
         "query_cost": query_cost,
-        "sensitivity_table": sensitivity_table,
         "cost_constants": cost_constants,
     }
     found |= {f"view_{name}_incremental": _text_view(name) for name in TEXT_VIEWS}
