@@ -6,6 +6,7 @@ from collections import Counter
 import pytest
 from pyspark.sql import functions as F
 
+from viewkeeper import experiments
 from viewkeeper import workloads as w
 from viewkeeper.functions.matching import SGN
 from viewkeeper.operators import bag
@@ -199,6 +200,128 @@ def test_graph_refresh_equals_recomputation(spark, sf, store):
     assert meter.equal_bags(store.read("per_region"), again["per_region"])
 
 
+def numbers_graph():
+    return (
+        ViewGraph()
+        .add(ViewSpec("b", (Branch((("src", "s"),), ("s.k", "s.g")),), kind="base"))
+        .add(ViewSpec("p", (Branch((("b", "x"),), ("x.k", "x.g")),), group_keys=("k", "g"), aggs=(AggSpec("count", None, "n"),)))
+        .add(ViewSpec("q", (Branch((("p", "y"),), ("y.g", "y.n")),), group_keys=("g",), aggs=(AggSpec("count", None, "groups"), AggSpec("sum", "n", "rows"))))
+        .add(ViewSpec("top", (Branch((("q", "z"),), ("z.groups",)),), group_keys=(), aggs=(AggSpec("max", "groups", "most"), AggSpec("count", None, "n"))))
+    )
+
+
+@pytest.mark.parametrize("fails_on", [("b",), ("p",), ("p", "q"), ("b", "q", "q")])
+def test_a_retried_epoch_gives_the_recomputed_views(spark, tmp_path, fails_on):
+    graph, store = numbers_graph(), experiments.FailingStore(spark, str(tmp_path / "g"))
+    src = spark.createDataFrame([(i, i % 3) for i in range(30)], "k int, g int")
+    delta = DeltaPair(src.where("k < 4"), spark.createDataFrame([(100 + i, i % 3) for i in range(5)] + [(7, 1)], "k int, g int"))
+    for n, df in initialise(graph, {"src": src}).items():
+        store.create(n, df, graph.specs[n].group_keys or None, slices=4)
+    for name in fails_on:
+        store.fails_on = name
+        with pytest.raises(experiments.Interrupted):
+            stored_refresh(graph, store, {"src": src}, {"src": delta}, epoch=0)
+        store.fails_on = None
+    before = initialise(graph, {"src": src})
+    assert all(meter.equal_bags(store.read(n, store.graph()[n]), before[n]) for n in graph.specs)  # readers still see the old state
+    stored_refresh(graph, store, {"src": src}, {"src": delta}, epoch=0)
+    again = initialise(graph, {"src": delta.apply_to(src)})
+    for n in graph.specs:
+        assert meter.equal_bags(store.read(n, store.graph()[n]), again[n]), n
+    assert stored_refresh(graph, store, {"src": src}, {"src": delta}, epoch=0) == {} and store.graph_epoch() == 0
+    new = delta.apply_to(src)
+    more = DeltaPair(new.where("k = 29"), new.limit(0))
+    stored_refresh(graph, store, {"src": new}, {"src": more}, epoch=1)
+    last = initialise(graph, {"src": more.apply_to(new)})
+    assert all(meter.equal_bags(store.read(n), last[n]) for n in graph.specs)
+
+
+def test_refresh_without_epochs_starts_from_the_last_commit(spark, tmp_path):
+    graph, store = numbers_graph(), experiments.FailingStore(spark, str(tmp_path / "g"))
+    src = spark.createDataFrame([(i, i % 3) for i in range(30)], "k int, g int")
+    for n, df in initialise(graph, {"src": src}).items():
+        store.create(n, df, graph.specs[n].group_keys or None, slices=4)
+    delta = DeltaPair(src.where("k < 4"), src.limit(0))
+    store.fails_on = "q"
+    with pytest.raises(experiments.Interrupted):
+        stored_refresh(graph, store, {"src": src}, {"src": delta})
+    stored_refresh(graph, store, {"src": src}, {"src": delta})
+    again = initialise(graph, {"src": delta.apply_to(src)})
+    assert all(meter.equal_bags(store.read(n, store.graph()[n]), again[n]) for n in graph.specs)
+
+
+def test_refresh_writes_touched_slices_only(spark, tmp_path):
+    graph, store = numbers_graph(), Store(spark, str(tmp_path / "g"))
+    src = spark.createDataFrame([(i, i % 3) for i in range(300)], "k int, g int")
+    for n, df in initialise(graph, {"src": src}).items():
+        store.create(n, df, graph.specs[n].group_keys or None, slices=16)
+    reports = stored_refresh(graph, store, {"src": src}, {"src": DeltaPair(src.where("k = 5"), src.limit(0))}, epoch=0)
+    assert reports["b"].slices_touched == reports["p"].slices_touched == reports["q"].slices_touched == 1
+    assert reports["p"].rows_written < 60
+
+
+@pytest.mark.parametrize("order", ["layer install layer install", "install layer compact install", "layer layer install compact layer", "layer vacuum install vacuum layer install"])
+@pytest.mark.parametrize("plan", ["delta", "scan"])
+def test_layers_and_installs_in_any_order(spark, store, order, plan):
+    r = random.Random(order)
+    held = Counter((k, "a") for k in range(60))
+    store.create("b", frame(spark, list(held.elements())), ["k"], slices=8)
+    for i, step in enumerate(order.split()):
+        if step in ("layer", "install"):
+            gone = r.sample(sorted(held), 3)
+            come = [(100 + 10 * i + j, "n") for j in range(2)]
+            pair = DeltaPair(frame(spark, gone), frame(spark, come))
+            report = store.install_layer("b", pair) if step == "layer" else store.install("b", pair, plan=plan)
+            assert report.version == store.versions("b")[-1]
+            held = held - Counter(gone) + Counter(come)
+        elif step == "compact":
+            store.compact("b")
+        else:
+            store.vacuum("b", keep=1)
+        assert rows(store.read("b")) == held, (i, step)
+
+
+def test_layers_on_aggregates_keep_hidden_counters(spark, sf, store):
+    base = t.lines_raw(spark, sf)
+    first, second = make(base, 5, "mixed"), make(base, 2, "update")
+    store.create("v_large", evaluate(w.V_LARGE, {"lines": base}), ["l_orderkey"], slices=8)
+    store.install_layer("v_large", summary.batch_deltas(w.V_LARGE, store.read("v_large"), summary.summary_delta(w.V_LARGE, signed_delta(w.V_LARGE, {}, {}, {"lines": first.signed()}))))
+    changed = first.apply_to(base)
+    assert meter.equal_bags(store.read("v_large"), evaluate(w.V_LARGE, {"lines": changed}))
+    none = signed_delta(w.V_LARGE, {}, {}, {"lines": DeltaPair(base.limit(0), base.limit(0)).signed()})
+    store.install_summary(w.V_LARGE, none)
+    assert meter.equal_bags(store.read("v_large"), evaluate(w.V_LARGE, {"lines": changed}))
+    rest = DeltaPair(second.deletes.exceptAll(first.deletes), second.inserts.limit(0))
+    store.install_summary(w.V_LARGE, signed_delta(w.V_LARGE, {}, {}, {"lines": rest.signed()}), plan="delta")
+    assert meter.equal_bags(store.read("v_large"), evaluate(w.V_LARGE, {"lines": rest.apply_to(changed)}))
+    assert store.storage_cost("v_large", 1)["layer_bytes"] > 0
+
+
+def test_unique_views_refuse_what_they_hold(spark):
+    from viewkeeper.plans import install
+
+    view = bag.to_counted(frame(spark, [(1, "a"), (None, "b")]))
+    new = bag.to_counted(frame(spark, [(2, "a")]))
+    assert rows(install.append(view, new, unique=True)) == rows(view.union(new))
+    for bad in (bag.to_counted(frame(spark, [(None, "b")])), new.union(new)):
+        with pytest.raises(Exception, match="there already"):
+            install.append(view, bad, unique=True).collect()
+
+
+def test_kinds_of_deltas_are_timed_apart(spark, store):
+    store.create("b", frame(spark, [(k, "a") for k in range(40)]), ["k"], slices=4)
+    report = store.install_apart("b", DeltaPair(frame(spark, [(1, "a")]), frame(spark, [(99, "b")])))
+    assert report.delete_s > 0 and report.insert_s > 0 and report.delta_rows == 2
+    assert rows(store.read("b")) == Counter([(k, "a") for k in range(40) if k != 1] + [(99, "b")])
+
+
+def test_incremental_methods_do_not_read_the_base(spark, sf):
+    by = {how: [r for _, r, _ in experiments.aggregate_sweep(spark, sf, w.V_LARGE, how, "size", (3, 9))] for how in w.AGGREGATE_HOWS}
+    assert by["recompute"][1].base_rows > 2.5 * by["recompute"][0].base_rows > 0
+    for how in ("tuplewise", "batch", "overwrite"):
+        assert all(r.base_rows == 0 and r.delta_rows > 0 for r in by[how]) and by[how][0].delta_rows == by[how][1].delta_rows
+
+
 def test_graph_is_validated():
     base = ViewSpec("b", (Branch((("src", "s"),), ("s.k",)),), kind="base")
     top = ViewSpec("d", (Branch((("b", "x"),), ("x.k",)),))
@@ -249,12 +372,17 @@ def test_published_constants():
     assert [cost.sensitivity([(x, x**e) for x in (1, 2, 4, 8)]) for e in (0, 0.2, 0.5, 1)] == [0, 1, 2, 3]
 
 
-def test_sensitivities_have_the_published_order(spark, sf):
-    level = {(r["view"], r["method"], r["grows"]): r["exponent"] for r in w.sensitivity_table(spark, sf).collect()}
-    by = lambda view, grows: sorted(w.AGGREGATE_HOWS, key=lambda h: level[view, h, grows])
-    assert by("fixed_ratio", "delta") == ["recompute", "overwrite", "batch", "tuplewise"]
-    assert by("fixed_ratio", "base") == ["tuplewise", "batch", "overwrite", "recompute"]
-    assert all(level["fixed_size", h, "base"] < 0.1 for h in w.AGGREGATE_HOWS if h != "recompute") and level["fixed_size", "recompute", "base"] > 0.75
+def test_sensitivities_are_those_of_the_counters(spark, sf):
+    level = {(r["view"], r["method"], r["grows"]): (r["level"], r["exponent"]) for r in experiments.sensitivity_table(spark, sf).collect()}
+    for view in ("fixed_ratio", "fixed_ratio_local", "fixed_size"):
+        assert level[view, "recompute", "delta"][0] == 0 and level[view, "recompute", "base"][0] == 3
+    for how in ("tuplewise", "batch", "overwrite"):
+        # Spread deltas touch every slice, so all three read and write the view, and the delta besides.
+        assert level["fixed_ratio", how, "base"][0] == 3 and level["fixed_ratio", how, "delta"][0] >= 1
+        assert level["fixed_size", how, "base"][0] == 0 and level["fixed_size", how, "delta"][0] >= 1
+    for how in ("tuplewise", "batch"):
+        assert level["fixed_ratio_local", how, "base"][1] < level["fixed_ratio_local", "overwrite", "base"][1]
+        assert level["fixed_ratio_local", how, "delta"][1] > level["fixed_ratio_local", "overwrite", "delta"][1]
 
 
 @pytest.mark.parametrize(

@@ -60,13 +60,20 @@ def size_settings(spark: SparkSession, sf_dir: str, ninths: Sequence[int] = NINT
     return [(j, t.prefix(raw, j), make(t.prefix(raw, 1), w.PERCENT)) for j in ninths]
 
 
-def keep(spark: SparkSession, sf_dir: str, spec: ViewSpec, how: str, label: str, base: DataFrame, delta: DeltaPair) -> tuple[InstallReport, DataFrame]:
+def local_settings(spark: SparkSession, sf_dir: str, at: Sequence[int], grows: str) -> list[Setting]:
+    """Deltas of a few orders: 8 of them on bases that grow, or 2 a step on the whole base."""
+    raw = t.lines_raw(spark, sf_dir)
+    few = lambda orders: make(t.prefix(raw, 1).where(F.col("l_orderkey") < 9 * orders), 50)
+    return [(j, t.prefix(raw, j), few(8)) for j in at] if grows == "base" else [(k, raw, few(2 * k)) for k in at]
+
+
+def keep(spark: SparkSession, sf_dir: str, spec: ViewSpec, how: str, label: str, base: DataFrame, delta: DeltaPair, slices: int = 16, plan: str = "auto") -> tuple[InstallReport, DataFrame]:
     """The stored view after the delta by one of the four ways, and what that took."""
-    store = prepared(spark, sf_dir, f"{spec.name}-{label}", spec.name, lambda: evaluate(spec, {"lines": base}), spec.group_keys)
+    store = prepared(spark, sf_dir, f"{spec.name}-{label}", spec.name, lambda: evaluate(spec, {"lines": base}), spec.group_keys, slices=slices)
     if how == "recompute":
         report = store.recompute(spec, {"lines": install.append(install.bag_delete(base, delta.deletes), delta.inserts)}, since=0)
     else:
-        report, _ = store.install_summary(spec, signed_delta(spec, {}, {}, {"lines": delta.signed()}), how, since=0)
+        report, _ = store.install_summary(spec, signed_delta(spec, {}, {}, {"lines": delta.signed()}), how, plan=plan, since=0, counted=True)
     return report, public(spec, store.read(spec.name, report.version))
 
 
@@ -310,13 +317,22 @@ def work(report: InstallReport) -> int:
     return report.base_rows + report.delta_rows + report.rows_read + report.rows_written
 
 
+#: Slices for each ninth of the base, where their number grows with the view and their size does not.
+SLICES_OF_A_NINTH = 8
+
+
 def sensitivity_points(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
-    """Every method on stored views, as the base grows under one delta and as the delta grows under one base."""
-    for group, spec in (("fixed_ratio", w.V_LARGE), ("fixed_size", w.V_SMALL)):
-        for grows, at in (("base", (3, 6, 9)), ("delta", (1, 3, 9))):
-            for how in w.AGGREGATE_HOWS:
-                for n, r, _ in aggregate_sweep(spark, sf_dir, spec, how, "size" if grows == "base" else "ratio", at):
-                    yield {"view": group, "method": how, "grows": grows, "at": n, "work": work(r), "seconds": r.compute_s + r.install_s, "base_rows": r.base_rows, "delta_rows": r.delta_rows, "rows_read": r.rows_read, "rows_written": r.rows_written, "slices": r.slices_touched}
+    """Every method on stored views, as the base grows under one delta and as the delta grows under one base: a view whose size grows
+    with the base, under deltas spread over it and under deltas of a few orders with slices of a fixed size, and a view of fixed size."""
+    for group, spec in (("fixed_ratio", w.V_LARGE), ("fixed_ratio_local", w.V_LARGE), ("fixed_size", w.V_SMALL)):
+        for grows, at in (("base", (3, 9)), ("delta", (1, 9))):
+            local = group == "fixed_ratio_local"
+            settings = local_settings(spark, sf_dir, at, grows) if local else size_settings(spark, sf_dir, at) if grows == "base" else ratio_settings(spark, sf_dir, at)
+            for n, base, delta in settings:
+                slices = SLICES_OF_A_NINTH * (n if grows == "base" else 9) if local else 16
+                for how in w.AGGREGATE_HOWS:
+                    r, _ = keep(spark, sf_dir, spec, how, f"ninths{n}" if grows == "base" else "whole", base, delta, slices, "delta" if local else "auto")
+                    yield {"view": group, "method": how, "grows": grows, "at": n, "work": work(r), "seconds": r.compute_s + r.install_s, "base_rows": r.base_rows, "delta_rows": r.delta_rows, "rows_read": r.rows_read, "rows_written": r.rows_written, "slices": r.slices_touched, "of": slices}
 
 
 def sensitivity_table(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -30,6 +30,10 @@ from ..plans.delta import DeltaPair
 from ..plans.spec import ViewSpec
 
 
+#: Rows of a slice, and the fewest slices, where a view's creator names no number.
+SLICE_ROWS, FEWEST = 4_000_000, 16
+
+
 class Conflict(RuntimeError):
     """Another writer has committed the version first."""
 
@@ -54,7 +58,7 @@ class Manifest:
 class InstallReport:
     """What an install did. Only commit_s is time in which a reader could wait; extra_bytes are what old and new versions take together
     beyond the old. rows_read counts rows of the stored view, base_rows those of inputs, delta_rows those of the delta that is
-    installed (of a summary delta: its groups). delete_s and insert_s are parts of install_s where the kinds were installed apart."""
+    installed or summed up. delete_s and insert_s are parts of install_s where the kinds were installed apart."""
 
     version: int
     plan: str = ""
@@ -127,18 +131,19 @@ class Store:
         self._write(self._path(name, "manifest", f"{m.version}.json"), json.dumps(asdict(m)))
         return time.perf_counter() - began
 
-    def _put(self, name: str, version: int, df: DataFrame, m: Manifest) -> None:
-        """Write the rows, which belong to some slices, and name them in the manifest."""
+    def _put(self, name: str, version: int, df: DataFrame, m: Manifest, touched: int | None = None) -> None:
+        """Write the rows, which belong to some slices (`touched` of them), and name them in the manifest."""
         folder = f"{self.root}/{name}/data/v{version}-{time.time_ns()}"
-        df.withColumn("__slice", slice_of(m.key, m.slices)).repartition(m.slices, "__slice").write.partitionBy("__slice").parquet(folder)
+        df.withColumn("__slice", slice_of(m.key, m.slices)).repartition(touched or m.slices, "__slice").write.partitionBy("__slice").parquet(folder)
         schema = T.StructType([*df.schema.fields, T.StructField("__slice", T.IntegerType())])
         for r in self.spark.read.schema(schema).parquet(folder).groupBy("__slice").count().collect():
             i = str(r["__slice"])
             m.files[i], m.rows[i] = f"{folder}/__slice={i}", r["count"]
             m.bytes[i] = self._size(m.files[i])
 
-    def create(self, name: str, df: DataFrame, key: Sequence[str] | None = None, layout: str = "sliced", slices: int = 16, epoch: int = -1) -> InstallReport:
-        """Version 0 of a view."""
+    def create(self, name: str, df: DataFrame, key: Sequence[str] | None = None, layout: str = "sliced", slices: int | None = None, epoch: int = -1) -> InstallReport:
+        """Version 0 of a view. Without a number of slices there are as many as hold SLICE_ROWS each, and FEWEST at least."""
+        slices = slices or max(FEWEST, -(-df.count() // SLICE_ROWS))
         return self.replace(name, df, key, layout, slices, epoch, version=0)
 
     def _next(self, name: str, old: Manifest, since: int | None) -> int:
@@ -252,7 +257,8 @@ class Store:
             return InstallReport(self.versions(spec.name)[-1], "none", skipped=True)
         began = time.perf_counter()
         if not spec.group_keys or old.kind != "sliced":
-            after = summary.install_batch(spec, self.read(spec.name, old.version), change)
+            before = self.read(spec.name, old.version)  # without keys the one row is told by its values, and stays if nothing changed
+            after = summary.install_batch(spec, before, change) if spec.group_keys else plans.append(plans.bag_delete(before, change.deletes), change.inserts)
             return self.replace(spec.name, after, epoch=epoch, since=since)
         rows = self.rows_by_slice(spec.name, change.deletes, change.inserts)
         own, plan = self._slices_to_do(old, rows, plan)
@@ -280,7 +286,7 @@ class Store:
         else:
             m.merged = {}
         if own:
-            self._put(name, m.version, after, m)
+            self._put(name, m.version, after, m, len(own))
         written, size = sum(m.rows.values()), sum(m.bytes.values())
         for part in ("files", "rows", "bytes"):
             getattr(m, part).update({i: v for i, v in getattr(old, part).items() if i in kept})
@@ -288,10 +294,10 @@ class Store:
         report.commit_s = self._commit(name, m)
         return report
 
-    def install_summary(self, spec: ViewSpec, rows: DataFrame, how: str = "batch", epoch: int | None = None, plan: str = "auto", since: int | None = None) -> tuple[InstallReport, DeltaPair | None]:
+    def install_summary(self, spec: ViewSpec, rows: DataFrame, how: str = "batch", epoch: int | None = None, plan: str = "auto", since: int | None = None, counted: bool = False) -> tuple[InstallReport, DeltaPair | None]:
         """Compute a summary delta from signed rows and install it; "batch" also gives the change of the stored rows.
 
-        The summary delta, and the batch's change, are written before the install, so that its time is not the computing's."""
+        The summary delta, and the batch's change, are written before the install, so that its time is not the computing's. counted: report the rows that were summed up, which are counted behind the install."""
         old = self.manifest(spec.name, since)
         if epoch is not None and epoch <= self.manifest(spec.name).epoch:
             return InstallReport(self.versions(spec.name)[-1], "none", skipped=True), None
@@ -301,10 +307,9 @@ class Store:
             after = summary.overwrite_merge(spec, self.read(spec.name, old.version), sd)
             computed = time.perf_counter() - began
             report = self.replace(spec.name, after, epoch=old.epoch if epoch is None else epoch, since=since)
-            report.compute_s, report.rows_read, report.delta_rows = computed, sum(old.rows.values()), sd.count()
+            report.compute_s, report.rows_read, report.delta_rows = computed, sum(old.rows.values()), rows.count() if counted else 0
             return report, None
-        by_slice = self.rows_by_slice(spec.name, sd)
-        own, plan = self._slices_to_do(old, by_slice, plan)
+        own, plan = self._slices_to_do(old, self.rows_by_slice(spec.name, sd), plan)
         before = self.read(spec.name, old.version, own)
         change = None
         if how == "batch":
@@ -314,7 +319,7 @@ class Store:
         else:
             after = summary.install_tuplewise(spec, before, sd, old.slices)
         report = self._swap(spec.name, old, own, after.select(*before.columns), plan, epoch, time.perf_counter() - began, since)
-        report.delta_rows = sum(by_slice.values())
+        report.delta_rows = rows.count() if counted else 0
         return report, change
 
     def staged(self, name: str, df: DataFrame) -> DataFrame:
