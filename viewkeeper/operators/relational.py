@@ -245,6 +245,7 @@ CATALOG: dict[str, tuple[Query, str | None]] = {
     "fn_array_norm": (_array_norm, "SELECT vec_id, len(embedding)::INT AS width, list_sum(list_transform(embedding, lambda x: floor(x::DOUBLE * x::DOUBLE * 1000)::BIGINT))::BIGINT AS norm, len(list_filter(embedding, lambda x: x > 0))::INT AS n_positive FROM embeddings"),
     "fn_json_props": (_tables("events")(lambda e: e.select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k"), F.from_json("props", "k int")["k"].alias("k2"))), "SELECT event_id, (props->>'k')::INT AS k, (props->>'k')::INT AS k2 FROM events"),
     "fn_hash": (_hash_rows, None),
+    "fn_hash_sha2": (_tables("nation")(lambda n: n.select("n_nationkey", F.sha2("n_name", 256).alias("s"), F.md5("n_name").alias("m"))), "SELECT n_nationkey, sha256(n_name) AS s, md5(n_name) AS m FROM nation"),
     "view_events_by_k": (_tables("events")(lambda e: e.groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count(F.lit(1)).alias("n"))), "SELECT (props->>'k')::INT AS k, count(*) AS n FROM events GROUP BY 1"),
     "view_docs_by_lang_source": (_tables("documents")(lambda d: d.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n"), F.sum("n_chars").alias("chars"))), "SELECT lang, source, count(*) AS n, sum(n_chars)::BIGINT AS chars FROM documents GROUP BY ALL"),
     "view_label_rates": (_label_rates, "SELECT source, count(*) AS n, sum(quality)::BIGINT AS n_good, sum(toxic)::BIGINT AS n_toxic FROM documents JOIN labels USING (doc_id) GROUP BY 1"),

@@ -39,19 +39,31 @@ def refresh_stream(stream: DataFrame, store: Store, spec: ViewSpec, source: str,
     return (writer.trigger(availableNow=True) if once else writer).start()
 
 
-def _drained(spark: SparkSession, sf_dir: str, shape: Callable[[DataFrame], DataFrame], mode: str) -> DataFrame:
-    """The events table as a stream through `shape`, run to its end; the result table."""
-    import uuid
+def _drained(stream: DataFrame, mode: str) -> DataFrame:
+    """The result of a stream that is run to its end, batch by batch into files: nothing comes to the driver.
 
+    complete: the last batch's rows; append and update: the rows of all. A batch that is given again overwrites its files."""
+    from ..sources.workspace import new_path
+
+    spark, root, last = stream.sparkSession, new_path(stream.sparkSession, "drained"), []
+
+    def each(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{root}/rows/batch={epoch}")
+        last.append(epoch)
+
+    query = stream.writeStream.foreachBatch(each).option("checkpointLocation", f"{root}/checkpoint").outputMode(mode).trigger(availableNow=True).start()
+    query.awaitTermination()
+    rows = spark.read.schema(stream.schema).parquet(f"{root}/rows/batch={last[-1]}" if mode == "complete" else f"{root}/rows/batch=*")
+    return rows
+
+
+def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The events table as a stream."""
     from ..sources.tables import scan
 
     schema = scan(spark, sf_dir, "events").schema
     stream = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
-    name = f"vk_{uuid.uuid4().hex[:10]}"
-    # A memory sink is the driver's: it serves these checks of results, whose tables are small. Deployments use refresh_stream.
-    query = shape(stream.withColumn("ts", F.col("ts").cast("timestamp"))).writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return spark.table(name)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def _window_rows(df: DataFrame) -> DataFrame:
@@ -59,23 +71,23 @@ def _window_rows(df: DataFrame) -> DataFrame:
 
 
 def tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _window_rows(_drained(spark, sf_dir, lambda s: s.groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n")), "complete"))
+    return _window_rows(_drained(_events(spark, sf_dir).groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n")), "complete"))
 
 
 def sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _window_rows(_drained(spark, sf_dir, lambda s: s.groupBy(F.window("ts", "2 days", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n")), "complete"))
+    return _window_rows(_drained(_events(spark, sf_dir).groupBy(F.window("ts", "2 days", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n")), "complete"))
 
 
 def session(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Runs of a user's events with pauses below a day, closed as no watermark passes them: complete output."""
     shape = lambda s: s.groupBy(F.session_window("ts", "1 day").alias("window"), "user_id").agg(F.count(F.lit(1)).alias("n"))
-    return _window_rows(_drained(spark, sf_dir, shape, "complete")).select("user_id", "from_ts", "n")
+    return _window_rows(_drained(shape(_events(spark, sf_dir)), "complete")).select("user_id", "from_ts", "n")
 
 
 def dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each event once, however often its id arrives within a day of event time."""
     twice = lambda s: s.union(s).withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id")
-    return _drained(spark, sf_dir, twice, "append")
+    return _drained(twice(_events(spark, sf_dir)), "append")
 
 
 def pairs_within_a_day(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -86,7 +98,7 @@ def pairs_within_a_day(spark: SparkSession, sf_dir: str) -> DataFrame:
         b = s.where("event_id % 2 = 1").select(F.col("event_id").alias("then_id"), F.col("user_id").alias("u"), F.col("ts").alias("w")).withWatermark("w", "2 days")
         return a.join(b, F.expr("user_id = u AND w >= t AND w <= t + interval 1 day")).select("first_id", "then_id")
 
-    return _drained(spark, sf_dir, shape, "append")
+    return _drained(shape(_events(spark, sf_dir)), "append")
 
 
 def running_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -101,7 +113,52 @@ def running_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
         yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
 
     shape = lambda s: s.groupBy("user_id").applyInPandasWithState(count, "user_id long, n long", "n long", "update", "NoTimeout")
-    return _drained(spark, sf_dir, shape, "update").groupBy("user_id").agg(F.max("n").alias("n"))
+    return _drained(shape(_events(spark, sf_dir)), "update").groupBy("user_id").agg(F.max("n").alias("n"))
+
+
+def _early_and_late(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """Two thirds of the events and the last three days, and the others, which come after them."""
+    from ..sources.tables import scan
+
+    events = scan(spark, sf_dir, "events")
+    last = events.agg(F.max("ts").alias("last"))
+    both = events.crossJoin(F.broadcast(last))  # one row
+    late = (F.col("event_id") % 3 == 0) & (F.col("ts") < F.col("last") - F.expr("interval 3 days"))
+    return both.where(~late).drop("last"), both.where(late).drop("last")
+
+
+def _in_two_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The early events as a stream's first file and the late ones as its second."""
+    import time
+
+    from ..sources.workspace import new_path
+
+    root = new_path(spark, "late")
+    for i, part in enumerate(_early_and_late(spark, sf_dir)):
+        part.coalesce(1).write.parquet(f"{root}/part={i}")  # one file is one batch; the order is that of their times
+        time.sleep(1.1)
+    schema = spark.read.parquet(f"{root}/part=0").schema
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{root}/part=*")
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def late_past_watermark(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events by type and day where a watermark of a day closes days: what comes later than it is dropped, and open days are not told."""
+    shape = _in_two_batches(spark, sf_dir).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return _window_rows(_drained(shape, "append")).select("event_type", "from_ts", "n")
+
+
+def late_through_the_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same stream into a stored view: late rows are a delta of their batch, and none is dropped."""
+    from ..sources.workspace import new_path
+
+    root = new_path(spark, "late-store")
+    stream = _in_two_batches(spark, sf_dir)
+    store = Store(spark, f"{root}/views")
+    empty = spark.createDataFrame([], stream.schema)
+    store.create(EVENTS_BY_TYPE.name, evaluate(EVENTS_BY_TYPE, {"events": empty}), EVENTS_BY_TYPE.group_keys, slices=4)
+    refresh_stream(stream, store, EVENTS_BY_TYPE, "events", f"{root}/checkpoint").awaitTermination()
+    return _plain(public(EVENTS_BY_TYPE, store.read(EVENTS_BY_TYPE.name)))
 
 
 def late_as_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -134,7 +191,7 @@ def _plain(df: DataFrame) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"stream_refresh_events": refreshed, "stream_late_as_delta": late_as_delta, "stream_tumbling": tumbling, "stream_sliding": sliding, "stream_session": session, "stream_dedup": dedup, "stream_join": pairs_within_a_day, "stream_state": running_counts}
+    return {"stream_refresh_events": refreshed, "stream_late_as_delta": late_as_delta, "stream_late_watermark": late_past_watermark, "stream_late_stored": late_through_the_store, "stream_tumbling": tumbling, "stream_sliding": sliding, "stream_session": session, "stream_dedup": dedup, "stream_join": pairs_within_a_day, "stream_state": running_counts}
 
 
 _BY_TYPE = "SELECT event_type, date_trunc('day', ts)::TIMESTAMP AS day, count(*) AS n, sum(value::DECIMAL(18,4))::DECIMAL(38,4) AS total FROM events GROUP BY ALL"
@@ -144,6 +201,10 @@ def oracle_sql() -> dict[str, str]:
     return {
         "stream_refresh_events": _BY_TYPE,
         "stream_late_as_delta": _BY_TYPE,
+        "stream_late_stored": _BY_TYPE,
+        "stream_late_watermark": """WITH m AS (SELECT max(ts) AS last FROM events)
+SELECT event_type, from_ts, count(*) AS n FROM (SELECT event_type, date_trunc('day', ts)::TIMESTAMP AS from_ts, last FROM events, m WHERE NOT (event_id % 3 = 0 AND ts < last - INTERVAL 3 DAY))
+WHERE from_ts + INTERVAL 1 DAY <= last - INTERVAL 1 DAY GROUP BY 1, 2""",
         "stream_tumbling": "SELECT date_trunc('day', ts)::TIMESTAMP AS from_ts, date_trunc('day', ts)::TIMESTAMP + INTERVAL 1 DAY AS to_ts, event_type, count(*) AS n FROM events GROUP BY ALL",
         "stream_sliding": "SELECT date_trunc('day', ts)::TIMESTAMP - INTERVAL 1 DAY * range AS from_ts, date_trunc('day', ts)::TIMESTAMP - INTERVAL 1 DAY * range + INTERVAL 2 DAY AS to_ts, event_type, count(*) AS n FROM events, range(2) GROUP BY ALL",
         "stream_session": "WITH p AS (SELECT *, coalesce((ts - lag(ts) OVER w > INTERVAL 1 DAY)::INT, 1) AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM p) SELECT user_id, min(ts) AS from_ts, count(*) AS n FROM s GROUP BY user_id, s",
