@@ -116,35 +116,27 @@ def running_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _drained(shape(_events(spark, sf_dir)), "update").groupBy("user_id").agg(F.max("n").alias("n"))
 
 
-def _early_and_late(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    """Two thirds of the events and the last three days, and the others, which come after them."""
-    from ..sources.tables import scan
-
-    events = scan(spark, sf_dir, "events")
-    last = events.agg(F.max("ts").alias("last"))
-    both = events.crossJoin(F.broadcast(last))  # one row
-    late = (F.col("event_id") % 3 == 0) & (F.col("ts") < F.col("last") - F.expr("interval 3 days"))
-    return both.where(~late).drop("last"), both.where(late).drop("last")
-
-
-def _in_two_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The early events as a stream's first file and the late ones as its second."""
+def _in_three_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The events as a stream of three files: the last three days, then two thirds of the earlier events, then the other third."""
     import time
 
+    from ..sources.tables import scan
     from ..sources.workspace import new_path
 
-    root = new_path(spark, "late")
-    for i, part in enumerate(_early_and_late(spark, sf_dir)):
-        part.coalesce(1).write.parquet(f"{root}/part={i}")  # one file is one batch; the order is that of their times
+    root, events = new_path(spark, "late"), scan(spark, sf_dir, "events")
+    both = events.crossJoin(F.broadcast(events.agg(F.max("ts").alias("last"))))  # one row
+    recent, late = F.col("ts") >= F.col("last") - F.expr("interval 3 days"), F.col("event_id") % 3 == 0
+    for i, some in enumerate((recent, ~recent & ~late, ~recent & late)):
+        both.where(some).drop("last").coalesce(1).write.parquet(f"{root}/part={i}")  # one file is one batch; the order is that of their times
         time.sleep(1.1)
-    schema = spark.read.parquet(f"{root}/part=0").schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{root}/part=*")
+    stream = spark.readStream.schema(spark.read.parquet(f"{root}/part=0").schema).option("maxFilesPerTrigger", 1).parquet(f"{root}/part=*")
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def late_past_watermark(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events by type and day where a watermark of a day closes days: what comes later than it is dropped, and open days are not told."""
-    shape = _in_two_batches(spark, sf_dir).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    """Events by type and day where a watermark of a day closes days: open days are not told, and what comes once its day is closed is
+    dropped. The watermark of the first batch closes days in the second and drops rows from the third on."""
+    shape = _in_three_batches(spark, sf_dir).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"))
     return _window_rows(_drained(shape, "append")).select("event_type", "from_ts", "n")
 
 
@@ -153,7 +145,7 @@ def late_through_the_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     from ..sources.workspace import new_path
 
     root = new_path(spark, "late-store")
-    stream = _in_two_batches(spark, sf_dir)
+    stream = _in_three_batches(spark, sf_dir)
     store = Store(spark, f"{root}/views")
     empty = spark.createDataFrame([], stream.schema)
     store.create(EVENTS_BY_TYPE.name, evaluate(EVENTS_BY_TYPE, {"events": empty}), EVENTS_BY_TYPE.group_keys, slices=4)
