@@ -97,6 +97,22 @@ def test_a_label_can_depend_on_the_word_before():
     assert (probs[3:, 0, 0] > 0.8).all() and (probs[3:, 1, 1] > 0.8).all()
 
 
+def test_windows_of_all_lengths_are_labelled_in_the_memory_of_their_labels():
+    import tracemalloc
+
+    r = np.random.default_rng(3)
+    x, lengths = langid.padded([r.integers(0, 256, n, dtype=np.uint8).tobytes() for n in r.integers(1, 577, 1024)])
+    model = langid.ByteGru(4)
+    tracemalloc.start()
+    probs = model.label(x, lengths)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 2.5 * probs.nbytes
+    for i in (0, 1, 2, int(lengths.argmin()), int(lengths.argmax())):
+        n = lengths[i]
+        assert np.allclose(probs[:n, i], slow_labels(model, x[i, :n].astype(np.uint8).tobytes()), atol=1e-5)
+
+
 def test_every_byte_has_a_label(docs):
     model, langs = langid.fit(docs)
     text = "Der Küchen the\tand  " + "x" * 60 + " é" * 800

@@ -80,21 +80,46 @@ class ByteGru:
             each(t, state, z, r, n, new)
             state = new
 
-    def _logits(self, x, d: str):
+    def _add_logits(self, x, lengths, d: str, out) -> None:
+        """Read x in one direction and add each byte's logits to out (bytes, classes, windows). The steps are those of _run in memory
+        that is used again, with each gate by itself and halved weights in place of halved sums, which is the same; a window that
+        is read from its end starts there, without a state."""
         import numpy as np
 
-        out = np.empty((x.shape[1], len(x), self.classes), self.p["c"].dtype)
-        self._run(x, d, lambda t, old, z, r, n, new: np.matmul(new, self.p["o" + d], out=out[t]))
-        return out
+        h, p, (count, size) = self.hidden, self.p, x.shape
+        given = np.array([p["x" + d][:, i * h : (i + 1) * h] * w for i, w in enumerate((0.5, 0.5, 1))], p["c"].dtype)
+        held = np.array([p["u" + d][:, i * h : (i + 1) * h] * 0.5 for i in range(2)], p["c"].dtype)
+        bytes_at, last = np.ascontiguousarray(x.T, np.intp), int(lengths.min(initial=size))
+        outputs = np.ascontiguousarray(p["o" + d].T)
+        state, n, add = (np.zeros((count, h), p["c"].dtype) for _ in range(3))
+        gates, logits = np.empty((2, count, h), p["c"].dtype), np.empty(out.shape[1:], p["c"].dtype)
+        z, r = gates
+        for t in range(size) if d == "f" else range(size - 1, -1, -1):
+            np.matmul(state, held, out=gates)
+            for gate, table in zip(gates, given):  # noqa: B905  the third is the candidate's
+                gate += table.take(bytes_at[t], 0, add, "clip")
+            np.tanh(gates, out=gates)
+            gates *= 0.5
+            gates += 0.5
+            r *= state
+            np.matmul(r, p["n" + d], out=n)
+            n += given[2].take(bytes_at[t], 0, add, "clip")
+            np.tanh(n, out=n)
+            n -= state
+            n *= z
+            state += n
+            if d == "b" and t >= last:
+                state[lengths <= t] = 0
+            out[t] += np.matmul(outputs, state.T, out=logits)
 
     def label(self, x, lengths):
         """Probabilities (bytes, windows, classes) of windows x of these lengths; those behind a window's end mean nothing."""
         import numpy as np
 
-        back, at = turned(x, lengths)
-        out = self._logits(x, "f")
-        out += np.take_along_axis(self._logits(back, "b"), at.T[:, :, None], 0)
-        return self._softmax(out)
+        out = np.zeros((x.shape[1], self.classes, len(x)), self.p["c"].dtype)
+        for d in "fb":
+            self._add_logits(x, lengths, d, out)
+        return self._softmax(out.transpose(0, 2, 1))
 
     def _softmax(self, out):
         import numpy as np
