@@ -290,6 +290,20 @@ def test_hard_texts(text, library):
     assert [i for ids in table.encode(text) for i in ids] == library.encode(text, add_special_tokens=False).ids
 
 
+def test_word_tables_take_few_bytes_a_word():
+    import random
+    import tracemalloc
+
+    r = random.Random(1)
+    words = {" " + "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(7)) for _ in range(20_000)}
+    table = bpe.WordTable(bpe.vocabulary_path())
+    tracemalloc.start()
+    table.learn(words)
+    held = tracemalloc.get_traced_memory()[0]
+    tracemalloc.stop()
+    assert held < 150 * len(words)
+
+
 def test_small_tables_and_joins_agree(docs, spark):
     some = docs.where("length(text) > 0").limit(20)
     want = {r["doc_id"]: r for r in bpe.encode_decode(some, with_ids=True).collect()}

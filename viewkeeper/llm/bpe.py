@@ -6,7 +6,7 @@ through its place in the table. Decoding looks each id up in the id-to-piece tab
 id of the vocabulary, so its size is fixed) and joins the pieces' bytes.
 
 A task's word table is emptied at `max_words` entries, so memory is bounded; nothing is dropped, as
-a word that comes again is encoded again. `word_table` and `encode_by_join` are the same method with
+a word that comes again is encoded again. It holds ids as bytes, four for each, and one copy of those of a word that is one piece. `word_table` and `encode_by_join` are the same method with
 one table for the whole corpus and relational joins; they shuffle each occurrence, about ten times
 the text, and are for corpora where that is cheap.
 
@@ -19,6 +19,7 @@ from __future__ import annotations
 
 import hashlib
 import json
+from array import array
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame
@@ -60,8 +61,16 @@ def load_pieces(path: str) -> list[bytes]:
     return [pieces.get(i, b"") for i in range(max(pieces) + 1)]
 
 
+def packed(ids: list[int]) -> bytes:
+    return array("I", ids).tobytes()
+
+
+def unpacked(ids: bytes) -> list[int]:
+    return memoryview(ids).cast("I").tolist()
+
+
 class WordTable:
-    """Distinct words of a task: each with its ids.
+    """Distinct words of a task: each with its ids, packed.
 
     Texts are cut at white space; a run of other characters, with the blank before it, is a word. A word that is new is cut into the
     tokenizer's own pieces, and a piece that is new is encoded by the tokenizer's model, so either is worked on once."""
@@ -75,15 +84,15 @@ class WordTable:
         self.tokenizer = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as f:
             added = json.load(f)["added_tokens"]
-        self.added = {t["content"]: [t["id"]] for t in added}
+        self.added = {t["content"]: packed([t["id"]]) for t in added}
         self.special = re.compile("(" + "|".join(map(re.escape, self.added)) + ")") if added else None
         self.runs = re.compile(f" ?[^{WHITE}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+").findall
         self.by_pattern = regex.compile(SPLIT).findall
         self.odd = re.compile(f"[^\x00-{STABLE}]").search
         self.letters = [c for _, c in sorted((b, c) for c, b in byte_letters().items())]
         self.max_words = max_words
-        self.ids: dict[str, list[int]] = dict(self.added)
-        self.pieces: dict[str, list[int]] = {}
+        self.ids: dict[str, bytes] = dict(self.added)
+        self.pieces: dict[str, bytes] = {}
 
     def split(self, word: str) -> list[str]:
         """By pattern where letters and digits are the same in every Unicode version, else by the library's own splitter."""
@@ -100,11 +109,11 @@ class WordTable:
             out.extend([part] if i % 2 else self.runs(part))
         return out
 
-    def piece_ids(self, piece: str) -> list[int]:
+    def piece_ids(self, piece: str) -> bytes:
         found = self.pieces.get(piece)
         if found is None:
             tokens = self.tokenizer.model.tokenize("".join(map(self.letters.__getitem__, piece.encode())))
-            found = self.pieces[piece] = [t.id for t in tokens]
+            found = self.pieces[piece] = packed([t.id for t in tokens])
         return found
 
     def learn(self, words: set[str]) -> None:
@@ -113,13 +122,20 @@ class WordTable:
             self.ids, self.pieces = dict(self.added), {}
             new = [w for w in words if w not in self.added]
         for w in new:
-            self.ids[w] = [i for p in self.split(w) for i in self.piece_ids(p)]
+            pieces = self.split(w)
+            self.ids[w] = self.piece_ids(w) if pieces == [w] else b"".join(map(self.piece_ids, pieces))
+
+    def encode_packed(self, text: str) -> bytes:
+        """The ids of the text."""
+        words = self.words(text)
+        self.learn(set(words))
+        return b"".join(map(self.ids.__getitem__, words))
 
     def encode(self, text: str) -> list[list[int]]:
         """The ids of each word of the text, in order of position."""
         words = self.words(text)
         self.learn(set(words))
-        return list(map(self.ids.__getitem__, words))
+        return [unpacked(self.ids[w]) for w in words]
 
 
 def encode_decode(docs: DataFrame, path: str | None = None, max_words: int = MAX_WORDS, with_ids: bool = False) -> DataFrame:
@@ -129,14 +145,13 @@ def encode_decode(docs: DataFrame, path: str | None = None, max_words: int = MAX
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
-        from itertools import chain
 
         table, pieces = WordTable(path, max_words), load_pieces(path)
         numbers = list(map(str, range(len(pieces))))
         for batch in batches:
             made: dict[str, list] = {k: [] for k in ("n", "ids", "decoded", "all_ids", "text")}
             for text in batch.column(1):
-                ids = list(chain.from_iterable(table.encode(text.as_py())))
+                ids = unpacked(table.encode_packed(text.as_py()))
                 decoded = b"".join(map(pieces.__getitem__, ids)).decode("utf-8", "replace")
                 made["n"].append(len(ids))
                 made["ids"].append(hashlib.sha256(",".join(map(numbers.__getitem__, ids)).encode()).hexdigest())
@@ -185,7 +200,7 @@ def word_table(words: DataFrame, path: str | None = None) -> DataFrame:
         for batch in batches:
             words = batch.column(0).to_pylist()
             table.learn(set(words))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([table.ids[w] for w in words], pa.list_(pa.int32()))], ["word", "ids"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([unpacked(table.ids[w]) for w in words], pa.list_(pa.int32()))], ["word", "ids"])
 
     return words.select("word").distinct().mapInArrow(run, "word string, ids array<int>")
 

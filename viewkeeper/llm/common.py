@@ -65,6 +65,17 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Bytes of the texts that a Python worker is given at a time, where the session says nothing.
+BATCH_BYTES = 6 << 20
+_BATCHES = "spark.sql.execution.arrow.maxBytesPerBatch"
+
+
+def small_batches(spark: SparkSession) -> None:
+    """From now on the session gives Python workers at most BATCH_BYTES and a row at a time: 10,000 long texts can be any size. A bound that is set already stays."""
+    if spark.conf.get(_BATCHES, None) is None:
+        spark.conf.set(_BATCHES, str(BATCH_BYTES))
+
+
 def text_of(name: str = "text") -> Column:
     """The text column, null as the empty text."""
     return F.coalesce(F.col(name), F.lit(""))
