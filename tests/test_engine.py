@@ -136,6 +136,32 @@ def test_empty_sides(spark, how):
         assert bag_of(install.install(v, DeltaPair(d, i), how)) == want
 
 
+def test_a_side_without_rows_needs_no_loop(spark):
+    view, none = bag.to_counted(frame(spark, [(1, "a"), (1, "a")])), bag.to_counted(frame(spark, [(1, "a")])).limit(0)
+    loops = lambda pair: install.install(view, pair, "tuplewise")._jdf.queryExecution().optimizedPlan().toString().count("CoGroup")
+    assert [loops(DeltaPair(*pair, "cnt")) for pair in ((none, none), (view, none), (none, view), (view, view))] == [0, 1, 1, 2]
+
+
+@pytest.mark.parametrize("sign", [-1, 1])
+def test_counted_loop_takes_little_beside_the_slice(sign):
+    import tracemalloc
+
+    import pyarrow as pa
+
+    names = ["k", "v", "x", "y", "z", DUP]
+    rows = pa.table({n: list(range(50_000)) if n == "k" else [3] * 50_000 for n in names})
+    changes = pa.table({n: [7, 7, 7, 60_000, 60_000] if n == "k" else [1, 2, 4, 5, 6] for n in names})
+    tracemalloc.start()
+    after = install.counted_loop(rows, changes, names, ["k"], sign)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 100 * rows.num_rows  # a row as a dict of Python's takes more than 300 bytes
+    got = {r["k"]: r for r in after.to_pylist()}
+    assert len(got) == after.num_rows == 50_000 + sign and got[8] == dict.fromkeys(names, 3) | {"k": 8}
+    if sign > 0:
+        assert got[7] == dict.fromkeys(names, 3) | {"k": 7, DUP: 10} and got[60_000] == dict.fromkeys(names, 5) | {"k": 60_000, DUP: 11}
+
+
 def test_strict_deletions_must_be_there(spark):
     view, gone = frame(spark, [(1, "a")]), frame(spark, [(1, "a"), (1, "a")])
     with pytest.raises(Exception, match="not in the view"):

@@ -170,6 +170,54 @@ def counted_insert(view: DataFrame, inserts: DataFrame, how: str = "setwise", ma
     return raised.select(*view.columns).unionByName(null_safe_join(summed, view, on, "left_anti").select(*view.columns))
 
 
+def counted_loop(rows, changes, columns: list[str], on: list[str], sign: int):
+    """One slice of a counted view (Arrow tables) after each change in turn has found its row and moved its counter. Rows are looked
+    up by place and stay in Arrow; only counters that change are Python's."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    source = rows if rows.num_columns else changes
+    if source.num_columns < len(columns):
+        return None
+    schema = pa.schema([source.schema.field(c) for c in columns])
+    view = rows.select(columns) if rows.num_columns else schema.empty_table()
+    keys = lambda table: zip(*(table.column(c).to_pylist() for c in on), strict=True) if table.num_rows else iter(())
+    asked = set(keys(changes))
+    places = {k: i for i, k in enumerate(keys(view)) if k in asked} if asked else {}
+    left = dict(zip(places.values(), view.column(DUP).take(pa.array(places.values(), pa.int64())).to_pylist(), strict=True))
+    come: dict[tuple, list[int]] = {}  # the new rows: place in the changes, copies
+    for i, (key, n) in enumerate(zip(keys(changes), changes.column(DUP).to_pylist() if asked else (), strict=True)):
+        at, new = places.get(key), come.get(key)
+        if at is not None:
+            left[at] += sign * n
+            if left[at] <= 0:
+                del places[key]
+        elif new is not None:
+            new[1] += n
+            if new[1] <= 0:
+                del come[key]
+        elif sign > 0:
+            come[key] = [i, n]
+    counter = columns.index(DUP)
+    if left:
+        touched = [False] * view.num_rows
+        for at in left:
+            touched[at] = True
+        column = pc.replace_with_mask(view.column(DUP).combine_chunks(), pa.array(touched), pa.array([left[at] for at in sorted(left)], schema.field(DUP).type))
+        view = view.set_column(counter, schema.field(DUP), column)
+        gone = [at for at, n in left.items() if n <= 0]
+        if gone:
+            kept = [True] * view.num_rows
+            for at in gone:
+                kept[at] = False
+            view = view.filter(pa.array(kept))
+    if come:
+        fresh = changes.select(columns).take([i for i, _ in come.values()])
+        fresh = fresh.set_column(counter, schema.field(DUP), pa.array([n for _, n in come.values()], schema.field(DUP).type))
+        view = pa.concat_tables([view, fresh.cast(schema)])
+    return view
+
+
 def _count_loop(view: DataFrame, delta: DataFrame, on: list[str], slices: int, sign: int) -> DataFrame:
     import pyarrow as pa
 
@@ -177,19 +225,7 @@ def _count_loop(view: DataFrame, delta: DataFrame, on: list[str], slices: int, s
     given = columns if sign > 0 else [*on, DUP]
 
     def loop(rows: pa.Table, changes: pa.Table) -> pa.Table:
-        source = rows if rows.num_columns else changes
-        held = {tuple(r[c] for c in on): r for r in rows.select(columns).to_pylist()} if rows.num_rows else {}
-        for change in changes.select(given).to_pylist() if changes.num_rows else []:
-            key = tuple(change[c] for c in on)
-            row = held.get(key)
-            if row is None:
-                if sign > 0:
-                    held[key] = change
-            elif row[DUP] + sign * change[DUP] <= 0:
-                del held[key]
-            else:
-                row[DUP] += sign * change[DUP]
-        return pa.Table.from_pylist(list(held.values()), schema=pa.schema([source.schema.field(c) for c in columns])) if source.num_columns >= len(columns) else None
+        return counted_loop(rows, changes, columns, on, sign)
 
     part = slice_of(on, slices)
     typed = delta.select(*[F.col(c).cast(view.schema[c].dataType).alias(c) for c in given])
@@ -198,6 +234,12 @@ def _count_loop(view: DataFrame, delta: DataFrame, on: list[str], slices: int, s
     return view.withColumn("__slice", part).groupBy("__slice").cogroup(typed.withColumn("__slice", part).groupBy("__slice")).applyInArrow(loop, view.schema)
 
 
+def surely_empty(df: DataFrame) -> bool:
+    """Whether the plan alone says that there is no row."""
+    most = df._jdf.queryExecution().optimizedPlan().maxRows()
+    return most.isDefined() and most.get() == 0
+
+
 def hashed_delete(view: DataFrame, deletes: DataFrame) -> DataFrame:
     """Counted deletion without any dependency: a hash of all columns is compared first, the columns decide."""
     on = visible(view.columns)
@@ -213,7 +255,10 @@ def install(view: DataFrame, delta: DeltaPair, how: str = "setwise", match_on: S
         return append(keyed_delete(view, delta.deletes, match_on), delta.inserts)
     if delta.form == "dup":
         return append(bag_delete(view, delta.deletes, "counted" if how == "setwise" else how, match_on, strict), delta.inserts)
-    insert_how = how if how in ("tuplewise", "setwise_two_step") else "setwise"
+    if how == "tuplewise":  # a loop over no change would still load every slice
+        left = view if surely_empty(delta.deletes) else counted_delete(view, delta.deletes, how, match_on, strict)
+        return left if surely_empty(delta.inserts) else counted_insert(left, delta.inserts, how, match_on)
+    insert_how = "setwise_two_step" if how == "setwise_two_step" else "setwise"
     return counted_insert(counted_delete(view, delta.deletes, how, match_on, strict), delta.inserts, insert_how, match_on)
 
 
